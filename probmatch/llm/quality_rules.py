@@ -33,8 +33,10 @@ MIN_LETTER_PERCENT = 40
 
 @dataclass(frozen=True)
 class Rule:
+    """rejects: of a function that gives a measure's column by name (see MEASURES)."""
+
     name: str
-    rejects: Callable[[Column], Column]
+    rejects: Callable[[Callable[[str], Column]], Column]
 
 
 def word_chars(text: Column) -> Column:
@@ -66,8 +68,8 @@ def repeat_words_of(words: Column) -> Column:
 
     def candidates(w: Column) -> Column:
         packed = F.transform(F.sequence(F.lit(0), F.size(w) - 3), lambda i: F.shiftleft(F.xxhash64(F.get(w, i), F.get(w, i + 1), F.get(w, i + 2)), 32).bitwiseOR(i.cast("long")))
-        top = lambda x: F.coalesce(F.shiftright(x, 32), F.lit(1 << 40))  # noqa: E731  never equal to a hash where there is no neighbour
-        beside = lambda s: F.filter(s, lambda x, j: (top(F.get(s, j - 1)) == F.shiftright(x, 32)) | (top(F.get(s, j + 1)) == F.shiftright(x, 32)))
+        alike = lambda x, y: F.shiftright(x.bitwiseXOR(y), 32) == 0  # noqa: E731  null beyond the ends, which counts as no
+        beside = lambda s: F.filter(s, lambda x, j: alike(F.get(s, j - 1), x) | alike(F.get(s, j + 1), x))
         return let(F.sort_array(packed), lambda s: F.transform(beside(s), lambda x: x.bitwiseAND(F.lit(0xFFFFFFFF)).cast("int")))
 
     def covered(w: Column, found: Column) -> Column:
@@ -80,16 +82,31 @@ def repeat_words_of(words: Column) -> Column:
     return F.when(F.size(words) < 4, F.lit(0)).otherwise(let(words, lambda w: let(candidates(w), lambda found: F.when(F.size(found) == 0, F.lit(0)).otherwise(covered(w, found)))))
 
 
+#: What rules may look at, as expressions over the text.
+MEASURES: dict[str, Callable[[Column], Column]] = {
+    "n_words": n_words,
+    "word_chars": word_chars,
+    "n_symbols": n_symbols,
+    "n_letters": lambda t: F.length(F.regexp_replace(t, r"\P{L}+", "")),
+    "n_lines": lambda t: F.size(lines_with_word(t)),
+    "n_dup_lines": n_dup_lines,
+    "n_repeat_words": lambda t: let(words_of(t), repeat_words_of),
+}
+
 RULES = (
-    Rule("few_words", lambda t: n_words(t) < MIN_WORDS),
-    Rule("symbols", lambda t: n_symbols(t) * 100 > word_chars(t) * MAX_SYMBOL_PERCENT),
-    Rule("word_length", lambda t: let(words_of(t), lambda w: (word_chars(t) < MIN_MEAN_WORD * F.size(w)) | (word_chars(t) > MAX_MEAN_WORD * F.size(w)))),
-    Rule("dup_lines", lambda t: let(lines_with_word(t), lambda x: (F.size(x) - F.size(F.array_distinct(x))) * 100 > F.size(x) * MAX_DUP_LINE_PERCENT)),
-    Rule("few_letters", lambda t: F.length(F.regexp_replace(t, r"\P{L}+", "")) * 100 < word_chars(t) * MIN_LETTER_PERCENT),
-    Rule("repeats", lambda t: let(words_of(t), lambda w: repeat_words_of(w) * 100 > F.size(w) * MAX_REPEAT_PERCENT)),
+    Rule("few_words", lambda m: m("n_words") < MIN_WORDS),
+    Rule("symbols", lambda m: m("n_symbols") * 100 > m("word_chars") * MAX_SYMBOL_PERCENT),
+    Rule("word_length", lambda m: (m("word_chars") < MIN_MEAN_WORD * m("n_words")) | (m("word_chars") > MAX_MEAN_WORD * m("n_words"))),
+    Rule("dup_lines", lambda m: m("n_dup_lines") * 100 > m("n_lines") * MAX_DUP_LINE_PERCENT),
+    Rule("few_letters", lambda m: m("n_letters") * 100 < m("word_chars") * MIN_LETTER_PERCENT),
+    Rule("repeats", lambda m: m("n_repeat_words") * 100 > m("n_words") * MAX_REPEAT_PERCENT),
 )
 
 
+def of_text(text: Column) -> Callable[[str], Column]:
+    return lambda name: MEASURES[name](text)
+
+
 def ordered_rules(docs: DataFrame, rules: Sequence[Rule] = RULES, *, text: str = "text", sample_rows: int = SAMPLE_ROWS) -> list[Rule]:
     """The rules by rejections per second on a sample of at most sample_rows rows (a rule that rejects none there counts half a row)."""
     spark = docs.sparkSession
@@ -102,42 +119,42 @@ def ordered_rules(docs: DataFrame, rules: Sequence[Rule] = RULES, *, text: str =
         best = float("inf")
         for _ in range(2):  # the first run also compiles
             began = time.perf_counter()
-            rejected = sample.agg(F.sum(rule.rejects(F.col("t")).cast("int"))).first()[0]
+            rejected = sample.agg(F.sum(rule.rejects(of_text(F.col("t"))).cast("int"))).first()[0]
             best = min(best, time.perf_counter() - began)
         ranked.append((-max(0.5, rejected or 0) / best, rule.name, rule))
     return [rule for _, _, rule in sorted(ranked, key=lambda x: x[:2])]
 
 
-def first_failure(rules: Sequence[Rule], text: Column) -> Column:
-    """Name of the first rule that rejects the text, null if none does; later rules aren't evaluated."""
+def first_failure(rules: Sequence[Rule], measure: Callable[[str], Column]) -> Column:
+    """Name of the first rule that rejects, null if none does; later rules aren't evaluated."""
     chain = None
     for rule in rules:
-        chain = (F if chain is None else chain).when(rule.rejects(text), F.lit(rule.name))
+        chain = (F if chain is None else chain).when(rule.rejects(measure), F.lit(rule.name))
     return F.lit(None).cast("string") if chain is None else chain
 
 
 def cascade(docs: DataFrame, rules: Sequence[Rule] | None = None, *, text: str = "text", verdict: str = "failed_rule") -> DataFrame:
     """docs with one more column that names the rule a document fails first, or null."""
-    return docs.withColumn(verdict, first_failure(rules or ordered_rules(docs, text=text), text_of(text)))
+    return docs.withColumn(verdict, first_failure(rules or ordered_rules(docs, text=text), of_text(text_of(text))))
 
 
 def keep_good(docs: DataFrame, rules: Sequence[Rule] | None = None, *, text: str = "text") -> DataFrame:
     """The documents that no rule rejects, with the columns they came with."""
-    return docs.where(first_failure(rules or ordered_rules(docs, text=text), text_of(text)).isNull())
+    return docs.where(first_failure(rules or ordered_rules(docs, text=text), of_text(text_of(text))).isNull())
 
 
 def measures(docs: DataFrame, *, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """The base counts of every document, next to the cascade's verdict."""
-    t = text_of(text)
-    of_words = let(words_of(t), lambda w: F.struct(F.size(w).cast("long").alias("n_words"), repeat_words_of(w).cast("long").alias("n_repeat_words")))
-    base = docs.select(F.col(key), t.alias("t"), of_words.alias("w"))
-    failed = (F.col("n_words") < MIN_WORDS) | (F.col("n_repeat_words") * 100 > F.col("n_words") * MAX_REPEAT_PERCENT)
+    """The base counts of every document, next to the cascade's verdict; what is counted once serves rules and result."""
+    of_words = lambda w: F.struct(F.size(w).alias("n_words"), repeat_words_of(w).alias("n_repeat_words"))
+    of_lines = lambda x: F.struct(F.size(x).alias("n_lines"), (F.size(x) - F.size(F.array_distinct(x))).alias("n_dup_lines"))
+    t = F.col("t")
+    counted = docs.select(F.col(key).alias("k"), text_of(text).alias("t")).select("k", "t", let(words_of(t), of_words).alias("w"), let(lines_with_word(t), of_lines).alias("x"), word_chars(t).alias("word_chars"), n_symbols(t).alias("n_symbols"))
+    known = {"n_words": F.col("w.n_words"), "n_repeat_words": F.col("w.n_repeat_words"), "n_lines": F.col("x.n_lines"), "n_dup_lines": F.col("x.n_dup_lines"), "word_chars": F.col("word_chars"), "n_symbols": F.col("n_symbols")}
+    failed = (known["n_words"] < MIN_WORDS) | (known["n_repeat_words"] * 100 > known["n_words"] * MAX_REPEAT_PERCENT)
     rest = [r for r in ordered_rules(docs, text=text) if r.name not in ("few_words", "repeats")]
-    return base.select(
-        key, "w.n_words", word_chars(F.col("t")).cast("long").alias("word_chars"), n_symbols(F.col("t")).cast("long").alias("n_symbols"), n_dup_lines(F.col("t")).cast("long").alias("n_dup_lines"), "w.n_repeat_words", "t",
-    ).withColumn("base_failed", failed).select(
-        key, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & first_failure(rest, F.col("t")).isNull()).alias("kept"),
-    )
+    kept = F.when(failed, F.lit(False)).otherwise(first_failure(rest, lambda name: known.get(name, MEASURES[name](t))).isNull())
+    names = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
+    return counted.select(F.col("k").alias(key), *(known[n].cast("long").alias(n) for n in names), failed.alias("base_failed"), kept.alias("kept"))
 
 
 ORACLE = r"""
