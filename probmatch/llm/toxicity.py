@@ -33,11 +33,13 @@ from .common import held_out, stored
 
 PER_CLASS = 4000
 UNLABELLED = 4000
-TERMS = 6000
+TERMS = 8000
 MIN_DOCS = 4
-BEGINNINGS = (4, 5, 6)
+BEGINNINGS = (4, 5, 6, 7, 8)
 STRENGTHS = 4
 EM_ROUNDS = 40
+#: A repeated term is frequent if it stands at least once in so many tokens.
+FREQUENT = 150
 MEMO = 1 << 20
 
 _WORD = re.compile(r"\w+")
@@ -58,6 +60,18 @@ def terms_of(token: str) -> list[str]:
     return out
 
 
+def levels(term: str, count: int, tokens: int) -> list[str]:
+    """Features of a term that occurs count times in a text of so many tokens: present, repeated, frequent."""
+    out = [term]
+    if count > 1:
+        out.append(term + "|2")
+        if count > 2:
+            out.append(term + "|3")
+        if count * FREQUENT >= tokens:
+            out.append(term + "|f")
+    return out
+
+
 class Memo:
     """What a token maps to, remembered for the most recent ones."""
 
@@ -73,6 +87,16 @@ class Memo:
         return got
 
 
+def features(text: str | None, memo: Memo) -> set[str]:
+    """Features of a whole text; memo gives the terms of a token."""
+    tokens = (text or "").split()
+    count: dict[str, int] = {}
+    for token in tokens:
+        for x in memo(token):
+            count[x] = count.get(x, 0) + 1
+    return {f for x, c in count.items() for f in levels(x, c, len(tokens))}
+
+
 def _sampled(docs: DataFrame, labels: DataFrame, key: str, text: str, label: str, per_class: int, unlabelled: int) -> DataFrame:
     """(y, t): y is 1, 0, or null for unlabelled documents."""
     spread = 1_000_000
@@ -95,7 +119,7 @@ def _mine(sample: DataFrame) -> list[tuple[str, int, int]]:
         for batch in batches:
             n: dict[tuple[str, int], int] = {}
             for y, t in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                for x in {x for token in set((t.as_py() or "").split()) for x in memo(token)}:
+                for x in features(t.as_py(), memo):
                     n[x, y] = n.get((x, y), 0) + 1
             yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in n], pa.string()), pa.array([k[1] for k in n], pa.int32()), pa.array(list(n.values()), pa.int64())], names=["x", "y", "n"])
 
@@ -110,6 +134,12 @@ def _mine(sample: DataFrame) -> list[tuple[str, int, int]]:
     return [(r.x, r.n1, r.n0) for r in counted.orderBy(F.desc(strength), "x").limit(TERMS).collect()]
 
 
+def _known_terms(wanted: dict[str, object]) -> Memo:
+    """The terms of a token that some wanted feature is about."""
+    about = {f.split("|")[0] for f in wanted}
+    return Memo(lambda token: tuple(x for x in terms_of(token) if x in about))
+
+
 class Voters:
     def __init__(self, terms: list[tuple[str, int, int]], n1: int, n0: int):
         self.term = {x: i for i, (x, _, _) in enumerate(terms)}
@@ -183,11 +213,10 @@ class Model:
 
     def start(self):
         """A scorer with a memory of tokens; one for each task."""
-        memo = Memo(lambda token: tuple(x for x in terms_of(token) if x in self.weights))
+        memo, weight = _known_terms(self.weights), self.weights
 
         def score(text: str | None) -> float:
-            found = {x for token in set((text or "").split()) for x in memo(token)}
-            z = self.bias + sum(self.weights[x] for x in sorted(found))
+            z = self.bias + sum(weight[f] for f in sorted(features(text, memo)) if f in weight)
             return 1 / (1 + np.exp(-min(30.0, max(-30.0, z))))
 
         return score
@@ -204,9 +233,9 @@ def fit(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
-        memo = Memo(lambda token: tuple(own.term[x] for x in terms_of(token) if x in own.term))
+        memo = _known_terms(own.term)
         for batch in batches:
-            found = [{i for token in set((t.as_py() or "").split()) for i in memo(token)} for t in batch.column(1)]
+            found = [{own.term[f] for f in features(t.as_py(), memo) if f in own.term} for t in batch.column(1)]
             votes = [own.votes(f, t.as_py() or "") for f, t in zip(found, batch.column(1), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([sorted(f) for f in found], pa.list_(pa.int32())), pa.array(votes, pa.list_(pa.int8()))], names=["y", "f", "v"])
 
