@@ -6,28 +6,29 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..kernels import automaton, dp, perturb, sigdp
 from .alphabet import ALPHABETS
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def prefix_distance(p: pd.Series, x: pd.Series) -> pd.Series:
     return pd.Series([None if a is None or b is None else dp.prefix_distance(a, b)[0] for a, b in zip(p, x, strict=True)], dtype="Int32")
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def signature_distance(a: pd.Series, b: pd.Series) -> pd.Series:
     """Of strings of code digits; 0 matches any code."""
     return pd.Series([None if x is None or y is None else sigdp.distance(list(map(int, x)), list(map(int, y))) for x, y in zip(a, b, strict=True)], dtype="Int32")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def at_least(p: pd.Series, s: pd.Series) -> pd.Series:
     return pd.Series([perturb.at_least(np.asarray(a, float), int(n)) for a, n in zip(p, s, strict=True)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def at_least_two(p: pd.Series) -> float:
     """Grouped: chance that two or more of a group's independent events happen."""
     return perturb.at_least(p.to_numpy(float), 2)
@@ -45,7 +46,7 @@ def _dist(base: str, overlay, letters: str) -> np.ndarray:
     return out
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def kt_prob(alphabet: pd.Series, p: pd.Series, base: pd.Series, overlay: pd.Series, k: pd.Series) -> pd.Series:
     """Chance that the whole uncertain string lies within k edits of p."""
     out = []
@@ -55,7 +56,7 @@ def kt_prob(alphabet: pd.Series, p: pd.Series, base: pd.Series, overlay: pd.Seri
     return pd.Series(out, dtype=float)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def eed(alphabet: pd.Series, p: pd.Series, base: pd.Series, overlay: pd.Series) -> pd.Series:
     """Expected distance of p and the whole uncertain string."""
     out = []
