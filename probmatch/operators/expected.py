@@ -16,9 +16,10 @@ from .index import Index, chunk_of
 OUT = "query_id int, doc_id long, start int, len int, eed double, lo double, hi double, within double"
 
 
-def eed_scan(ix: Index, patterns: Sequence, threshold: float, *, lens: str = "all", bounds: bool = False, method: str = "states") -> DataFrame:
+def eed_scan(ix: Index, patterns: Sequence, threshold: float, *, lens: str = "all", bounds: bool = False, method: str = "worlds") -> DataFrame:
     """Windows whose expected distance is at most the threshold, every window tried: pieces can't prune here, as worlds
-    at any distance count. within: chance of lying within k edits. lens: all of m - k ... m + k, or `same`."""
+    at any distance count. Worlds are summed in batches; `states` runs the uncapped automaton, which suits short
+    patterns under high uncertainty. within: chance of lying within k edits. lens: all of m - k ... m + k, or `same`."""
     letters, core = ix.alphabet.letters, ix.core
     alphabet = ix.alphabet
 
@@ -56,9 +57,10 @@ def _rows(x, alphabet, dense, doc, n, lo, start, size, aut, threshold, bounds) -
             eed[live] = spread @ np.arange(m + k + 1)
             within[live] = spread[:, :, : k + 1].sum(axis=2)
         else:
-            for r in live.tolist():
-                for c in np.flatnonzero(ask[r]).tolist():
-                    eed[r, c], within[r, c] = by_worlds(x.p, k, alphabet.letters, dist[r, : size[c]])
+            for a in range(0, len(live), 256):
+                part = live[a : a + 256]
+                mean, near_p = by_worlds(np.array(alphabet.codes(x.p)), k, dist[part])
+                eed[part], within[part] = mean[:, size], near_p[:, size]
         if bounds:
             f_lo, f_hi = cdf.bounds_table(np.array(alphabet.codes(x.p)), dist[live], m + k)
             # E[d] is the sum over j of the chance that d exceeds j
@@ -71,12 +73,22 @@ def _rows(x, alphabet, dense, doc, n, lo, start, size, aut, threshold, bounds) -
     ], names=[f.split()[0] for f in OUT.split(", ")])
 
 
-def by_worlds(p: str, k: int, letters: str, dist: np.ndarray) -> tuple[float, float]:
-    worlds: list[tuple[str, float]] = [("", 1.0)]
-    for row in dist:
-        worlds = [(w + letters[a], q * row[a]) for w, q in worlds for a in np.flatnonzero(row)]
-    d = [(dp.distance(p, w), q) for w, q in worlds]
-    return float(sum(a * q for a, q in d)), float(sum(q for a, q in d if a <= k))
+def by_worlds(codes: np.ndarray, k: int, dist: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Expected distance and chance of lying within k edits for every prefix length, [B, W + 1] each: all worlds of all
+    windows are rows of one distance table. Positions behind a text's end count as some certain letter."""
+    b, w, letters = dist.shape
+    dist = dist.copy()
+    dist[dist.sum(axis=2) == 0, 0] = 1.0
+    owner, p, world = np.arange(b), np.ones(b), np.empty((b, 0), np.int64)
+    for j in range(w):
+        row, letter = np.nonzero(dist[owner, j] > 0)
+        owner, world = owner[row], np.concatenate([world[row], letter[:, None]], axis=1)
+        p = p[row] * dist[owner, j, letter]
+    d = dp.closest(codes, np.eye(letters, dtype=bool)[world])
+    mean, near = np.zeros((b, w + 1)), np.zeros((b, w + 1))
+    np.add.at(mean, owner, p[:, None] * d)
+    np.add.at(near, owner, p[:, None] * (d <= k))
+    return mean, near
 
 
 def eed_additive(match_p: Column) -> Column:

@@ -41,12 +41,12 @@ def _windowed(spark, sf_dir, window, *by):
 _CLOSED = "(SELECT max(ts) - INTERVAL 1 DAY FROM events)"
 
 
-@query("t_tumbling", f"SELECT time_bucket(INTERVAL 1 DAY, ts)::TIMESTAMP AS start, event_type, count(*)::BIGINT AS n FROM events GROUP BY ALL HAVING start + INTERVAL 1 DAY <= {_CLOSED}")
+@query("t_tumbling", f"SELECT start, event_type, count(*)::BIGINT AS n FROM (SELECT time_bucket(INTERVAL 1 DAY, ts)::TIMESTAMP AS start, event_type FROM events) WHERE start + INTERVAL 1 DAY <= {_CLOSED} GROUP BY start, event_type")
 def t_tumbling(spark, sf_dir):
     return _windowed(spark, sf_dir, F.window("ts", "1 day"), "event_type")
 
 
-@query("t_sliding", f"SELECT (time_bucket(INTERVAL 6 HOUR, ts) - to_hours(6 * i))::TIMESTAMP AS start, count(*)::BIGINT AS n FROM events, range(4) t(i) GROUP BY ALL HAVING start + INTERVAL 1 DAY <= {_CLOSED}")
+@query("t_sliding", f"SELECT start, count(*)::BIGINT AS n FROM (SELECT (time_bucket(INTERVAL 6 HOUR, ts) - to_hours(6 * i))::TIMESTAMP AS start FROM events, range(4) t(i)) WHERE start + INTERVAL 1 DAY <= {_CLOSED} GROUP BY start")
 def t_sliding(spark, sf_dir):
     return _windowed(spark, sf_dir, F.window("ts", "1 day", "6 hours"))
 
