@@ -3,8 +3,8 @@
 Of all word positions only the content-selected ones are kept: in every window of WINDOW positions the one whose
 4-word hash is least. Two equal passages select the same positions inside, so a passage of MIN_WORDS words or more
 that stands in two documents has a kept suffix whose first PREFIX words lie within the passage on both sides. The kept
-suffixes, by a 128-bit hash of that prefix, are sorted; a suffix is matched if a neighbour with an equal prefix stands
-in another document.
+suffixes, by a 64-bit hash of that prefix, are sorted; a suffix is matched if a neighbour with an equal prefix stands
+in another document. A chance collision here only makes a candidate; what decides below has 128 bits.
 
 From each matched suffix the match is extended to the left and to the right: the MIN_WORDS-word stretches around it
 are looked up among those around the other matched suffixes, and stretches found in two documents are joined to
@@ -94,10 +94,10 @@ def selected(h: np.ndarray, window: int = WINDOW, prefix: int = PREFIX) -> np.nd
 
 def _hashed(batches: Iterator[pa.RecordBatch], min_words: int) -> Iterator[tuple[int, int, np.ndarray]]:
     for batch in batches:
-        for k, t1, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
+        for k, tx, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
             h = word_hashes(x.as_py())
             if len(h) >= min_words:
-                yield k, t1, h
+                yield k, tx, h
 
 
 def _chunks(found: Iterator[tuple[int, list[np.ndarray]]], names: list[str], rows: int = 200_000) -> Iterator[pa.RecordBatch]:
@@ -119,17 +119,17 @@ def _joined(keys: list[np.ndarray], cols: list[list[np.ndarray]], names: list[st
 
 
 def sparse_suffixes(docs: DataFrame, *, window: int = WINDOW, prefix: int = PREFIX, min_words: int = MIN_WORDS) -> DataFrame:
-    """(d, t1, pos, s1, s2) of (d, t1, t): the kept suffixes with the two hashes of their prefix."""
+    """(d, tx, pos, s) of (d, tx, t): the kept suffixes with the hash of their prefix; tx tells apart texts of one id."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def found() -> Iterator[tuple[int, list[np.ndarray]]]:
-            for k, t1, h in _hashed(batches, min_words):
+            for k, tx, h in _hashed(batches, min_words):
                 at = selected(h, window, prefix)
-                yield k, [np.full(len(at), t1, np.int64), at.astype(np.int32), stretch_hashes(h, prefix)[at].view(np.int64), stretch_hashes(h, prefix, _Q)[at].view(np.int64)]
+                yield k, [np.full(len(at), tx, np.int32), at.astype(np.int32), stretch_hashes(h, prefix)[at].view(np.int64)]
 
-        yield from _chunks(found(), ["d", "t1", "pos", "s1", "s2"])
+        yield from _chunks(found(), ["d", "tx", "pos", "s"])
 
-    return docs.select("d", "t1", "t").mapInArrow(run, "d long, t1 long, pos int, s1 long, s2 long")
+    return docs.select("d", "tx", "t").mapInArrow(run, "d long, tx int, pos int, s long")
 
 
 def _in_two(rows: DataFrame, *by: str) -> DataFrame:
@@ -165,17 +165,17 @@ def repeated_passages(docs: DataFrame, *, key: str = "doc_id", text: str = "text
     window = min_words - prefix + 1
     if window < 1 or prefix < GRAM:
         raise ValueError("prefix must lie between the gram and the shortest passage")
-    rows = docs.where(F.col(key).isNotNull() & F.col(text).isNotNull()).select(F.col(key).cast("long").alias("d"), text_of(text).alias("t")).withColumn("t1", F.xxhash64("t"))
+    rows = docs.where(F.col(key).isNotNull() & F.col(text).isNotNull()).select(F.col(key).cast("long").alias("d"), text_of(text).alias("t")).withColumn("tx", F.hash("t"))
     count = F.size(F.filter(F.split("t", r"[ \t-\r]+"), lambda w: w != ""))
-    copies = stored(rows.select("d", "t1", F.xxhash64(F.lit(1), "t").alias("t2"), count.alias("n")).distinct(), "text-copies")
+    copies = stored(rows.select("d", "tx", F.xxhash64("t").alias("t1"), F.xxhash64(F.lit(1), "t").alias("t2"), count.alias("n")).distinct(), "text-copies")
     same = copies.groupBy("t1", "t2").agg(F.min("d").alias("first"), F.max("d").alias("last")).where("first < last")
     twins = stored(copies.join(same, ["t1", "t2"]), "twins")
     # One of each text goes on; the suffixes of its copies leave here, before anything is compared.
-    spare = twins.where("d > first").select("d", "t1")
+    spare = twins.where("d > first").select("d", "tx")
     few = spare.count() <= BROADCAST_ROWS
-    suffixes = stored(sparse_suffixes(rows, window=window, prefix=prefix, min_words=min_words).join(spare.hint("broadcast" if few else "merge"), ["d", "t1"], "left_anti"), "suffixes")
-    matched = suffixes.join(_in_two(suffixes, "s1", "s2").select("s1", "s2"), ["s1", "s2"], "left_semi").groupBy("d", "t1").agg(F.collect_set("pos").alias("at"))
-    around = stored(stretches(rows.join(matched, ["d", "t1"]), min_words=min_words, prefix=prefix), "stretches")
+    suffixes = stored(sparse_suffixes(rows, window=window, prefix=prefix, min_words=min_words).join(spare.hint("broadcast" if few else "merge"), ["d", "tx"], "left_anti"), "suffixes")
+    matched = suffixes.join(_in_two(suffixes, "s").select("s"), "s", "left_semi").groupBy("d", "tx").agg(F.collect_set("pos").alias("at"))
+    around = stored(stretches(rows.join(matched, ["d", "tx"]), min_words=min_words, prefix=prefix), "stretches")
     starts = around.join(_in_two(around, "w1", "w2"), ["w1", "w2"]).groupBy("d").agg(F.sort_array(F.collect_set("start")).alias("s"), F.min("lo").alias("lo"), F.max("hi").alias("hi"))
     begin = F.filter("s", lambda x, j: (j == 0) | (x > F.get("s", j - 1) + min_words))
     end = F.filter("s", lambda x, j: (j == F.size("s") - 1) | (F.get("s", j + 1) > x + min_words))
