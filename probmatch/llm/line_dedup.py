@@ -3,11 +3,13 @@
 A run is a table (h1, h2, n, last): a 128-bit line hash, the number of documents that hold the line, the largest of
 their ids; its files are sorted by hash. A batch of documents adds one run at level 0. When a level holds `fanout`
 runs they are merged into one run of the next level, so a key is rewritten a logarithmic number of times. A new
-batch is checked by a merge join of its line hashes with the runs.
+batch is checked by a merge anti-join of its keys with the runs before it.
 
-`dedup_lines` takes a whole table as batches: one pass writes the line hashes (a few bytes a line) in the shared
-folder, every batch adds its run, compaction leaves one run, and the lines merge-join the frequent keys of that run.
-Texts are shuffled once, to meet the positions of their dropped lines.
+`dedup_lines` takes a whole table as batches, the largest ids first: one pass writes the line hashes (a few bytes a
+line) in the shared folder, a subfolder for each batch. Every batch adds its run. A key that no earlier run has is new,
+and its last document in the batch is its last one at all, so those lines stay for good; the other lines of the batch
+have a later holder and wait. At the end compaction leaves one run, and waiting lines go if that run counts enough
+documents. Texts are shuffled once, to meet the positions of their dropped lines.
 
 Defined cases: a null or empty text is one empty line; a null doc_id counts as no document, so its lines are neither
 counted nor dropped; repeated rows (same id, same text) are decided alike and count once; all other columns pass
@@ -54,17 +56,20 @@ class LineRuns:
     def merged(self, runs: DataFrame) -> DataFrame:
         return runs.groupBy("h1", "h2").agg(F.sum("n").alias("n"), F.max("last").alias("last"))
 
-    def _write(self, level: int, rows: DataFrame) -> None:
+    def _write(self, level: int, rows: DataFrame) -> str:
         self._made += 1
         name = f"{self.path}/level{level}-run{self._made}"
         rows.sortWithinPartitions("h1", "h2").write.parquet(name)
         self.levels += [[] for _ in range(level + 1 - len(self.levels))]
         self.levels[level].append(name)
+        return name
 
-    def add(self, lines: DataFrame) -> None:
-        """lines: distinct (h1, h2, doc) of a batch whose documents no run has seen."""
-        self._write(0, lines.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.max("doc").alias("last")))
+    def add(self, lines: DataFrame) -> DataFrame:
+        """lines: distinct (h1, h2, doc) of a batch whose documents no run has seen. Gives the rows of its run whose key is new."""
+        before = self.all()
+        run = self._write(0, lines.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.max("doc").alias("last")))
         self.compact()
+        return self.unseen(self.read([run]), before)
 
     def compact(self, full: bool = False) -> None:
         """Merge each level that is full; with full=True leave a single run."""
@@ -79,13 +84,14 @@ class LineRuns:
             self.levels = [[] for _ in self.levels]
             self._write(len(self.levels), self.merged(self.read(runs)))
 
-    def unseen(self, lines: DataFrame) -> DataFrame:
+    def unseen(self, lines: DataFrame, runs: DataFrame | None = None) -> DataFrame:
         """The lines whose key is in no run: a merge anti-join."""
-        return lines.join(self.all().select("h1", "h2").hint("merge"), ["h1", "h2"], "left_anti")
+        return lines.join((self.all() if runs is None else runs).select("h1", "h2").hint("merge"), ["h1", "h2"], "left_anti")
 
     def frequent(self, min_docs: int) -> DataFrame:
         """Keys found in min_docs documents or more, summed over all runs."""
-        return self.merged(self.all()).where(F.col("n") >= min_docs)
+        rows = self.all() if sum(map(len, self.levels)) == 1 else self.merged(self.all())
+        return rows.where(F.col("n") >= min_docs)
 
 
 def hashed_lines(docs: DataFrame, *, key: str = "doc_id", text: str = "text", min_chars: int = MIN_CHARS) -> DataFrame:
@@ -98,16 +104,22 @@ def hashed_lines(docs: DataFrame, *, key: str = "doc_id", text: str = "text", mi
 def dropped_positions(docs: DataFrame, *, key: str = "doc_id", text: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS, batches: int = BATCHES) -> DataFrame:
     """(doc, th, gone): the sorted line numbers that a document loses."""
     spark = docs.sparkSession
-    lines = stored(hashed_lines(docs, key=key, text=text, min_chars=min_chars).withColumn("batch", F.pmod(F.hash("doc"), F.lit(batches))), "lines")
-    once = lines.select("batch", "h1", "h2", "doc").distinct()
+    # Any cuts of the ids are right; these make batches of like size.
+    cuts = docs.agg(F.percentile_approx(key, [i / batches for i in range(1, batches)], 1000)).first()[0] if batches > 1 else None
+    batch = sum((F.when(F.col("doc") <= c, 1).otherwise(0) for c in cuts or []), F.lit(0))
+    hashed = hashed_lines(docs, key=key, text=text, min_chars=min_chars)
+    path, waiting = fresh_path(spark, "lines"), fresh_path(spark, "waiting-lines")
+    hashed.withColumn("batch", batch).write.partitionBy("batch").parquet(path)
+    lines = spark.read.schema(hashed.schema.add("batch", "integer")).parquet(path)
     runs = LineRuns(spark)
-    first = f"{runs.path}/first"
-    once.groupBy("batch", "h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.max("doc").alias("last")).sortWithinPartitions("batch", "h1", "h2").write.partitionBy("batch").parquet(first)
-    # One write made the level-0 runs of all batches, a sorted folder for each.
-    runs.levels = [[first]]
+    for b in range(len(cuts or []) + 1):
+        own = lines.where(F.col("batch") == b).drop("batch")
+        new = stored(runs.add(own.select("h1", "h2", "doc").distinct()).select("h1", "h2", F.col("last").alias("doc")), "new-keys")
+        own.join(new.hint("merge"), ["h1", "h2", "doc"], "left_anti").write.mode("append").parquet(waiting)
+    runs.compact(full=True)
     hot = stored(runs.frequent(min_docs), "frequent-lines")
     few = hot.count() <= BROADCAST_ROWS
-    hit = lines.join(hot.hint("broadcast" if few else "merge"), ["h1", "h2"]).where(F.col("doc") < F.col("last"))
+    hit = spark.read.schema(hashed.schema).parquet(waiting).join(hot.hint("broadcast" if few else "merge"), ["h1", "h2"])
     return hit.groupBy("doc", "th").agg(F.sort_array(F.collect_set("pos")).alias("gone"))
 
 

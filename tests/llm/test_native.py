@@ -77,6 +77,31 @@ def test_runs_compact(spark):
     assert sum(map(len, runs.levels)) == 1 and runs.all().count() == 6
 
 
+def test_batches_go_through_the_runs(docs, monkeypatch):
+    truth, made, added = lines_truth(list(enumerate(TEXTS))), [], []
+
+    class Seen(line_dedup.LineRuns):
+        def __init__(self, *args, **options):
+            super().__init__(*args, **options)
+            made.append(self)
+
+        def add(self, lines):
+            new = super().add(lines)
+            added.append(new.count())
+            return new
+
+    monkeypatch.setattr(line_dedup, "LineRuns", Seen)
+    for batches in (1, 5):
+        made.clear()
+        added.clear()
+        got = {r.doc_id: r.n_dropped for r in line_dedup.line_report(docs, batches=batches).collect()}
+        assert got == {d: len((TEXTS[d] or "").split("\n")) - len(kept) for d, kept in truth.items()}
+        [runs] = made
+        assert len(added) == batches and sum(map(len, runs.levels)) == 1
+        # each key is new to one batch only
+        assert sum(added) == runs.all().count()
+
+
 PII = ["mail a@b.c_d@e.f or x@@y.z", "1.2.3.4.5.6.7.8 256.1.1.1 001.002.003.004", "4111 1111 1111 1111 and 4111-1111-1111-1112", "é+1 (216) 555-1810 é +123", "iban DE89 3704 0044 0532 0130 00, GB82WEST12345698765432.", "7" * 5000 + " x", "a" * 5000, "a.b" * 2000 + "@x", None, "", "password=hunter2hunter2 card 378282246310005", "+++1 2 3 4 5 6 7 8", "4242424242424242@x.y"]
 
 
