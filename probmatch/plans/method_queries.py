@@ -691,11 +691,21 @@ e AS (SELECT doc_id, list(CASE WHEN (z // 3) % 2 = 0 THEN 0.5 ELSE 0.75 END::DOU
 o AS (SELECT doc_id, p, unnest(range(256)) AS m FROM e), v AS (SELECT doc_id, m, bit_count(m & ((1 << len(p)) - 1)) AS c, list_product([CASE WHEN (m >> (i - 1)) & 1 = 1 THEN p[i] ELSE 1 - p[i] END for i in range(1, len(p) + 1)]) AS q, len(p) AS n FROM o)
 SELECT doc_id, round(sum(q) FILTER (WHERE c >= 3), 9)::DOUBLE AS chance FROM v WHERE m < (1 << n) GROUP BY doc_id""")
 def v_at_least(spark, sf_dir):
-    """Chance that three or more of a text's first eight uncertain positions keep their backbone letter: a fold over the array."""
-    own = F.transform(F.slice("overlay", 1, 8), lambda o: o["alts"][0]["p"])
+    """Chance that three or more of a text's first eight uncertain positions keep their backbone letter; v_at_least_whole takes all."""
+    return uncertain(spark, sf_dir).where(F.size("overlay") > 0).select("doc_id", F.round(_at_least_three(F.slice("overlay", 1, 8)), 9).alias("chance"))
+
+
+def _at_least_three(overlay):
+    """A fold over the positions: the chances that at least 0, 1, 2 and 3 of those so far keep their letter."""
     start = F.array(F.lit(1.0), F.lit(0.0), F.lit(0.0), F.lit(0.0))
-    fold = F.aggregate(own, start, lambda f, p: F.transform(f, lambda x, i: F.when(i == 0, x).otherwise(p * F.get(f, i - 1) + (1 - p) * x)))
-    return uncertain(spark, sf_dir).where(F.size("overlay") > 0).select("doc_id", F.round(F.element_at(fold, 4), 9).alias("chance"))
+    fold = F.aggregate(F.transform(overlay, lambda o: o["alts"][0]["p"]), start, lambda f, p: F.transform(f, lambda x, i: F.when(i == 0, x).otherwise(p * F.get(f, i - 1) + (1 - p) * x)))
+    return F.element_at(fold, 4)
+
+
+@query("v_at_least_whole")
+def v_at_least_whole(spark, sf_dir):
+    """The same over all uncertain positions of every text; worlds of a whole text are too many for SQL."""
+    return uncertain(spark, sf_dir).where(F.size("overlay") > 0).select("doc_id", F.round(_at_least_three(F.col("overlay")), 9).alias("chance"))
 
 
 @query("v_multi")

@@ -35,5 +35,23 @@ def test_query_equals_sql(spark, con, name):
     assert plain(got) == plain(want)
 
 
+def test_at_least_takes_all_positions(spark, tmp_path):
+    from itertools import product
+    from math import prod
+
+    from probmatch.plans.method_queries import uncertain
+
+    texts = ["the quick brown fox jumps over the lazy dog " * n for n in (1, 2)] + ["a", ""]
+    spark.createDataFrame(list(enumerate(texts, 1)), "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    want = {}
+    for r in uncertain(spark, str(tmp_path)).collect():
+        own = [o.alts[0].p for o in r.overlay]
+        if own:
+            want[r.doc_id] = round(sum(prod(p if k else 1 - p for p, k in zip(own, kept)) for kept in product((0, 1), repeat=len(own)) if sum(kept) >= 3), 9)
+            assert r.doc_id != 2 or 8 < len(own) < 20
+    got = {r.doc_id: r.chance for r in entry.queries()["v_at_least_whole"](spark, str(tmp_path)).collect()}
+    assert got == pytest.approx(want)
+
+
 def test_registry():
     assert set(entry.oracle_sql()) <= set(entry.queries())
