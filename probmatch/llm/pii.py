@@ -7,7 +7,8 @@ recurses nor rescans a run of characters: loops are possessive, and a run is tri
 Kinds: the base ones (email, ip, card, phone), then those that the method adds: iban (mod-97), secret (access keys,
 tokens and passwords after their name), short card numbers of 13 to 15 digits that pass Luhn near a card word, and
 national numbers in 3-2-4 form near a word that names them. A base span scores 1 after its checksum or range check,
-0.6 without one; context words add 0.3, at most 1 in all. Added kinds need the score of 0.8.
+0.6 without one; context words add 0.3, at most 1 in all. Added kinds need the score of 0.8. Context is the text on
+both sides of a match, other matches included; matches of a kind that only separators part are a list and share it.
 
 Defined cases: a null text is empty and has no spans; an empty table gives an empty result; rows are handled one by
 one, so repeated rows get equal results; all other columns are ignored; offsets count code points, end exclusive.
@@ -31,7 +32,7 @@ PATTERNS = {
     "card": r"[0-9](?:[\x20-]?[0-9])++",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
     "iban": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
-    "secret": r"(?<![A-Za-z0-9])AKIA[0-9A-Z]{16}(?![A-Za-z0-9])|(?<![A-Za-z0-9])(?:password|passwd|token|secret|api_?key)\x20?[=:]\x20?[\x22']?[A-Za-z0-9_/+-]{8,128}[\x22']?",
+    "secret": r"(?<![A-Za-z0-9])AKIA[0-9A-Z]{16}(?![A-Za-z0-9])|(?<![A-Za-z0-9])(?i:password|passwd|token|secret|api_?key)\x20?[=:]\x20?[\x22']?[A-Za-z0-9_/+-]{8,}+[\x22']?",
     "short_card": r"(?<![0-9])[0-9](?:[\x20-]?[0-9]){12,14}(?![0-9])(?!-[0-9])",
     "national_id": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
 }
@@ -57,6 +58,8 @@ CONTEXT = {
     "national_id": r"ssn|social|national|insurance",
 }
 CONTEXT_CHARS = 40
+#: What parts the members of a list, in lower case.
+LISTED = r"^[\s,;/|&]*(?:and|or|und|oder|et|ou|y|o)?[\s,;/|&]*$"
 OCTET = "0*(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[1-9]?[0-9])"
 
 SPAN = "array<struct<start:long,stop:long,score:double>>"
@@ -102,20 +105,34 @@ def spans_of(kind: str, text: Column) -> Column:
     """Array of (start, stop, score) of a kind in the text, in text order."""
     pattern = F.lit(PATTERNS[kind])
 
+    size = F.lit(CONTEXT_CHARS)
+    named = lambda near: F.lower(near).rlike(CONTEXT[kind])
+    listed = lambda gap: F.when(F.length(gap) <= CONTEXT_CHARS, F.lower(gap).rlike(LISTED)).otherwise(F.lit(False))
+
     def placed(found: Column, gaps: Column) -> Column:
-        both = F.arrays_zip(found.alias("m"), F.slice(gaps, 1, F.size(found)).alias("g"))
-        start = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast(SPAN).alias("out"))
-
-        def step(a: Column, x: Column) -> Column:
-            m, begin = x["m"], a["at"] + F.length(x["g"])
-            stop = begin + F.length(m)
-            # around: the end of the gap before, the match's own text being no context
-            near = F.lower(F.when(F.length(x["g"]) > CONTEXT_CHARS, F.substring(x["g"], -CONTEXT_CHARS, CONTEXT_CHARS)).otherwise(x["g"]))
-            score = F.least(F.lit(1.0), F.lit(1.0 if kind in CHECKED else 0.6) + F.when(near.rlike(CONTEXT[kind]), F.lit(0.3)).otherwise(F.lit(0.0)))
-            good = confirmed(kind, m) if kind in BASE else confirmed(kind, m) & (score >= 0.8)
-            return F.struct(stop.alias("at"), F.when(good, F.concat(a["out"], F.array(F.struct(begin.alias("start"), stop.alias("stop"), score.alias("score"))))).otherwise(a["out"]).alias("out"))
-
-        return F.aggregate(both, start, step, lambda a: a["out"])
+        both = F.arrays_zip(found.alias("m"), F.slice(gaps, 1, F.size(found)).alias("g"), F.slice(gaps, 2, F.size(found)).alias("h"))
+        start = F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("tail"), F.lit(False).alias("named"), F.array().cast("array<struct<start:long,stop:long,m:string,h:string,named:boolean>>").alias("out"))
+
+        def before(a: Column, x: Column) -> Column:
+            """Places of the matches, and whether the text before one (tail: its end, up to the match before) names the kind."""
+            begin = a["at"] + F.length(x["g"])
+            stop = begin + F.length(x["m"])
+            near = F.right(F.concat(a["tail"], x["g"]), size)
+            good = named(near) | (a["named"] & listed(x["g"]))
+            own = F.struct(begin.alias("start"), stop.alias("stop"), x["m"].alias("m"), x["h"].alias("h"), good.alias("named"))
+            return F.struct(stop.alias("at"), F.right(F.concat(near, x["m"]), size).alias("tail"), good.alias("named"), F.concat(a["out"], F.array(own)).alias("out"))
+
+        def after(a: Column, x: Column) -> Column:
+            """The same from the end, for the text after a match; the spans that pass."""
+            near = F.left(F.concat(x["h"], a["head"]), size)
+            good = named(near) | (a["named"] & listed(x["h"]))
+            score = F.least(F.lit(1.0), F.lit(1.0 if kind in CHECKED else 0.6) + F.when(x["named"] | good, F.lit(0.3)).otherwise(F.lit(0.0)))
+            passed = confirmed(kind, x["m"]) if kind in BASE else confirmed(kind, x["m"]) & (score >= 0.8)
+            own = F.struct(x["start"].alias("start"), x["stop"].alias("stop"), score.alias("score"))
+            return F.struct(F.left(F.concat(x["m"], near), size).alias("head"), good.alias("named"), F.when(passed, F.concat(F.array(own), a["out"])).otherwise(a["out"]).alias("out"))
+
+        last = F.struct(F.lit("").alias("head"), F.lit(False).alias("named"), F.array().cast(SPAN).alias("out"))
+        return F.aggregate(F.reverse(F.aggregate(both, start, before, lambda a: a["out"])), last, after, lambda a: a["out"])
 
     found = let(F.regexp_extract_all(text, pattern, F.lit(0)), lambda m: F.when(F.size(m) == 0, F.array().cast(SPAN)).otherwise(placed(m, F.split(text, PATTERNS[kind], -1))))
     return F.when(HINTS[kind](text), found).otherwise(F.array().cast(SPAN))

@@ -126,3 +126,13 @@ def test_pii(spark):
         assert [x for x in spans if x.split(":")[0] in pii.BASE] == want
         assert rows[i].base_sha256 == hashlib.sha256(",".join(want).encode()).hexdigest()
     assert rows[4].spans.count("iban:") == 2 and "secret:" in rows[10].spans and "short_card:" in rows[10].spans
+
+
+def test_pii_context(spark):
+    many = ", ".join(f"{i}-45-6789" for i in range(100, 120))
+    texts = ["SSN: 123-45-6789, 987-65-4321", "123-45-6789 is my social security number", "ssn " + many, many + " are ssn", "cards: 378282246310005 and 371449635398431", "123-45-6789 " + "x" * 60 + " ssn", "PASSWORD=hunter2hunter2 Api_Key: " + "k" * 300 + ".", "é ssn: 1-2, 123-45-6789"]
+    found = {r.doc_id: r.spans for r in pii.pii_report(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert [found[i].count("national_id:") for i in (0, 1, 2, 3, 5, 7)] == [2, 1, 20, 20, 0, 1]
+    assert found[0] == "national_id:5:16,national_id:18:29" and found[7] == "national_id:12:23"
+    assert found[4].count("short_card:") == 2
+    assert found[6] == "secret:0:23,secret:24:333"
