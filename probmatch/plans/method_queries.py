@@ -53,8 +53,8 @@ PROB_SQL = bench_sql() + "\nSELECT query_id, doc_id, start, len, round(prob, 9)
 NONE_SQL = "SELECT 0::BIGINT AS violations"
 
 
-def bench_index(spark: SparkSession, sf_dir: str, *, theta: float = 0.16, alphabet: str = "dna4", **options) -> index.Index:
-    return index.build(uncertain(spark, sf_dir, "benchmark", alphabet, theta), ALPHABETS[alphabet], **options)
+def bench_index(spark: SparkSession, sf_dir: str, *, table: str = "benchmark", theta: float = 0.16, alphabet: str = "dna4", **options) -> index.Index:
+    return index.build(uncertain(spark, sf_dir, table, alphabet, theta), ALPHABETS[alphabet], **options)
 
 
 def keys(m: DataFrame) -> DataFrame:

@@ -78,8 +78,8 @@ def c_worlds(spark, sf_dir):
 
 @query("c_tree")
 def c_tree(spark, sf_dir):
-    """Leaves and positions by level of the directory, and of all levels."""
-    return index.directory(bench_index(spark, sf_dir)).cube("depth").agg(F.count(F.lit(1)).alias("nodes"), F.sum("n_positions").alias("positions"), F.max("n_positions").alias("longest"))
+    """Leaves and positions by level of the directory of whole documents, and of all levels."""
+    return index.directory(bench_index(spark, sf_dir, table="documents")).cube("depth").agg(F.count(F.lit(1)).alias("nodes"), F.sum("n_positions").alias("positions"), F.max("n_positions").alias("longest"))
 
 
 def _counted(rows, **labels):
@@ -142,9 +142,9 @@ def w_positions(spark, sf_dir):
     return stage_counts(spark, ix, own)
 
 
-def _sweep(alphabet, lengths, budgets):
+def _sweep(alphabet, lengths, budgets, table="benchmark"):
     def f(spark, sf_dir):
-        out, ix = [], bench_index(spark, sf_dir, alphabet=alphabet)
+        out, ix = [], bench_index(spark, sf_dir, table=table, alphabet=alphabet)
         for m in lengths:
             for k in budgets:
                 own = patterns(spark, sf_dir, ((1, 3, 10, m, k, default_tau(m)), (2, 9, 5, m, k, default_tau(m))), alphabet)
@@ -163,9 +163,9 @@ def _sweep_sql(alphabet, lengths, budgets):
 
 
 query("w_len_dna", _sweep_sql("dna4", (10, 18), (2,)))(_sweep("dna4", (10, 18), (2,)))
-query("w_len_prot")(_sweep("prot20", (10, 18, 30, 50), (2,)))
+query("w_len_prot")(_sweep("prot20", (10, 18, 30, 50), (2,), "documents"))
 query("w_k_dna", _sweep_sql("dna4", (18,), (0, 1, 2, 3)))(_sweep("dna4", (18,), (0, 1, 2, 3)))
-query("w_k_prot")(_sweep("prot20", (18,), (0, 1, 2, 3, 4)))
+query("w_k_prot")(_sweep("prot20", (18,), (0, 1, 2, 3, 4), "documents"))
 
 
 @query("w_contamination")

@@ -53,5 +53,19 @@ def test_at_least_takes_all_positions(spark, tmp_path):
     assert got == pytest.approx(want)
 
 
+def test_protein_sweep_runs_on_documents(spark, tmp_path):
+    from probmatch.functions.alphabet import ALPHABETS
+    from probmatch.operators import index
+    from probmatch.plans.matching import kt_scan
+    from probmatch.plans.method_queries import default_tau, patterns, uncertain
+
+    item, path = "several quiet rivers cross the northern valley before they meet the sea", str(tmp_path)
+    spark.createDataFrame([(3, item), (9, item[::-1])], "item_id long, text string").write.parquet(f"{path}/benchmark.parquet")
+    spark.createDataFrame([(1, item), (2, "so " + item), (3, ""), (4, item[:40])], "doc_id long, text string").write.parquet(f"{path}/documents.parquet")
+    got = entry.queries()["w_len_prot"](spark, path).where("m = 18").first().n
+    ix = index.build(uncertain(spark, path, "documents", "prot20"), ALPHABETS["prot20"])
+    assert got == kt_scan(ix, patterns(spark, path, ((1, 3, 10, 18, 2, default_tau(18)), (2, 9, 5, 18, 2, default_tau(18))), "prot20")).count() > 0
+
+
 def test_registry():
     assert set(entry.oracle_sql()) <= set(entry.queries())
