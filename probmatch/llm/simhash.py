@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import stored, text_of
 from .graph import components
 
 SHINGLE_WORDS = 3
@@ -69,16 +69,21 @@ def fingerprint_of(text: str | None) -> int:
     return sum(1 << (8 * int(b) + int(i)) for b, i in zip(byte, bit, strict=True))
 
 
+def text_hash(text: str) -> Column:
+    return F.xxhash64(text_of(text))
+
+
 def fingerprints(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, fp): fp is the fingerprint's 64 bits as a long."""
+    """(key, fp, th): fp is the fingerprint's 64 bits as a long, th a hash of the text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = np.array([fingerprint_of(x.as_py()) for x in batch.column(1)], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found)], names=["k", "fp"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found), batch.column(2)], names=["k", "fp", "th"])
 
     kind = docs.schema[key].dataType.simpleString()
-    return docs.selectExpr(f"`{key}` AS k", f"`{text}` AS t").mapInArrow(run, f"k {kind}, fp long").withColumnRenamed("k", key)
+    rows = docs.select(F.col(key).alias("k"), F.col(text).alias("t"), text_hash(text).alias("th"))
+    return rows.mapInArrow(run, f"k {kind}, fp long, th long").withColumnRenamed("k", key)
 
 
 def plan_bands(n: int, radius: int = RADIUS) -> int:
@@ -260,15 +265,19 @@ def link_trees(distinct: DataFrame, n: int, *, radius: int = RADIUS, large: int
     return _block_trees(keyed.join(full, ["choice", "block"], "left_anti"), bands, radius, large).union(_hot_links(keyed.join(full, ["choice", "block"], "left_semi"), bands, radius))
 
 
-def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """(key, fp, component_id) for every document."""
-    prints = stored(fingerprints(docs, key=key, text=text), "fingerprints")
+def _placed(prints: DataFrame, key: str, **options) -> DataFrame:
+    """(fp, root, component_id) of every distinct fingerprint."""
     distinct = stored(prints.groupBy("fp").agg(F.min(key).alias("least")), "distinct-fingerprints")
     roots = components(link_trees(distinct.select("fp"), distinct.count(), **options))
     placed = distinct.join(roots, distinct.fp == roots.a, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     smallest = placed.where("root <> fp OR least IS NOT NULL").groupBy("root").agg(F.min("least").alias("component_id"))
-    of_print = placed.join(smallest, "root", "left").select(F.col("fp").alias("fp2"), "component_id")
-    return prints.join(of_print, prints.fp == of_print.fp2).select(key, "fp", "component_id")
+    return placed.join(smallest, "root", "left").select("fp", "root", "component_id")
+
+
+def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """(key, fp, component_id) for every document."""
+    prints = stored(fingerprints(docs, key=key, text=text), "fingerprints")
+    return prints.join(_placed(prints, key, **options), "fp").select(key, "fp", "component_id")
 
 
 def report(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
@@ -277,7 +286,18 @@ def report(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **option
 
 
 def keep_one(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """The documents that carry their component's id, one row of each; those without an id stay."""
-    gone = near_duplicates(docs, key=key, text=text, **options).where(F.col(key) > F.col("component_id")).select(F.col(key).alias("__gone"))
-    kept = docs.join(gone, F.col(key) == F.col("__gone"), "left_anti")
-    return kept.where(F.col(key).isNull()).union(kept.where(F.col(key).isNotNull()).dropDuplicates([key]))
+    """One row of each component, the one with the smallest id (of equal ids, the smallest text hash); rows without an id
+    stay. Rows are told apart by id and text, so that unrelated texts under one id are decided each by its own component."""
+    prints = stored(fingerprints(docs, key=key, text=text).where(F.col(key).isNotNull()), "fingerprints")
+    texts = prints.groupBy(key, "th").agg(F.first("fp").alias("fp"), F.count(F.lit(1)).alias("c"))
+    texts = stored(texts.join(_placed(prints, key, **options).select("fp", "root"), "fp"), "placed-texts")
+    best = texts.groupBy("root").agg(F.min(F.struct(key, "th")).alias("best"))
+    # A component of one text has nothing to lose, and its only row needs no join.
+    gone = texts.join(best, "root").where(F.struct(key, "th") != F.col("best")).select(F.col(key).alias("__gone"), F.col("th").alias("__th"))
+    kept = docs.join(gone, (F.col(key) == F.col("__gone")) & (text_hash(text) == F.col("__th")), "left_anti")
+    again = texts.where("c > 1").select(F.col(key).alias("__gone"), F.col("th").alias("__th"))
+    if again.isEmpty():
+        return kept
+    same = (F.col(key) == F.col("__gone")) & (text_hash(text) == F.col("__th"))
+    once = kept.join(again, same, "left_semi").withColumn("__th", text_hash(text)).dropDuplicates([key, "__th"]).drop("__th")
+    return kept.join(again, same, "left_anti").unionByName(once)
