@@ -6,7 +6,9 @@ n-grams; a count c out of n with false-positive rate f is corrected to (c - n f)
 
 The filters are fitted on at most SAMPLE_DOCS labelled documents of each language, drawn by a hash of the id; an
 n-gram enters the filter of each language in which it is at least SHARE times as frequent as where it is most
-frequent. Up to 64 languages, the most frequent ones, are learned.
+frequent. Every language is learned; a slot has as many 64-bit words as they need. A language keeps its MAX_GRAMS most
+frequent n-grams, or its share of TOTAL_GRAMS where there are many languages; more than MAX_LANGS of them raise an error,
+as a column with so many values is no language column.
 
 Defined cases: a null text or one without a letter is `und` with score 0; a text with letters but no known n-gram
 gets the most frequent language with score 0; ties go to the more frequent language; without any labelled document
@@ -29,6 +31,8 @@ SLOTS_LOG2 = 21
 HASHES = 3
 SAMPLE_DOCS = 3000
 MAX_GRAMS = 150_000
+TOTAL_GRAMS = 64 * MAX_GRAMS
+MAX_LANGS = 1024
 MIN_COUNT = 3
 SHARE = 0.4
 UNKNOWN = "und"
@@ -70,32 +74,36 @@ def slots(h: np.ndarray) -> Iterator[np.ndarray]:
 
 
 class Filters:
-    """The bit-sliced filters of some languages, the more frequent ones first."""
+    """The bit-sliced filters of some languages, the more frequent ones first; 64 languages a word, 8 where those do."""
 
     def __init__(self, langs: list[str], known: list[np.ndarray]):
-        if len(langs) > 64:
-            raise ValueError("a slot has bits for 64 languages")
         self.langs = langs
-        self.table = np.zeros(1 << SLOTS_LOG2, np.uint64 if len(langs) > 8 else np.uint8)
+        self.kind = np.uint64 if len(langs) > 8 else np.uint8
+        self.per_word = 64 if len(langs) > 8 else 8
+        self.tables = [np.zeros(1 << SLOTS_LOG2, self.kind) for _ in range(0, len(langs), self.per_word)]
+        fill = []
         for i, h in enumerate(known):
+            table, bit = self.tables[i // self.per_word], self.kind(1 << i % self.per_word)
             for at in slots(h):
-                self.table[np.unique(at)] |= self.table.dtype.type(1 << i)
-        fill = [np.count_nonzero(self.table & self.table.dtype.type(1 << i)) / len(self.table) for i in range(len(langs))]
+                table[np.unique(at)] |= bit
+        for i in range(len(langs)):
+            fill.append(np.count_nonzero(self.tables[i // self.per_word] & self.kind(1 << i % self.per_word)) / (1 << SLOTS_LOG2))
         self.false_rate = np.array(fill) ** HASHES
 
-    def masks(self, h: np.ndarray) -> np.ndarray:
-        """For each n-gram the set of languages whose filter has it."""
-        out = None
+    def masks(self, h: np.ndarray) -> list[np.ndarray]:
+        """For each n-gram the set of languages whose filter has it, a word at a time."""
+        out: list[np.ndarray] = []
         for at in slots(h):
-            out = self.table[at] if out is None else out & self.table[at]
+            got = [table[at] for table in self.tables]
+            out = [a & b for a, b in zip(out, got, strict=True)] if out else got
         return out
 
     def decide(self, text: str | None) -> tuple[str, float]:
         h = grams(text)
         if h is None or not self.langs:
             return UNKNOWN, 0.0
-        m = self.masks(h)
-        count = np.array([np.count_nonzero(m & m.dtype.type(1 << i)) for i in range(len(self.langs))])
+        words = self.masks(h)
+        count = np.array([np.count_nonzero(words[i // self.per_word] & self.kind(1 << i % self.per_word)) for i in range(len(self.langs))])
         true = np.maximum(0.0, (count - len(h) * self.false_rate) / (1 - self.false_rate))
         best = int(np.argmax(true))
         return self.langs[best], float(true[best] / true.sum()) if true[best] > 0 else 0.0
@@ -104,8 +112,10 @@ class Filters:
 def fit(docs: DataFrame, *, key: str = "doc_id", text: str = "text", lang: str = "lang", sample_docs: int = SAMPLE_DOCS) -> Filters:
     """Filters from a bounded sample of the documents that aren't held out and have a language and a text."""
     able = docs.where(~held_out(F.col(key)) & F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(key).alias("k"), F.col(text).alias("t"), F.col(lang).alias("l"))
-    found = able.groupBy("l").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "l").limit(64).collect()
+    found = able.groupBy("l").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "l").limit(MAX_LANGS + 1).collect()
     langs = [r.l for r in found]
+    if len(langs) > MAX_LANGS:
+        raise ValueError(f"more than {MAX_LANGS} languages")
     if not langs:
         return Filters([], [])
     spread = 1_000_000
@@ -125,7 +135,7 @@ def fit(docs: DataFrame, *, key: str = "doc_id", text: str = "text", lang: str =
     counts = sample.mapInArrow(run, "l string, h long, n long").groupBy("l", "h").agg(F.sum("n").alias("n"))
     total = F.sum("n").over(_by("l"))
     ranked = counts.select("l", "h", "n", total.alias("total"), F.row_number().over(_by("l").orderBy(F.desc("n"), "h")).alias("rank"))
-    rows = ranked.where((F.col("n") >= MIN_COUNT) & (F.col("rank") <= MAX_GRAMS)).toPandas()
+    rows = ranked.where((F.col("n") >= MIN_COUNT) & (F.col("rank") <= min(MAX_GRAMS, TOTAL_GRAMS // len(langs)))).toPandas()
     rows["rate"] = rows["n"] / rows["total"]
     rows = rows[rows["rate"] >= SHARE * rows.groupby("h")["rate"].transform("max")]
     return Filters(langs, [rows.loc[rows["l"] == x, "h"].to_numpy(np.int64).view(np.uint64) for x in langs])
