@@ -1,8 +1,10 @@
 """Quality rules as a short-circuit cascade.
 
-Each rule is a rejection predicate over the text. Cost and selectivity of every rule are estimated on a bounded
-sample of the input; the rules are then chained, highest rejection per cost first, in one CASE expression, so that a
-document stops at the first rule it fails. The order changes the time spent, never the verdict.
+Each rule is a rejection predicate over the text. Cost and selectivity of every rule are estimated on a random sample
+of the whole input, about SAMPLE_ROWS rows; the rules are then chained, highest rejection per cost first, in one CASE
+expression, so that a document stops at the first rule it fails. The order changes the time spent, never the verdict.
+A rule's cost is that of the measures it looks at for the texts of the sample, by the work they do (see COSTS), not by a
+clock: the same input gives the same order. The sample is aggregated where it lies; the driver gets one row of sums.
 
 Defined cases: a null text is the empty text (no words, so it fails `few_words`); an empty table gives an empty
 result; repeated rows are judged one by one; all other columns pass through, whatever their names; a text's length
@@ -11,7 +13,6 @@ is bounded only by Spark's string size.
 
 from __future__ import annotations
 
-import time
 from collections.abc import Callable, Sequence
 from dataclasses import dataclass
 
@@ -20,8 +21,9 @@ from pyspark.sql import functions as F
 
 from .common import SPACES, let, text_of, words_of
 
-#: Rows on which costs and selectivities are estimated; only the order of the rules depends on them.
+#: Rows (in expectation) on which costs and selectivities are estimated; only the order of the rules depends on them.
 SAMPLE_ROWS = 400
+SAMPLE_SEED = 7
 
 MIN_WORDS = 50
 MAX_REPEAT_PERCENT = 50
@@ -93,6 +95,9 @@ MEASURES: dict[str, Callable[[Column], Column]] = {
     "n_repeat_words": lambda t: let(words_of(t), repeat_words_of),
 }
 
+#: Nanoseconds of each measure for a code point and for a word, measured over 23 MB of text on one core.
+COSTS = {"n_words": (24, 0), "word_chars": (22, 0), "n_symbols": (20, 0), "n_letters": (25, 0), "n_lines": (8, 0), "n_dup_lines": (8, 0), "n_repeat_words": (24, 600)}
+
 RULES = (
     Rule("few_words", lambda m: m("n_words") < MIN_WORDS),
     Rule("symbols", lambda m: m("n_symbols") * 100 > m("word_chars") * MAX_SYMBOL_PERCENT),
@@ -107,21 +112,33 @@ def of_text(text: Column) -> Callable[[str], Column]:
     return lambda name: MEASURES[name](text)
 
 
-def ordered_rules(docs: DataFrame, rules: Sequence[Rule] = RULES, *, text: str = "text", sample_rows: int = SAMPLE_ROWS) -> list[Rule]:
-    """The rules by rejections per second on a sample of at most sample_rows rows (a rule that rejects none there counts half a row)."""
-    spark = docs.sparkSession
-    rows = [(r[0],) for r in docs.select(text_of(text).alias("t")).limit(sample_rows).collect()]
-    if not rows:
+def measures_of(rule: Rule) -> set[str]:
+    """Names of the measures that a rule looks at."""
+    seen: set[str] = set()
+
+    def note(name: str) -> Column:
+        seen.add(name)
+        return F.lit(0)
+
+    rule.rejects(note)
+    return seen
+
+
+def ordered_rules(docs: DataFrame, rules: Sequence[Rule] = RULES, *, text: str = "text", sample_rows: int = SAMPLE_ROWS, costs: dict[str, tuple[int, int]] = COSTS) -> list[Rule]:
+    """The rules by rejections per cost on a sample of about sample_rows rows (a rule that rejects none there counts half a
+    row). A measure without a known cost counts as the dearest one."""
+    total = docs.count()
+    if not total or not rules:
         return list(rules)
-    sample = spark.createDataFrame(rows, "t string").coalesce(1)
+    sample = docs.select(text_of(text).alias("t")).sample(min(1.0, sample_rows / total), SAMPLE_SEED)
+    t = F.col("t")
+    sums = sample.agg(F.sum(F.length(t)).alias("chars"), F.sum(n_words(t)).alias("words"), *(F.sum(r.rejects(of_text(t)).cast("int")).alias(f"r{i}") for i, r in enumerate(rules))).first()
+    chars, words = sums["chars"] or 1, sums["words"] or 0
+    price = {name: a * chars + b * words for name, (a, b) in costs.items()}
     ranked = []
-    for rule in rules:
-        best = float("inf")
-        for _ in range(2):  # the first run also compiles
-            began = time.perf_counter()
-            rejected = sample.agg(F.sum(rule.rejects(of_text(F.col("t"))).cast("int"))).first()[0]
-            best = min(best, time.perf_counter() - began)
-        ranked.append((-max(0.5, rejected or 0) / best, rule.name, rule))
+    for i, rule in enumerate(rules):
+        cost = sum(price.get(name, max(price.values())) for name in measures_of(rule))
+        ranked.append((-max(0.5, sums[f"r{i}"] or 0) / max(1, cost), rule.name, rule))
     return [rule for _, _, rule in sorted(ranked, key=lambda x: x[:2])]
 
 
