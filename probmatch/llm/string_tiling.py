@@ -17,7 +17,9 @@ in memory proportional to the document.
 from __future__ import annotations
 
 import re
+import uuid
 from collections.abc import Iterator
+from typing import Any
 
 import numpy as np
 import pyarrow as pa
@@ -29,7 +31,11 @@ from .common import stored
 
 MIN_TILE = 5
 MIN_COVERAGE = 0.6
-BROADCAST_CHARS = 32 << 20
+#: 4 Mi characters take about 120 MB in a worker and 2.5 s to prepare, once a worker.
+BROADCAST_CHARS = 4 << 20
+
+#: Copies of an item's seeds in the join with the documents, so that a frequent seed meets many tasks.
+SALTS = 8
 
 _TOKEN = re.compile(r"\w+")
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -172,6 +178,17 @@ class Items:
         return [(i, place[d], n) for i, d, n in longest_tiles(np.concatenate(parts), item, width)]
 
 
+#: The items of the last benchmark that this worker has met, by a mark that the driver gives each.
+_prepared: dict[str, Items] = {}
+
+
+def _items_of(mark: str, shared: Any, min_tile: int, min_coverage: float) -> Items:
+    if mark not in _prepared:
+        _prepared.clear()
+        _prepared[mark] = Items(shared.value, min_tile, min_coverage)
+    return _prepared[mark]
+
+
 OUT = "item_id long, coverage double, n_tiles long, longest long, spans string"
 
 
@@ -188,10 +205,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_id",
     items = benchmark.selectExpr("item_id", "text")
     chars = items.agg(F.sum(F.length("text"))).first()[0] or 0
     if chars <= broadcast_chars:
-        shared = spark.sparkContext.broadcast([tuple(r) for r in items.collect()])
+        shared, mark = spark.sparkContext.broadcast([tuple(r) for r in items.collect()]), uuid.uuid4().hex
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            known = Items(shared.value, min_tile, min_coverage)
+            known = _items_of(mark, shared, min_tile, min_coverage)
             for batch in batches:
                 rows, ids = [], []
                 for i, x in enumerate(batch.column(1)):
@@ -230,9 +247,13 @@ def _by_seed_join(slim: DataFrame, items: DataFrame, kind: str, min_tile: int, m
     docs = stored(slim.withColumn("row", F.monotonically_increasing_id()), "tiling-docs")
     numbered = stored(items.select("item_id", F.col("text").alias("t")).withColumn("item", F.monotonically_increasing_id()), "tiling-items")
     pairs = None
-    for width in range(1, min_tile + 1):
+    # Seeds shorter than a tile are for items that are shorter: only lengths that occur cost a pass over the documents.
+    short = [r.n for r in _seeds(numbered, 1, "item", True).where(F.col("n_tokens") < min_tile).select(F.col("n_tokens").alias("n")).distinct().collect()]
+    for width in sorted({*short, min_tile}):
         have = _seeds(numbered, width, "item", True).where((F.col("n_tokens") == width) if width < min_tile else F.lit(True))
-        shared = have.join(_seeds(docs, width, "row", False).select("row", "seed"), "seed").groupBy("item", "row", "n_tokens").agg(F.count(F.lit(1)).alias("s"))
+        salted = have.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        theirs = _seeds(docs, width, "row", False).select("row", "seed").withColumn("salt", F.pmod(F.xxhash64("row"), F.lit(SALTS)).cast("int"))
+        shared = salted.join(theirs, ["seed", "salt"]).groupBy("item", "row", "n_tokens").agg(F.count(F.lit(1)).alias("s"))
         good = shared.where(F.col("s") * width >= min_coverage * F.col("n_tokens")).select("item", "row")
         pairs = good if pairs is None else pairs.union(good)
     both = pairs.join(numbered, "item").select("row", "item_id", F.col("t").alias("it")).join(docs, "row").select("k", "t", "item_id", "it")
@@ -255,11 +276,11 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_
     spark = docs.sparkSession
     items = benchmark.selectExpr("item_id", "text")
     if (items.agg(F.sum(F.length("text"))).first()[0] or 0) <= broadcast_chars:
-        shared = spark.sparkContext.broadcast([tuple(r) for r in items.collect()])
+        shared, mark = spark.sparkContext.broadcast([tuple(r) for r in items.collect()]), uuid.uuid4().hex
         at = docs.columns.index(text)
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            known = Items(shared.value, min_tile, min_coverage)
+            known = _items_of(mark, shared, min_tile, min_coverage)
             for batch in batches:
                 yield batch.filter(pa.array([next(known.compare(x.as_py()), None) is None for x in batch.column(at)], pa.bool_()))
 
