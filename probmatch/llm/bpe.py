@@ -3,8 +3,11 @@
 A rolling hash over the bytes cuts each text where its content says so; the same passage therefore gives the same
 chunks in whatever document it stands. A worker encodes a chunk once and keeps its ids in a bounded cache. Where two
 chunks meet, a window around the join is encoded again and widened until its first tokens agree with those of the
-left chunk and its last ones with those of the right chunk at a place where no merge can cross; if they never agree
-the two chunks become one. The ids are those of the tokenizers library for the whole text.
+left chunk and its last ones with those of the right chunk at a place where no merge can cross: before white space, or
+where letters, digits and other marks meet. Text of one class without such a place (unspaced scripts, long numbers) is
+one pre-token; there a sequence of tokens is the encoding of its bytes exactly if every two neighbours are the encoding
+of theirs, so the window's first and last tokens are tried with the neighbours they would get. If nothing agrees the two
+chunks become one. The ids are those of the tokenizers library for the whole text.
 
 The vocabulary file is a parameter and is read on the workers. Chunks with unusual characters go to the tokenizers
 library itself, all others to a faster implementation of the same merges.
@@ -19,6 +22,7 @@ from __future__ import annotations
 import hashlib
 import json
 import re
+import unicodedata
 from collections.abc import Iterator
 
 import numpy as np
@@ -35,6 +39,35 @@ PLAIN = re.compile("[\t\n\r -~¡-ɏ‐-‧]*")
 SAFE_CUT = re.compile(rb"(?<=[!-~])(?=[ \n])")
 
 
+_kinds: dict[str, str | None] = {"'": None}
+
+
+def kind_of(c: str) -> str | None:
+    """L(etter), N(umber) or O(ther) for characters whose class is the same in old and new character tables; None for white
+    space, the apostrophe (which may begin a contraction) and all else."""
+    kind = _kinds.get(c, "")
+    if kind == "":
+        old, new = unicodedata.ucd_3_2_0.category(c)[0], unicodedata.category(c)[0]
+        kind = None if old != new or new in "ZC" else new if new in "LN" else "O"
+        if len(_kinds) < 1 << 16:
+            _kinds[c] = kind
+    return kind
+
+
+def class_cuts(data: bytes) -> list[int]:
+    """Places inside the data where two classes meet; bytes of characters that the data cuts through are passed over."""
+    at = 0
+    while at < len(data) and data[at] & 0xC0 == 0x80:
+        at += 1
+    out, last = [], None
+    for c in data[at:].decode("utf-8", "ignore"):
+        kind = kind_of(c)
+        if last is not None and kind is not None and kind != last:
+            out.append(at)
+        at, last = at + len(c.encode()), kind
+    return out
+
+
 def vocabulary_path(name: str = "byte_bpe_50k.json") -> str:
     from probmatch import _tokenizer_assets
 
@@ -109,9 +142,15 @@ class Codec:
         self.decimal = [str(k) for k in range(size)]
         ranks = {self.bytes[k]: k for k in vocab.values() if k not in self.special.values()}
         self.fast = None
+        #: Pre-tokens follow the classes of characters, and merges are those of the list.
+        self.classes = spec["pre_tokenizer"].get("type") == "ByteLevel" and spec["pre_tokenizer"].get("use_regex") and spec["normalizer"] is None and not spec["model"].get("ignore_merges")
         if self._ids_are_ranks(spec, vocab):
             self.fast = tiktoken.Encoding("chunks", pat_str=r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+", mergeable_ranks=ranks, special_tokens={})
         self.breaks = re.compile("|".join(map(re.escape, sorted(self.special, key=len, reverse=True)))) if self.special else None
+        merges = [m if isinstance(m, list) else m.split(" ") for m in spec["model"]["merges"]]
+        self.merge = {(vocab[a], vocab[b]): (rank, vocab[a + b]) for rank, (a, b) in enumerate(merges)}
+        self.single = {self.bytes[k]: k for k in vocab.values() if len(self.bytes[k]) == 1}
+        self.pairs: dict[tuple[int, int], bool] = {}
         self.cache: dict[bytes, np.ndarray] = {}
         self.held = 0
 
@@ -173,6 +212,55 @@ class Codec:
             left, ids, ends, done = right, own, own_ends, y
         out.append(ids[_tokens(ends, done) :])
 
+    def stay_apart(self, a: int, b: int) -> bool:
+        """Whether the bytes of two tokens, as one pre-token, are encoded as these two."""
+        known = self.pairs.get((a, b))
+        if known is None:
+            parts = [self.single[bytes([x])] for x in self.bytes[a] + self.bytes[b]]
+            while True:
+                best = min(((self.merge[p][0], i) for i, p in enumerate(zip(parts, parts[1:], strict=False)) if p in self.merge), default=None)
+                if best is None:
+                    break
+                i = best[1]
+                parts[i : i + 2] = [self.merge[parts[i], parts[i + 1]][1]]
+            known = parts == [a, b]
+            if len(self.pairs) >= 1 << 18:
+                self.pairs.clear()
+            self.pairs[a, b] = known
+        return known
+
+    def _join_run(self, left: bytes, ids: np.ndarray, ends: np.ndarray, done: int, right: bytes, own: np.ndarray, own_ends: np.ndarray):
+        """(x, ids of left[x:] + right[:y], y) for a join inside a run of one class, which is part of one pre-token, or None."""
+        reach = 96
+        lo = max(done, len(left) - reach)
+        while lo < len(left) and left[lo] & 0xC0 == 0x80:
+            lo += 1
+        tail, head = left[lo:].decode(), right[:reach].decode("utf-8", "ignore")
+        kind = kind_of(tail[-1]) if tail and head else None
+        if kind is None or kind_of(head[0]) != kind:
+            return None
+        a, b = len(left), 0  # the run within reach
+        for c in reversed(tail):
+            if kind_of(c) != kind:
+                break
+            a -= len(c.encode())
+        for c in head:
+            if kind_of(c) != kind:
+                break
+            b += len(c.encode())
+        whole = lambda data, at: at in (0, len(data)) or data[at] & 0xC0 != 0x80
+        # (cut, token before it) in the left, nearest first; (cut, token behind it) in the right
+        first, last = _tokens(ends, a), _tokens(own_ends, b)
+        lefts = [(int(ends[i]), int(ids[i])) for i in range(len(ids) - 1, first, -1) if ends[i - 1] >= a and whole(left, int(ends[i]))][:6]
+        rights = [(int(own_ends[j - 1]) if j else 0, int(own[j])) for j in range(last) if whole(right, int(own_ends[j - 1]) if j else 0)][:6]
+        for x, before in lefts:
+            for y, after in rights:
+                middle = self.plain_ids(left[x:] + right[:y]) if x < len(left) or y else np.empty(0, np.int32)
+                line = [before, *middle.tolist(), after]
+                if self.stay_apart(line[0], line[1]) and self.stay_apart(line[-2], line[-1]):
+                    return x, middle, y
+        return None
+
     def _join(self, left: bytes, ids: np.ndarray, ends: np.ndarray, done: int, right: bytes, own: np.ndarray, own_ends: np.ndarray):
         """(x, ids of left[x:] + right[:y], y), or None. The window reaches one cut beyond x and y; there it must repeat what the chunks have."""
         width = 64
@@ -180,12 +268,19 @@ class Codec:
             lo = max(done, len(left) - width)
             before = [lo + m.start() for m in SAFE_CUT.finditer(left[lo:]) if m.start()]
             after = [m.start() for m in SAFE_CUT.finditer(right[:width])]
+            if self.classes:
+                if len(before) < 2:
+                    before = sorted({*before, *(lo + x for x in class_cuts(left[lo:]))})
+                if len(after) < 2:
+                    after = sorted({*after, *class_cuts(right[:width])})
             if len(before) >= 2 and len(after) >= 2:
                 (x1, x), (y, y1) = before[-2:], after[:2]
                 window = self.plain_ids(left[x1:] + right[:y1])
                 a, b = ids[_tokens(ends, x1) : _tokens(ends, x)], own[_tokens(own_ends, y) : _tokens(own_ends, y1)]
                 if len(window) >= len(a) + len(b) and np.array_equal(window[: len(a)], a) and np.array_equal(window[len(window) - len(b) :], b) and self.length[a].sum() == x - x1 and self.length[b].sum() == y1 - y:
                     return x, window[len(a) : len(window) - len(b)], y
+            if width == 64 and self.classes and (run := self._join_run(left, ids, ends, done, right, own, own_ends)) is not None:
+                return run
             if lo == done and width >= len(right):
                 return None
             width *= 4
