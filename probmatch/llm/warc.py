@@ -1,7 +1,8 @@
 """Deterministic sharded WARC writer and its reader.
 
-Pages are dealt into shards by ranges of their id. The ranges come from a fixed-size histogram of payload bytes over
-the id range, so they depend on the data alone; tasks may hold any shards. Within a shard the records are sorted by
+Pages are dealt into shards by ranges of their id and sorted by range. The ranges come from a histogram of payload bytes
+over the id range, whose heavy cells are divided again until each fits into a shard or holds a single id, so they depend
+on the data alone, however the ids lie; a task holds neighbouring shards. Within a shard the records are sorted by
 id, written as one gzip member each, and a new file begins when the compressed size reaches the limit. Headers,
 record ids, lengths and digests are made anew from the payload. A file is written under a temporary name of the
 attempt and renamed when complete, so that a repeated or speculative task replaces equal bytes by equal bytes; the
@@ -10,7 +11,7 @@ manifest lists the files that count, and readers open no others.
 Of records with equal payloads of REVISIT_BYTES or more, the one with the smallest id is the response and the others
 are revisits. Only (id, digest) pairs are shuffled to find that out; they meet the pages again in the sorted shard.
 
-Defined cases: null html is the empty payload; a null id is the first of its shard, has an empty id header, and is
+Defined cases: null html is the empty payload; a null id is the first of shard 0, has an empty id header, and is
 never referred to (equal payloads without any id are all responses); rows that share the smallest id and the payload
 are all responses; repeated rows give repeated records; an empty table gives no file and an empty manifest; extra
 columns are ignored; a record of any size is held in memory once.
@@ -21,9 +22,11 @@ from __future__ import annotations
 import hashlib
 import uuid
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from typing import Any
 
+import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyarrow import fs
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -33,8 +36,11 @@ from .common import fresh_path, stored
 
 REVISIT_BYTES = 100
 FILE_BYTES = 16 << 20
-SHARD_BYTES = 64 << 20
-HISTOGRAM = 4096
+SHARD_BYTES = 32 << 20
+#: Shards of more bytes are made where there would be more of them than this.
+MAX_SHARDS = 1 << 16
+#: Cells of a histogram, and of all that are made in one pass together.
+HISTOGRAM, CELLS = 4096, 1 << 20
 DATE = "2024-01-01T00:00:00Z"
 LEVEL = 6
 
@@ -117,22 +123,62 @@ class _Roll:
         self.out, self.part = None, self.part + 1
 
 
-def _shards(slim: DataFrame, shard_bytes: int) -> Column:
-    """Shard of a page id as an expression: neighbouring cells of the histogram until shard_bytes are reached."""
-    low, high = slim.agg(F.min("page_id"), F.max("page_id")).first()
+def _cell_of(first: np.ndarray, last: np.ndarray, width: np.ndarray) -> Callable[[str], Column]:
+    """(interval, cell in it) of an id; interval -1 where it lies in none."""
+
+    @F.pandas_udf("i int, c int")
+    def place(ids: pd.Series) -> pd.DataFrame:
+        x = ids.to_numpy(np.int64)
+        i = np.searchsorted(first, x, "right") - 1
+        inside = (i >= 0) & (x <= last[i])
+        # differences of longs, as unsigned ones, hold for the whole range
+        c = (x.view(np.uint64) - first[i].view(np.uint64)) // width[i]
+        return pd.DataFrame({"i": np.where(inside, i, -1).astype(np.int32), "c": np.where(inside, c, 0).astype(np.int32)})
+
+    return place
+
+
+def shard_starts(slim: DataFrame, shard_bytes: int) -> np.ndarray:
+    """First ids of all shards but the first; from (page_id, n). Cells heavier than a shard get a histogram of their own."""
+    low, high, total = slim.agg(F.min("page_id"), F.max("page_id"), F.sum("n")).first()
     if low is None:
-        return F.lit(0)
-    # decimal: ids may span the whole range of a long
-    cell = F.coalesce(((F.col("page_id").cast("decimal(20,0)") - F.lit(low).cast("decimal(20,0)")) * HISTOGRAM / F.lit(high - low + 1).cast("decimal(20,0)")).cast("int"), F.lit(0))
-    weight = {r[0]: r[1] for r in slim.groupBy(cell.alias("c")).agg(F.sum("n").alias("n")).collect()}  # HISTOGRAM rows at most
-    shard_of, shard, held = [], 0, 0
-    for c in range(HISTOGRAM + 1):
-        n = weight.get(c, 0)
-        if held and held + n > shard_bytes:
-            shard, held = shard + 1, 0
+        return np.empty(0, np.int64)
+    limit = max(shard_bytes, -(-total // MAX_SHARDS))
+    done: list[tuple[int, int]] = []
+    heavy = [(low, high)]
+    while heavy:
+        cells = max(2, min(HISTOGRAM, CELLS // len(heavy)))
+        first, last = np.array([a for a, _ in heavy], np.int64), np.array([b for _, b in heavy], np.int64)
+        wide = [(b - a) // cells + 1 for a, b in heavy]
+        place = _cell_of(first, last, np.array(wide, np.uint64))
+        weight = slim.where("page_id IS NOT NULL").select(place("page_id").alias("at"), "n").where("at.i >= 0").groupBy("at.i", "at.c").agg(F.sum("n").alias("n")).collect()
+        divided = []
+        for r in weight:
+            a = heavy[r.i][0] + r.c * wide[r.i]
+            b = min(heavy[r.i][1], a + wide[r.i] - 1)
+            if r.n > limit and b > a:
+                divided.append((a, b))
+            else:
+                done.append((a, r.n))
+        heavy = sorted(divided)
+    starts, held = [], 0
+    for a, n in sorted(done):
+        if held and held + n > limit:
+            starts.append(a)
+            held = 0
         held += n
-        shard_of.append(shard)
-    return F.element_at(F.lit(shard_of), cell + 1)
+    return np.array(starts, np.int64)
+
+
+def _shard_of(starts: np.ndarray) -> Callable[[str], Column]:
+    @F.pandas_udf("int")
+    def shard(ids: pd.Series) -> pd.Series:
+        known = ids.notna().to_numpy()
+        out = np.zeros(len(ids), np.int32)
+        out[known] = np.searchsorted(starts, ids[known].to_numpy(np.int64), "right")
+        return pd.Series(out)
+
+    return shard
 
 
 def write_warc(pages: DataFrame, folder: str | None = None, *, file_bytes: int = FILE_BYTES, shard_bytes: int = SHARD_BYTES) -> tuple[str, DataFrame]:
@@ -143,13 +189,14 @@ def write_warc(pages: DataFrame, folder: str | None = None, *, file_bytes: int =
     store.create_dir(f"{root}/_temporary")
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce(F.col("html").cast("string"), F.lit("")).alias("html"))
     slim = stored(rows.select("page_id", F.octet_length("html").cast("long").alias("n"), F.sha2("html", 256).alias("digest")), "warc-digests")
-    shard = _shards(slim, shard_bytes)
+    starts = shard_starts(slim, shard_bytes)
+    shard_of = _shard_of(starts)
     equal = slim.where(F.col("n") >= REVISIT_BYTES)
     first = equal.groupBy("digest").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("c")).where("c > 1 AND first IS NOT NULL").select("digest", "first")
     again = equal.join(first, "digest").where(~F.col("page_id").eqNullSafe(F.col("first"))).select("page_id", "digest", "first").distinct()
     # Decisions (step 0) come before the pages (step 1) of their id; what a shard's sort brings together needs no further join.
-    sent = rows.select(shard.alias("shard"), "page_id", F.lit(1).alias("step"), F.col("url").alias("x"), F.col("html").alias("y"), F.lit(None).cast("long").alias("first"))
-    sent = sent.unionByName(again.select(shard.alias("shard"), "page_id", F.lit(0).alias("step"), F.col("digest").alias("x"), F.lit("").alias("y"), "first"))
+    sent = rows.select(shard_of("page_id").alias("shard"), "page_id", F.lit(1).alias("step"), F.col("url").alias("x"), F.col("html").alias("y"), F.lit(None).cast("long").alias("first"))
+    sent = sent.unionByName(again.select(shard_of("page_id").alias("shard"), "page_id", F.lit(0).alias("step"), F.col("digest").alias("x"), F.lit("").alias("y"), "first"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         roll: _Roll | None = None
@@ -175,7 +222,7 @@ def write_warc(pages: DataFrame, folder: str | None = None, *, file_bytes: int =
             roll.close()
             yield _manifest(roll.done)
 
-    made = sent.repartition("shard").sortWithinPartitions("shard", "page_id", "step", "x", "y").mapInArrow(run, MANIFEST)
+    made = sent.repartitionByRange(len(starts) + 1, "shard").sortWithinPartitions("shard", "page_id", "step", "x", "y").mapInArrow(run, MANIFEST)
     made.write.parquet(f"{folder}/manifest")
     return folder, spark.read.schema(MANIFEST).parquet(f"{folder}/manifest")
 
