@@ -157,6 +157,26 @@ def test_bpe_equals_library(spark):
         assert (r.n_tokens, r.ids_sha256, r.decoded_sha256) == (len(ids), hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(tk.decode(ids, skip_special_tokens=False).encode()).hexdigest())
 
 
+def test_bpe_of_unspaced_scripts():
+    import time
+
+    from tokenizers import Tokenizer
+
+    tk = Tokenizer.from_file(bpe.vocabulary_path())
+    codec = bpe.Codec.of(None)
+    r = random.Random(3)
+    kana = [chr(x) for x in range(0x3041, 0x3097)]
+    pools = [kana, [*kana, "。", "、"], [chr(x) for x in range(0x4E00, 0x4E60)], list("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"), list("abcdefgh"), list("0123456789"), list("=-#*"), list("ab'st "), [*"абвгдежз", "1", "ー"], [chr(x) for x in (0xE01, 0xE02, 0xE34, 0xE48, 0xE32, 0xE40)], ["😀", "é", "ß", "ǆ", "'s", "\u200d"]]
+    for pool in pools:
+        for n in (300, 5000, 20000):
+            text = "".join(r.choice(pool) for _ in range(n))
+            assert codec.encode(text).tolist() == tk.encode(text, add_special_tokens=False).ids
+    text = "".join(r.choice(kana) for _ in range(300_000))
+    began = time.perf_counter()
+    got = codec.encode(text).tolist()
+    assert time.perf_counter() - began < 10 and got == tk.encode(text, add_special_tokens=False).ids
+
+
 # --- WARC
 
 
@@ -175,6 +195,16 @@ def test_warc(spark):
     assert warc.archive_report(pages.limit(0)).count() == 0
 
 
+def test_shards_of_uneven_ids(spark):
+    ids = [*range(1000, 1200), 1 << 62, -(1 << 62), *range((1 << 40), (1 << 40) + 50)]
+    slim = spark.createDataFrame([(i, 10) for i in ids] + [(7, 10)] * 30, "page_id long, n long")
+    starts = warc.shard_starts(slim, 100)
+    size = np.bincount(np.searchsorted(starts, [*ids, *[7] * 30], "right"))
+    # only an id that is alone too heavy exceeds a shard
+    assert sorted(size)[-1] == 30 and sorted(size)[-2] <= 10 and len(size) >= len(ids) // 10
+    assert len(warc.shard_starts(slim.limit(0), 100)) == 0
+
+
 # --- classifiers
 
 
