@@ -13,6 +13,9 @@ from pyspark.sql import functions as F
 SPACES = r" \t-\r"
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 
+#: A key is hot if it has more rows than both.
+HOT_ROWS, SHARE = 500, 256
+
 _own_dir: str | None = None
 #: Paths handed out, for `release`.
 _made: list[str] = []
@@ -56,6 +59,16 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def split_join(rows: DataFrame, keyed: DataFrame, key: str, total: int) -> DataFrame:
+    """rows joined with keyed (unique by key; n: how many of the rows have it) without a hot task: keys with more than a
+    SHARE-th of all rows, which are SHARE at most, are broadcast; the others meet in a shuffle."""
+    limit = max(HOT_ROWS, total // SHARE)
+    heavy, light = keyed.where(F.col("n") > limit).drop("n"), keyed.where(F.col("n") <= limit).drop("n")
+    if heavy.isEmpty():
+        return rows.join(light, key)
+    return rows.join(F.broadcast(heavy), key).unionByName(rows.join(F.broadcast(heavy.select(key)), key, "left_anti").join(light, key))
+
+
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
     """body(value) with value computed once a row, also where body uses it inside lambdas."""
     return F.element_at(F.transform(F.array(value), body), 1)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import split_join, stored
 
 MAX_ROUNDS = 60
 
@@ -22,18 +22,19 @@ def components(edges: DataFrame) -> DataFrame:
     """(a, root): root is the smallest node that a reaches; for every node with a link, roots included only as values.
 
     Each round hangs every neighbour on the smallest node near it, first the larger neighbours, then the smaller
-    ones; paths halve from round to round. A minimum is taken with map-side combining, so a node with very many
-    links is no hot group.
+    ones; paths halve from round to round. A minimum is taken with map-side combining, and the few nodes with very many
+    links get it by broadcast, so they are no hot groups.
     """
     edges = stored(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
     before = _state(edges)
     for _ in range(MAX_ROUNDS):
         ways = _both_ways(edges)
-        least = ways.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        larger = ways.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
+        least = ways.groupBy("a").agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("n")).select("a", F.least("a", "m").alias("m"), "n")
+        larger = split_join(ways.where("b > a"), least, "a", 2 * before[0]).select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         # every edge now points from the larger to the smaller node
-        least = larger.groupBy("a").agg(F.min("b").alias("m"))
-        smaller = larger.join(least, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").union(least.select("a", F.col("m").alias("b")))
+        larger = stored(larger, "links-down")
+        least = larger.groupBy("a").agg(F.min("b").alias("m"), F.count(F.lit(1)).alias("n"))
+        smaller = split_join(larger, least, "a", 2 * before[0]).select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").union(least.select("a", F.col("m").alias("b")))
         edges = stored(smaller.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "links")
         now = _state(edges)
         if now == before:

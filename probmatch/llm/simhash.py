@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored, text_of
+from .common import split_join, stored, text_of
 from .graph import components
 
 SHINGLE_WORDS = 3
@@ -265,19 +265,23 @@ def link_trees(distinct: DataFrame, n: int, *, radius: int = RADIUS, large: int
     return _block_trees(keyed.join(full, ["choice", "block"], "left_anti"), bands, radius, large).union(_hot_links(keyed.join(full, ["choice", "block"], "left_semi"), bands, radius))
 
 
-def _placed(prints: DataFrame, key: str, **options) -> DataFrame:
-    """(fp, root, component_id) of every distinct fingerprint."""
-    distinct = stored(prints.groupBy("fp").agg(F.min(key).alias("least")), "distinct-fingerprints")
-    roots = components(link_trees(distinct.select("fp"), distinct.count(), **options))
-    placed = distinct.join(roots, distinct.fp == roots.a, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    smallest = placed.where("root <> fp OR least IS NOT NULL").groupBy("root").agg(F.min("least").alias("component_id"))
-    return placed.join(smallest, "root", "left").select("fp", "root", "component_id")
+def _placed(prints: DataFrame, key: str, **options) -> tuple[DataFrame, int]:
+    """(fp, best, component_id, n) of every distinct fingerprint, and the number of documents. best: the smallest (key, th)
+    of its component; n: its documents."""
+    distinct = stored(prints.groupBy("fp").agg(F.min(key).alias("least"), F.min(F.struct(key, "th")).alias("own"), F.count(F.lit(1)).alias("n")), "distinct-fingerprints")
+    size = distinct.agg(F.count(F.lit(1)), F.sum("n")).first()
+    roots = components(link_trees(distinct.select("fp"), size[0], **options)).withColumnRenamed("a", "fp")
+    placed = stored(distinct.join(roots, "fp", "left").withColumn("root", F.coalesce("root", "fp")), "placed-fingerprints")
+    whole = placed.groupBy("root").agg(F.min("least").alias("component_id"), F.min("own").alias("best"), F.count(F.lit(1)).alias("n"))
+    back = split_join(placed.select("fp", "root", F.col("n").alias("docs")), whole, "root", size[0])
+    return stored(back.select("fp", "best", "component_id", F.col("docs").alias("n")), "fingerprint-components"), size[1] or 0
 
 
 def near_duplicates(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """(key, fp, component_id) for every document."""
     prints = stored(fingerprints(docs, key=key, text=text), "fingerprints")
-    return prints.join(_placed(prints, key, **options), "fp").select(key, "fp", "component_id")
+    placed, total = _placed(prints, key, **options)
+    return split_join(prints.select(key, "fp"), placed.drop("best"), "fp", total).select(key, "fp", "component_id")
 
 
 def report(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
@@ -289,15 +293,13 @@ def keep_one(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **opti
     """One row of each component, the one with the smallest id (of equal ids, the smallest text hash); rows without an id
     stay. Rows are told apart by id and text, so that unrelated texts under one id are decided each by its own component."""
     prints = stored(fingerprints(docs, key=key, text=text).where(F.col(key).isNotNull()), "fingerprints")
-    texts = prints.groupBy(key, "th").agg(F.first("fp").alias("fp"), F.count(F.lit(1)).alias("c"))
-    texts = stored(texts.join(_placed(prints, key, **options).select("fp", "root"), "fp"), "placed-texts")
-    best = texts.groupBy("root").agg(F.min(F.struct(key, "th")).alias("best"))
-    # A component of one text has nothing to lose, and its only row needs no join.
-    gone = texts.join(best, "root").where(F.struct(key, "th") != F.col("best")).select(F.col(key).alias("__gone"), F.col("th").alias("__th"))
-    kept = docs.join(gone, (F.col(key) == F.col("__gone")) & (text_hash(text) == F.col("__th")), "left_anti")
-    again = texts.where("c > 1").select(F.col(key).alias("__gone"), F.col("th").alias("__th"))
+    placed, total = _placed(prints, key, **options)
+    rows = split_join(prints, placed.drop("component_id"), "fp", total)
+    gone = rows.where(F.struct(key, "th") != F.col("best")).select(F.col(key).alias("__gone"), F.col("th").alias("__th")).distinct()
+    own = (F.col(key) == F.col("__gone")) & (text_hash(text) == F.col("__th"))
+    kept = docs.join(gone, own, "left_anti")
+    again = stored(prints.groupBy(key, "th").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(F.col(key).alias("__gone"), F.col("th").alias("__th")), "repeated-rows")
     if again.isEmpty():
         return kept
-    same = (F.col(key) == F.col("__gone")) & (text_hash(text) == F.col("__th"))
-    once = kept.join(again, same, "left_semi").withColumn("__th", text_hash(text)).dropDuplicates([key, "__th"]).drop("__th")
-    return kept.join(again, same, "left_anti").unionByName(once)
+    once = kept.join(again, own, "left_semi").withColumn("__th", text_hash(text)).dropDuplicates([key, "__th"]).drop("__th")
+    return kept.join(again, own, "left_anti").unionByName(once)
