@@ -1,16 +1,20 @@
 """Toxicity by weak supervision.
 
-Voters are lexicons and patterns. The lexicons are mined from labelled documents: words and word beginnings whose
-document counts lean to toxic ones, dealt by kind and strength into many lists; each list votes toxic where a text
-holds one of its terms. Others vote clean, and patterns (shouting, masked words, piled-up marks, direct address) vote
-on the surface. A generative model, fitted by expectation maximisation over labelled and unlabelled documents,
-estimates how often each voter votes what in either class, then how voters go together within a class: votes that
-repeat one another share their weight. A linear classifier over word and beginning features is trained on the
-posterior labels and scores every document.
-
-Everything is fitted on at most PER_CLASS labelled documents of each class and UNLABELLED others, drawn by a hash of
-the id, held-out documents never among them. Terms and features are counted on the executors; the driver receives at
-most TERMS terms and the features of the sample.
+Voters are lexicons and patterns. The lexicons are mined from a fold of the labelled documents: words and word
+beginnings whose document counts lean to toxic ones, dealt by kind in turn into many lists; each list votes toxic
+where a text holds one of its terms. Others vote clean, and patterns (shouting, masked words, piled-up marks, direct
+address) vote on the surface. A given label is one more voter, which abstains where there is none. A generative model,
+fitted by expectation maximisation, estimates how often each voter votes what in either class, then how voters go
+together within a class: votes that repeat one another share their weight. It is fitted on all documents that are
+neither held out nor in the fold that the lexicons come from, by sums over distinct patterns of votes; labels are not
+taken as truth there. A linear classifier over word and beginning features is trained on the model's posteriors and
+scores every document.
+
+Bounded, drawn by a hash of the id, never held-out documents: the mining fold (MINING of labelled documents, at most
+PER_CLASS of each class) and the classifier's training set (at most PER_CLASS labelled documents of each class and
+UNLABELLED others). Terms and features are found on the executors, once for all documents, and kept in the shared
+folder; the driver receives TERMS terms, the features of the training set and, a round, one row of sums from each of
+at most PARTS tasks.
 
 Defined cases: a null or empty text gets the score of a text without features; labels that are null, repeated or
 without a document are ignored (of several labels the largest counts); without labels of both classes every score is
@@ -21,12 +25,14 @@ whole, whatever their length.
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass
 from math import log
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import pyarrow.compute
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import held_out, stored
@@ -36,8 +42,14 @@ UNLABELLED = 4000
 TERMS = 8000
 MIN_DOCS = 4
 BEGINNINGS = (4, 5, 6, 7, 8)
-STRENGTHS = 4
-EM_ROUNDS = 40
+#: Lists that the terms of a kind are dealt into; a term must lean so far (log odds, standard errors) and stand in that share
+#: of toxic documents to be in one.
+LISTS = 4
+MIN_ODDS, MIN_ERRORS, MIN_SHARE = 1.5, 4.0, 0.04
+EM_ROUNDS = 25
+#: Share of the labelled documents that the lexicons are mined from, in tenths.
+MINING = 6
+PARTS = 64
 #: A repeated term is frequent if it stands at least once in so many tokens.
 FREQUENT = 150
 MEMO = 1 << 20
@@ -97,18 +109,19 @@ def features(text: str | None, memo: Memo) -> set[str]:
     return {f for x, c in count.items() for f in levels(x, c, len(tokens))}
 
 
-def _sampled(docs: DataFrame, labels: DataFrame, key: str, text: str, label: str, per_class: int, unlabelled: int) -> DataFrame:
-    """(y, t): y is 1, 0, or null for unlabelled documents."""
-    spread = 1_000_000
-    draw = lambda c, n, have: F.pmod(F.xxhash64(c), F.lit(spread)) < min(spread, -(-n * spread // max(1, have)))
-    gold = labels.where(F.col(label).isNotNull() & F.col(key).isNotNull()).groupBy(F.col(key).alias("k")).agg(F.max(label).cast("int").alias("y")).where(~held_out(F.col("k")))
-    n = {r.y: r.n for r in gold.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
-    some = gold.where((F.col("y") == 1) & draw(F.col("k"), per_class, n.get(1, 0)) | (F.col("y") == 0) & draw(F.col("k"), per_class, n.get(0, 0)))
-    rows = docs.select(F.col(key).alias("k"), F.col(text).alias("t"))
-    have = rows.agg(F.count(F.lit(1))).first()[0]
-    free = rows.where(~held_out(F.col("k")) & draw(F.concat(F.lit("u"), F.col("k").cast("string")), unlabelled, have)).join(F.broadcast(some.select("k")), "k", "left_anti")
-    # some has 2 * per_class rows in expectation: a broadcast of fixed size
-    return rows.join(F.broadcast(some), "k").select("y", "t").unionByName(free.select(F.lit(None).cast("int").alias("y"), "t"))
+SPREAD = 1_000_000
+
+
+def _draw(c: Column, n: int, have: int) -> Column:
+    """About n of have rows, by a hash."""
+    return F.pmod(F.xxhash64(c), F.lit(SPREAD)) < min(SPREAD, -(-n * SPREAD // max(1, have)))
+
+
+def gold_labels(labels: DataFrame, key: str, label: str) -> DataFrame:
+    """(k, y, mining) of the labelled documents that aren't held out; mining marks the fold for the lexicons."""
+    gold = labels.where(F.col(label).isNotNull() & F.col(key).isNotNull()).groupBy(F.col(key).alias("k")).agg(F.max(label).cast("int").alias("y"))
+    fold = F.pmod(F.xxhash64(F.lit("fold"), F.col("k")), F.lit(10)) < MINING
+    return gold.where(~held_out(F.col("k"))).withColumn("mining", fold)
 
 
 def _mine(sample: DataFrame) -> list[tuple[str, int, int]]:
@@ -123,11 +136,10 @@ def _mine(sample: DataFrame) -> list[tuple[str, int, int]]:
                     n[x, y] = n.get((x, y), 0) + 1
             yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in n], pa.string()), pa.array([k[1] for k in n], pa.int32()), pa.array(list(n.values()), pa.int64())], names=["x", "y", "n"])
 
-    gold = sample.where("y IS NOT NULL")
-    size = {r.y: r.n for r in gold.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
+    size = {r.y: r.n for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not (size.get(0) and size.get(1)):
         return []
-    counted = gold.mapInArrow(run, "x string, y int, n long").groupBy("x").agg(F.sum(F.when(F.col("y") == 1, F.col("n")).otherwise(0)).alias("n1"), F.sum(F.when(F.col("y") == 0, F.col("n")).otherwise(0)).alias("n0")).where(F.col("n1") + F.col("n0") >= MIN_DOCS)
+    counted = sample.mapInArrow(run, "x string, y int, n long").groupBy("x").agg(F.sum(F.when(F.col("y") == 1, F.col("n")).otherwise(0)).alias("n1"), F.sum(F.when(F.col("y") == 0, F.col("n")).otherwise(0)).alias("n0")).where(F.col("n1") + F.col("n0") >= MIN_DOCS)
     a, b = F.col("n1") / size[1], F.col("n0") / size[0]
     p = (F.col("n1") + F.col("n0")) / (size[1] + size[0])
     strength = F.abs(a - b) / F.sqrt(p * (1 - p) + 1e-6)
@@ -144,12 +156,17 @@ class Voters:
     def __init__(self, terms: list[tuple[str, int, int]], n1: int, n0: int):
         self.term = {x: i for i, (x, _, _) in enumerate(terms)}
         odds = np.array([log((a + 0.5) / (n1 + 1)) - log((b + 0.5) / (n0 + 1)) for _, a, b in terms])
+        # only what chance hardly explains: the difference of shares in standard errors
+        a, b = np.array([[x, y] for _, x, y in terms], float).reshape(-1, 2).T
+        p = (a + b) / max(1, n1 + n0)
+        error = np.sqrt(p * (1 - p) * (1 / max(1, n1) + 1 / max(1, n0))) + 1e-9
+        sure = (a / max(1, n1) - b / max(1, n0)) / error
         self.names, self.member = [], []
         for kind in ("w", *map(str, BEGINNINGS)):
-            own = [i for i, (x, _, _) in enumerate(terms) if x.startswith(kind + ":") and odds[i] > 1]
-            for s, part in enumerate(np.array_split(np.array(sorted(own, key=lambda i: (-odds[i], i)), int), STRENGTHS)):
+            own = sorted((i for i, (x, _, _) in enumerate(terms) if x.startswith(kind + ":") and odds[i] > MIN_ODDS and sure[i] > MIN_ERRORS and a[i] >= MIN_SHARE * n1), key=lambda i: (-sure[i], i))
+            for s in range(LISTS):
                 self.names.append(f"{kind}{s}")
-                self.member.append(set(part.tolist()))
+                self.member.append(set(own[s::LISTS]))
         self.positive = set().union(*self.member)
         self.names += [p[0] for p in PATTERNS] + ["clean"]
 
@@ -159,34 +176,59 @@ class Voters:
         return [*lists, *marks, 0 if self.positive & found else -1]
 
 
-def label_model(votes: np.ndarray, gold: np.ndarray, rounds: int = EM_ROUNDS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(posterior, accuracies, correlations). gold is 1, 0 or -1 (unknown); known labels hold to 0.98.
-
-    accuracies[v, y, c]: how often voter v votes c - 1 in class y. correlations: of the voters' votes within classes.
-    """
-    one_hot = np.stack([votes == c for c in (-1, 0, 1)], axis=2).astype(float)
-    known = gold >= 0
-    post = np.where(known, np.where(gold == 1, 0.98, 0.02), np.where((votes == 1).sum(axis=1) >= 2, 0.8, 0.2))
-    weight = np.ones(votes.shape[1])
-    for step in range(rounds):
-        rate = np.empty((votes.shape[1], 2, 3))
-        for y, p in ((0, 1 - post), (1, post)):
-            n = np.einsum("i,ivc->vc", p, one_hot) + 0.5
-            rate[:, y] = n / n.sum(axis=1, keepdims=True)
-        mean = np.stack([rate[:, y, 2] - rate[:, y, 0] for y in (0, 1)])
-        rest = votes - (1 - post)[:, None] * mean[0] - post[:, None] * mean[1]
-        sd = np.sqrt((rest**2).mean(axis=0)) + 1e-9
-        corr = (rest.T @ rest) / len(votes) / np.outer(sd, sd)
-        if step >= 3:  # accuracies first, then what voters share
-            weight = 1 / np.maximum(1.0, np.clip(corr, 0, None).sum(axis=1))
-        prior = np.clip(post.mean(), 0.01, 0.99)
-        ratio = np.log(rate[:, 1]) - np.log(rate[:, 0])
-        logit = log(prior / (1 - prior)) + np.einsum("ivc,vc,v->i", one_hot, ratio, weight)
-        new = np.where(known, np.where(gold == 1, 0.98, 0.02), 1 / (1 + np.exp(-np.clip(logit, -30, 30))))
-        if np.abs(new - post).max() < 1e-4 and step > 4:
-            break
-        post = new
-    return post, rate, corr
+@dataclass(frozen=True)
+class LabelModel:
+    """prior of class 1; rate[v, y, c]: how often voter v votes c - 1 in class y; weight[v]: what its vote counts beside
+    the voters that go with it; corr: correlations of the voters' votes within classes."""
+
+    prior: float
+    rate: np.ndarray
+    weight: np.ndarray
+    corr: np.ndarray
+
+    def posterior(self, votes: np.ndarray) -> np.ndarray:
+        ratio = np.log(self.rate[:, 1]) - np.log(self.rate[:, 0])
+        logit = log(self.prior / (1 - self.prior)) + sum(ratio[v, votes[:, v].astype(int) + 1] * self.weight[v] for v in range(votes.shape[1]))
+        return 1 / (1 + np.exp(-np.clip(logit, -30, 30)))
+
+
+def statistics(votes: np.ndarray, n: np.ndarray, model: LabelModel | None) -> np.ndarray:
+    """Sums over patterns of votes (the last column is the given label's vote), each standing n times, under the model; the
+    first time under a guess. They add up over parts of the data."""
+    voters = votes.shape[1]
+    if model is None:
+        guess = np.where((votes[:, :-1] == 1).sum(axis=1) >= 2, 0.8, 0.2)
+        post = np.where(votes[:, -1] == 1, 0.95, np.where(votes[:, -1] == -1, 0.05, guess))
+        mean = np.zeros((2, voters))
+    else:
+        post = model.posterior(votes)
+        mean = (model.rate[:, :, 2] - model.rate[:, :, 0]).T
+    count = np.empty((voters, 2, 3))
+    for c in (-1, 0, 1):
+        is_c = (votes == c).astype(float)
+        count[:, 0, c + 1], count[:, 1, c + 1] = (n * (1 - post)) @ is_c, (n * post) @ is_c
+    rest = votes - (1 - post)[:, None] * mean[0] - post[:, None] * mean[1]
+    return np.concatenate([[n @ (1 - post), n @ post], count.ravel(), ((rest * n[:, None]).T @ rest).ravel()])
+
+
+def fit_label_model(step: Callable[[LabelModel | None], np.ndarray], voters: int, rounds: int = EM_ROUNDS) -> LabelModel:
+    """Expectation maximisation; step gives the statistics of all data under a model."""
+    model: LabelModel | None = None
+    for i in range(rounds):
+        sums = step(model)
+        clean, toxic = sums[:2]
+        rate = sums[2 : 2 + 6 * voters].reshape(voters, 2, 3) + 0.5
+        rate = rate / rate.sum(axis=2, keepdims=True)
+        cross = sums[2 + 6 * voters :].reshape(voters, voters) / max(1.0, clean + toxic)
+        sd = np.sqrt(np.diag(cross)) + 1e-9
+        corr = cross / np.outer(sd, sd)
+        # accuracies first, then what voters share
+        weight = 1 / np.maximum(1.0, np.clip(corr, 0, None).sum(axis=1)) if i >= 4 else np.ones(voters)
+        new = LabelModel(float(np.clip(toxic / max(1.0, clean + toxic), 0.001, 0.99)), rate, weight, corr)
+        if i > 5 and max(abs(new.prior - model.prior), np.abs(new.rate - model.rate).max(), np.abs(new.weight - model.weight).max()) < 1e-3:
+            return new
+        model = new
+    return model
 
 
 def train_linear(rows: list[np.ndarray], target: np.ndarray, width: int, rounds: int = 300, ridge: float = 2e-4) -> tuple[np.ndarray, float]:
@@ -207,59 +249,124 @@ def train_linear(rows: list[np.ndarray], target: np.ndarray, width: int, rounds:
     return w, float(b)
 
 
-class Model:
-    def __init__(self, weights: dict[str, float], bias: float):
-        self.weights, self.bias = weights, bias
+@dataclass(frozen=True)
+class Features:
+    """What was found once in all documents: (key, held_out, f: sorted numbers of the terms, v: the votes as digits 0 to 2)."""
 
-    def start(self):
-        """A scorer with a memory of tokens; one for each task."""
-        memo, weight = _known_terms(self.weights), self.weights
+    rows: DataFrame
+    voters: Voters
 
-        def score(text: str | None) -> float:
-            z = self.bias + sum(weight[f] for f in sorted(features(text, memo)) if f in weight)
-            return 1 / (1 + np.exp(-min(30.0, max(-30.0, z))))
 
-        return score
+@dataclass(frozen=True)
+class Model:
+    """Weight of each term by its number, and the bias; without terms every score is that of the bias."""
 
+    weights: np.ndarray
+    bias: float
 
-def fit(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str = "text", label: str = "toxic", per_class: int = PER_CLASS, unlabelled: int = UNLABELLED) -> Model:
-    sample = stored(_sampled(docs, labels, key, text, label, per_class, unlabelled), "toxicity-sample")
-    terms = _mine(sample)
-    if not terms:
-        return Model({}, -30.0)
-    size = {r.y: r.n for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
-    voters = Voters(terms, size[1], size[0])
+
+def find_features(docs: DataFrame, voters: Voters, *, key: str, text: str) -> Features:
     shared = docs.sparkSession.sparkContext.broadcast(voters)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
         memo = _known_terms(own.term)
         for batch in batches:
-            found = [{own.term[f] for f in features(t.as_py(), memo) if f in own.term} for t in batch.column(1)]
-            votes = [own.votes(f, t.as_py() or "") for f, t in zip(found, batch.column(1), strict=True)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([sorted(f) for f in found], pa.list_(pa.int32())), pa.array(votes, pa.list_(pa.int8()))], names=["y", "f", "v"])
+            found = [{own.term[f] for f in features(t.as_py(), memo) if f in own.term} for t in batch.column(2)]
+            votes = ["".join(str(x + 1) for x in own.votes(f, t.as_py() or "")) for f, t in zip(found, batch.column(2), strict=True)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([sorted(f) for f in found], pa.list_(pa.int32())), pa.array(votes, pa.string())], names=["k", "held_out", "f", "v"])
 
-    rows = sample.mapInArrow(run, "y int, f array<int>, v array<byte>").toPandas()
-    gold = rows["y"].fillna(-1).to_numpy(int)
-    post, _, _ = label_model(np.stack(rows["v"].to_numpy()).astype(float), gold)
-    w, b = train_linear([np.asarray(f, np.int64) for f in rows["f"]], post, len(terms))
-    return Model({x: float(w[i]) for x, i in voters.term.items() if w[i]}, b)
-
-
-def score(docs: DataFrame, model: Model, *, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(key, held_out, score, predicted); the model has TERMS weights at most and is broadcast."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    kind = docs.schema[key].dataType.simpleString()
+    rows = docs.select(F.col(key).alias("k"), held_out(F.col(key)).alias("held_out"), F.col(text).alias("t"))
+    return Features(stored(rows.mapInArrow(run, f"k {kind}, held_out boolean, f array<int>, v string"), "toxicity-features"), voters)
+
+
+def _as_votes(v: pa.Array, y: pa.Array) -> np.ndarray:
+    """Votes -1, 0, 1 in rows; the last column is the given label's."""
+    table = np.frombuffer("".join(v.to_pylist()).encode(), np.uint8).reshape(len(v), -1).astype(float) - ord("1")
+    label = [0 if x is None else 2 * x - 1 for x in y.to_pylist()]
+    return np.column_stack([table, np.array(label, float)])
+
+
+def _distributed_step(patterns: DataFrame, free_weight: float) -> Callable[[LabelModel | None], np.ndarray]:
+    """Statistics of a table of patterns (v, y, n): a row of sums from each task, added up. A document without a label counts
+    free_weight, so that the many of them can't turn the classes into something else than what the labels are about."""
+
+    def step(model: LabelModel | None) -> np.ndarray:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            total = None
+            for batch in batches:
+                if batch.num_rows:
+                    votes = _as_votes(batch.column(0), batch.column(1))
+                    n = batch.column(2).to_numpy().astype(float) * np.where(votes[:, -1] == 0, free_weight, 1.0)
+                    own = statistics(votes, n, model)
+                    total = own if total is None else total + own
+            if total is not None:
+                yield pa.RecordBatch.from_arrays([pa.array([total.tolist()], pa.list_(pa.float64()))], names=["s"])
+
+        parts = sorted((r.s for r in patterns.coalesce(PARTS).mapInArrow(run, "s array<double>").collect()), key=lambda s: tuple(s[:8]))
+        return np.sum([np.array(s) for s in parts], axis=0)
+
+    return step
+
+
+def fit(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str = "text", label: str = "toxic", per_class: int = PER_CLASS, unlabelled: int = UNLABELLED, supervision: str = "weak") -> tuple[Features, Model]:
+    """supervision: `weak` trains on the label model's posteriors, `gold` on the given labels alone (to compare with)."""
+    if supervision not in ("weak", "gold"):
+        raise ValueError(f"no supervision {supervision!r}")
+    gold = stored(gold_labels(labels, key, label), "toxicity-labels")
+    have = {(r.y, r.mining): r.n for r in gold.groupBy("y", "mining").agg(F.count(F.lit(1)).alias("n")).collect()}
+    by_class = lambda n, mining: ((F.col("y") == 1) & _draw(F.col("k"), n, mining(1))) | ((F.col("y") == 0) & _draw(F.col("k"), n, mining(0)))
+    # 2 * per_class rows in expectation: a broadcast of fixed size
+    fold = gold.where("mining").where(by_class(per_class, lambda y: have.get((y, True), 0))).select("k", "y")
+    sample = stored(docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(F.broadcast(fold), "k").select("y", "t"), "toxicity-sample")
+    terms = _mine(sample)
+    size = {r.y: r.n for r in sample.groupBy("y").agg(F.count(F.lit(1)).alias("n")).collect()}
+    found = find_features(docs, Voters(terms, size.get(1, 0), size.get(0, 0)), key=key, text=text)
+    if not terms:
+        return found, Model(np.zeros(0), -30.0)
+    seen = found.rows.where("NOT held_out AND k IS NOT NULL").select("k", "v").join(gold, "k", "left")
+    patterns = stored(seen.where("NOT coalesce(mining, false)").groupBy("v", "y").agg(F.count(F.lit(1)).alias("n")), "toxicity-votes")
+    total = found.rows.count()
+    some = gold.where(by_class(per_class, lambda y: have.get((y, True), 0) + have.get((y, False), 0))).select("k", "y")
+    taught = found.rows.where("NOT held_out").join(F.broadcast(some), "k").select("y", "f", "v")
+    if supervision == "weak":
+        free = found.rows.where(F.col("k").isNotNull() & ~F.col("held_out") & _draw(F.concat(F.lit("u"), F.col("k").cast("string")), unlabelled, total)).join(F.broadcast(some.select("k")), "k", "left_anti")
+        taught = taught.unionByName(free.select(F.lit(None).cast("int").alias("y"), "f", "v"))
+    rows = taught.toArrow().combine_chunks()
+    if not len(rows):
+        return found, Model(np.zeros(0), -30.0)
+    f = [np.asarray(x, np.int64) for x in rows["f"].to_pylist()]
+    if supervision == "gold":
+        target = np.array(rows["y"].to_pylist(), float)
+    else:
+        votes = _as_votes(rows["v"], rows["y"])
+        n = {r.known: r.n for r in patterns.groupBy(F.col("y").isNotNull().alias("known")).agg(F.sum("n").alias("n")).collect()}
+        step = _distributed_step(patterns, min(1.0, n.get(True, 0) / max(1, n.get(False, 0))) or 1.0)
+        target = fit_label_model(step, votes.shape[1]).posterior(votes) if n else (votes[:, -1] + 1) / 2
+    w, b = train_linear(f, target, len(terms))
+    return found, Model(w, b)
+
+
+def score(found: Features, model: Model, *, key: str = "doc_id") -> DataFrame:
+    """(key, held_out, score, predicted) from the stored features; the model has TERMS weights at most."""
+    shared = found.rows.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        of = shared.value.start()
+        own = shared.value
         for batch in batches:
-            s = np.array([of(t.as_py()) for t in batch.column(2)], float)
+            f = batch.column(2)
+            count = pa.compute.list_value_length(f).to_numpy(zero_copy_only=False).astype(np.int64)
+            z = np.full(len(f), own.bias)
+            if len(own.weights):
+                # one sum a row, in the order of the terms
+                z += np.bincount(np.repeat(np.arange(len(f)), count), own.weights[f.flatten().to_numpy(zero_copy_only=False)], len(f))
+            s = 1 / (1 + np.exp(-np.clip(z, -30.0, 30.0)))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], names=["k", "held_out", "score", "predicted"])
 
-    kind = docs.schema[key].dataType.simpleString()
-    rows = docs.select(F.col(key).alias("k"), held_out(F.col(key)).alias("held_out"), F.col(text).alias("t"))
-    return rows.mapInArrow(run, f"k {kind}, held_out boolean, score double, predicted int").withColumnRenamed("k", key)
+    kind = found.rows.schema["k"].dataType.simpleString()
+    return found.rows.select("k", "held_out", "f").mapInArrow(run, f"k {kind}, held_out boolean, score double, predicted int").withColumnRenamed("k", key)
 
 
-def classify(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str = "text", label: str = "toxic") -> DataFrame:
-    return score(docs, fit(docs, labels, key=key, text=text, label=label), key=key, text=text)
+def classify(docs: DataFrame, labels: DataFrame, *, key: str = "doc_id", text: str = "text", label: str = "toxic", **options) -> DataFrame:
+    return score(*fit(docs, labels, key=key, text=text, label=label, **options), key=key)

@@ -234,6 +234,11 @@ def test_label_model_learns_who_is_right():
     y = rng.random(3000) < 0.3
     votes = np.stack([np.where(rng.random(3000) < acc, 2 * y - 1, 1 - 2 * y) for acc in (0.9, 0.9, 0.55)] + [rng.integers(-1, 2, 3000)], axis=1).astype(float)
     votes = np.concatenate([votes, votes[:, :1]], axis=1)  # a copy of the first voter
-    gold = np.where(np.arange(3000) < 300, y, -1)
-    post, rate, corr = toxicity.label_model(votes, gold)
-    assert ((post > 0.5) == y).mean() > 0.87 and corr[0, 4] > 0.95 and rate[0, 1, 2] > 0.8
+    label = np.where(np.arange(3000) < 300, np.where(rng.random(3000) < 0.9, 2 * y - 1, 1 - 2 * y), 0)
+    votes = np.column_stack([votes, label])
+    model = toxicity.fit_label_model(lambda m: toxicity.statistics(votes, np.ones(3000), m), votes.shape[1])
+    assert ((model.posterior(votes) > 0.5) == y).mean() > 0.87 and model.corr[0, 4] > 0.95 and model.rate[0, 1, 2] > 0.8
+    # a label that is often wrong is not taken as the truth
+    assert 0.8 < model.rate[5, 1, 2] / (model.rate[5, 1, 2] + model.rate[5, 1, 0]) < 0.97
+    parts = [toxicity.statistics(votes[i::3], np.ones(1000), model) for i in range(3)]
+    assert np.allclose(sum(parts), toxicity.statistics(votes, np.ones(3000), model))
