@@ -43,13 +43,14 @@ TERMS = 8000
 MIN_DOCS = 4
 BEGINNINGS = (4, 5, 6, 7, 8)
 #: Lists that the terms of a kind are dealt into; a term must lean so far (log odds, standard errors) and stand in that share
-#: of toxic documents to be in one.
+#: of toxic documents, and two thirds of the documents that hold it must be toxic, to be in one.
 LISTS = 4
 MIN_ODDS, MIN_ERRORS, MIN_SHARE = 1.5, 4.0, 0.04
 EM_ROUNDS = 25
 #: Share of the labelled documents that the lexicons are mined from, in tenths.
 MINING = 6
 PARTS = 64
+LEAST_VARIANCE = 0.01
 #: A repeated term is frequent if it stands at least once in so many tokens.
 FREQUENT = 150
 MEMO = 1 << 20
@@ -163,7 +164,7 @@ class Voters:
         sure = (a / max(1, n1) - b / max(1, n0)) / error
         self.names, self.member = [], []
         for kind in ("w", *map(str, BEGINNINGS)):
-            own = sorted((i for i, (x, _, _) in enumerate(terms) if x.startswith(kind + ":") and odds[i] > MIN_ODDS and sure[i] > MIN_ERRORS and a[i] >= MIN_SHARE * n1), key=lambda i: (-sure[i], i))
+            own = sorted((i for i, (x, _, _) in enumerate(terms) if x.startswith(kind + ":") and odds[i] > MIN_ODDS and sure[i] > MIN_ERRORS and a[i] >= MIN_SHARE * n1 and a[i] > 2 * b[i]), key=lambda i: (-sure[i], i))
             for s in range(LISTS):
                 self.names.append(f"{kind}{s}")
                 self.member.append(set(own[s::LISTS]))
@@ -213,19 +214,21 @@ def statistics(votes: np.ndarray, n: np.ndarray, model: LabelModel | None) -> np
 
 def fit_label_model(step: Callable[[LabelModel | None], np.ndarray], voters: int, rounds: int = EM_ROUNDS) -> LabelModel:
     """Expectation maximisation; step gives the statistics of all data under a model."""
-    model: LabelModel | None = None
+    model, weight, shared = None, np.ones(voters), np.eye(voters)
     for i in range(rounds):
         sums = step(model)
         clean, toxic = sums[:2]
         rate = sums[2 : 2 + 6 * voters].reshape(voters, 2, 3) + 0.5
         rate = rate / rate.sum(axis=2, keepdims=True)
         cross = sums[2 + 6 * voters :].reshape(voters, voters) / max(1.0, clean + toxic)
-        sd = np.sqrt(np.diag(cross)) + 1e-9
-        corr = cross / np.outer(sd, sd)
-        # accuracies first, then what voters share
-        weight = 1 / np.maximum(1.0, np.clip(corr, 0, None).sum(axis=1)) if i >= 4 else np.ones(voters)
-        new = LabelModel(float(np.clip(toxic / max(1.0, clean + toxic), 0.001, 0.99)), rate, weight, corr)
-        if i > 5 and max(abs(new.prior - model.prior), np.abs(new.rate - model.rate).max(), np.abs(new.weight - model.weight).max()) < 1e-3:
+        sd = np.sqrt(np.diag(cross))
+        # what the classes explain leaves hardly any variance, and what is left then tells nothing
+        corr = cross / (np.outer(sd, sd) + LEAST_VARIANCE)
+        # what voters share is seen while the classes are still rough; later those follow the voters that repeat one another
+        if i == 1:
+            weight, shared = 1 / np.maximum(1.0, np.clip(corr, 0, None).sum(axis=1)), corr
+        new = LabelModel(float(np.clip(toxic / max(1.0, clean + toxic), 0.001, 0.99)), rate, weight, shared)
+        if i > 3 and max(abs(new.prior - model.prior), np.abs(new.rate - model.rate).max()) < 1e-3:
             return new
         model = new
     return model
