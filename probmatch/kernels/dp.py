@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 
 
@@ -44,16 +46,22 @@ def closest(p: np.ndarray, able: np.ndarray) -> np.ndarray:
     """able[B, W, A]: letters each position can take. Distance of the nearest world for every prefix length: [B, W + 1]."""
     b, w, _ = able.shape
     m = len(p)
-    fit = able[:, :, p]  # [B, W, m]
-    col = np.broadcast_to(np.arange(m + 1, dtype=np.int32), (b, m + 1)).copy()
     out = np.empty((b, w + 1), np.int32)
-    out[:, 0] = m
+    for j, col in enumerate(columns(~able[:, :, p])):
+        out[:, j] = col[:, m]
+    return out
+
+
+def columns(unlike: np.ndarray) -> Iterator[np.ndarray]:
+    """unlike[B, W, m]: whether a diagonal step costs. All W + 1 columns [B, m + 1] of the distance tables."""
+    b, w, m = unlike.shape
+    down = np.arange(m + 1, dtype=np.int32)
+    col = np.broadcast_to(down, (b, m + 1)).copy()
+    yield col
     for j in range(w):
         new = np.empty_like(col)
         new[:, 0] = j + 1
-        free = np.minimum(col[:, 1:] + 1, col[:, :-1] + ~fit[:, j])
-        for i in range(m):
-            new[:, i + 1] = np.minimum(free[:, i], new[:, i] + 1)
-        col = new
-        out[:, j + 1] = col[:, m]
-    return out
+        np.minimum(col[:, 1:] + 1, col[:, :-1] + unlike[:, j], out=new[:, 1:])
+        # steps down the column cost one each: a running minimum of what remains without them
+        col = np.minimum.accumulate(new - down, axis=1) + down
+        yield col

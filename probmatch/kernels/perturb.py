@@ -4,7 +4,8 @@ from __future__ import annotations
 
 import numpy as np
 
-from .dp import path, table
+from .dp import columns, path, table
+from .worlds import draw
 
 
 def at_least(p: list[float] | np.ndarray, s: int) -> float:
@@ -98,14 +99,132 @@ def multi(p: str, dist: list[dict[str, float]], k: int, t: int, seed: tuple[int,
     return lo, hi
 
 
-def adaptive(p: str, dist: list[dict[str, float]], k: int, seed: tuple[int, ...], epsilon: float = 1e-3, most: int = 32) -> tuple[float, float, int]:
-    """Raise t until a doubling gains less than epsilon."""
-    t, (lo, hi) = 1, multi(p, dist, k, 1, seed)
+# --- batches of windows ----------------------------------------------------------------------------------------
+
+#: Worlds that the second-order bound joins, and the slack of a remote one that it counts at most.
+JOINED, SLACK = 3, 3
+
+
+def _tables(unlike: np.ndarray) -> np.ndarray:
+    """[W + 1, N, m + 1] distance tables."""
+    return np.stack(list(columns(unlike)))
+
+
+def _free_steps(tables: np.ndarray, unlike: np.ndarray, end: int) -> np.ndarray:
+    """[N, W]: the pattern position + 1 that an optimal path to (m, end) meets diagonally at no cost, 0 where there is none."""
+    n, w, m = unlike.shape
+    out = np.zeros((n, w), np.int32)
+    row = np.arange(n)
+    i, j = np.full(n, m), np.full(n, end)
+    for _ in range(m + end):
+        here = tables[j, row, i]
+        before_j, before_i = np.maximum(j - 1, 0), np.maximum(i - 1, 0)
+        cost = unlike[row, before_j, before_i]
+        diagonal = (i > 0) & (j > 0) & (tables[before_j, row, before_i] + cost == here)
+        free = diagonal & ~cost
+        out[row[free], before_j[free]] = i[free]
+        up = ~diagonal & (i > 0) & (tables[j, row, before_i] + 1 == here)
+        left = ~diagonal & ~up & (j > 0)
+        i, j = i - (diagonal | up), j - (diagonal | left)
+    return out
+
+
+def _at_most(change: np.ndarray, limit: np.ndarray) -> np.ndarray:
+    """change[N, W]: chances of independent events. Chance that at most limit[N] of them happen."""
+    f = np.zeros((len(change), int(limit.max(initial=0)) + 1))
+    f[:, 0] = 1
+    for x in change.T[:, :, None]:
+        f[:, 1:] = f[:, 1:] * (1 - x) + f[:, :-1] * x
+        f[:, :1] *= 1 - x
+    return np.cumsum(f, axis=1)[np.arange(len(f)), limit]
+
+
+def _both_at_most(keep: tuple, at: tuple, same: np.ndarray, limit: tuple) -> np.ndarray:
+    """Chance that of two sets of positions at most limit[0] and limit[1] change their letters. keep: chances of the letters
+    [N, W]; at: which positions are in the sets; same: whether both worlds have the same letter there."""
+    n, w = same.shape
+    top = [int(x.max(initial=0)) + 1 for x in limit]
+    f = np.zeros((n, *top))
+    f[:, 0, 0] = 1
+    for j in range(w):
+        a, b = at[0][:, j], at[1][:, j]
+        p, q = keep[0][:, j], keep[1][:, j]
+        both = np.where(a & b, np.where(same[:, j], p, 0.0), np.where(a, p, np.where(b, q, 1.0)))
+        first = np.where(a & b, np.where(same[:, j], 0.0, q), np.where(a, 1 - p, 0.0))  # only the first set changes
+        second = np.where(a & b, np.where(same[:, j], 0.0, p), np.where(b & ~a, 1 - q, 0.0))
+        neither = 1 - both - first - second
+        new = f * both[:, None, None]
+        new[:, 1:] += f[:, :-1] * first[:, None, None]
+        new[:, :, 1:] += f[:, :, :-1] * second[:, None, None]
+        new[:, 1:, 1:] += f[:, :-1, :-1] * neither[:, None, None]
+        f = new
+    total = np.cumsum(np.cumsum(f, axis=1), axis=2)
+    return total[np.arange(n), limit[0], limit[1]]
+
+
+def _union(keep: np.ndarray, at: np.ndarray, world: np.ndarray, limit: np.ndarray, alive: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """keep, at, world [B, T, W], limit, alive [B, T]. The best single chance, and a lower bound of the chance that some
+    world's event happens: chances of single events less those of pairs, over the best JOINED worlds that add something."""
+    b, t, w = at.shape
+    single = np.where(alive, _at_most(np.where(at, 1 - keep, 0.0).reshape(b * t, w), np.where(alive, limit, 0).ravel()).reshape(b, t), 0.0)
+    best = single.max(axis=1, initial=0.0)
+    capped = np.minimum(np.where(alive, limit, 0), SLACK)
+    p = np.where(alive, _at_most(np.where(at, 1 - keep, 0.0).reshape(b * t, w), capped.ravel()).reshape(b, t), 0.0)
+    order = np.argsort(-p, axis=1, kind="stable")[:, :JOINED]
+    rows = np.arange(b)
+    total, taken = np.zeros(b), []
+    for x in order.T:
+        gain = p[rows, x].copy()
+        for y, used in taken:
+            pair = _both_at_most((keep[rows, x], keep[rows, y]), (at[rows, x], at[rows, y]), world[rows, x] == world[rows, y], (capped[rows, x], capped[rows, y]))
+            gain -= np.where(used, pair, 0.0)
+        good = gain > 0
+        total += np.where(good, gain, 0.0)
+        taken.append((x, good))
+    return best, np.maximum(best, total)
+
+
+def bounds(p: np.ndarray, dist: np.ndarray, k: int, lens: np.ndarray, t: int, keys: np.ndarray, *, second: bool = True) -> tuple[np.ndarray, np.ndarray]:
+    """Bounds of the chance that the first lens[L] letters of dist[B, W, A] lie within k edits, [B, L] each: from the nearest
+    world and t drawn ones, adjacent ones from below, remote ones from above. second: also joins worlds."""
+    b, w, _ = dist.shape
+    loose = (dist > 0).sum(axis=2) > 1
+    lo, hi = np.zeros((b, len(lens))), np.ones((b, len(lens)))
+    unlike = dist[:, :, p] <= 0
+    near = _tables(unlike)
+    mode = dist.argmax(axis=2)
+    drawn = draw(dist, keys, np.arange(t))
+    drawn_unlike = (drawn[..., None] != p).reshape(b * t, w, len(p))
+    tables = _tables(drawn_unlike)
+    for c, end in enumerate(lens.tolist()):
+        met = _free_steps(near, unlike, end)
+        world = np.concatenate([np.where(met > 0, p[np.maximum(met - 1, 0)], mode)[:, None], drawn], axis=1)
+        d = np.concatenate([near[end, :, -1][:, None], tables[end, :, -1].reshape(b, t)], axis=1)
+        adjacent = d <= k
+        free = np.zeros((b, t + 1, w), bool)
+        free[:, 0] = met > 0
+        at = np.flatnonzero(adjacent[:, 1:].ravel())
+        if len(at):
+            steps = np.zeros((b * t, w), bool)
+            steps[at] = _free_steps(tables[:, at], drawn_unlike[at], end) > 0
+            free[:, 1:] = steps.reshape(b, t, w)
+        keep = np.take_along_axis(np.broadcast_to(dist[:, None], (b, t + 1, *dist.shape[1:])), world[..., None], axis=3)[..., 0]
+        inside = np.arange(w) < end
+        best, joined = _union(keep, free & loose[:, None] & inside, world, k - d, adjacent)
+        lo[:, c] = joined if second else best
+        best, joined = _union(keep, np.broadcast_to((loose & inside)[:, None], free.shape), world, d - k - 1, ~adjacent)
+        hi[:, c] = 1 - (joined if second else best)
+    return np.minimum(lo, hi), hi
+
+
+def adaptive(p: np.ndarray, dist: np.ndarray, k: int, lens: np.ndarray, keys: np.ndarray, *, epsilon: float = 1e-3, most: int = 32) -> tuple[np.ndarray, np.ndarray, int]:
+    """Doubles t until the windows' bounds gain less than epsilon on average; the bounds and the t that was enough."""
+    t = 1
+    lo, hi = bounds(p, dist, k, lens, t, keys)
     while t < most:
-        new = multi(p, dist, k, 2 * t, seed)
-        t *= 2
-        gain = (new[0] - lo) + (hi - new[1])
-        lo, hi = new
+        new_lo, new_hi = bounds(p, dist, k, lens, 2 * t, keys)
+        gain = float(np.mean((new_lo - lo) + (hi - new_hi))) if lo.size else 0.0
+        lo, hi, t = np.maximum(lo, new_lo), np.minimum(hi, new_hi), 2 * t
         if gain < epsilon:
             break
     return lo, hi, t

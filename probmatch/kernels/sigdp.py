@@ -24,6 +24,7 @@ def side_bound(pattern: np.ndarray, text: np.ndarray, k: int, start: tuple[np.nd
     b, length = text.shape
     m = len(pattern)
     cap = k + 1
+    down = np.arange(m + 1, dtype=np.int16)
     if start is None:
         col = np.broadcast_to(np.minimum(np.arange(m + 1), cap), (b, m + 1)).astype(np.int16)
         ended = np.full(b, min(m, cap), np.int16)
@@ -33,11 +34,10 @@ def side_bound(pattern: np.ndarray, text: np.ndarray, k: int, start: tuple[np.nd
         x = text[:, j, None]
         cost = ((x != pattern[None, :]) & (x != 0) & (pattern[None, :] != 0)).astype(np.int16)
         new = np.empty_like(col)
-        new[:, 0] = np.minimum(col[:, 0] + 1, cap)
-        free = np.minimum(col[:, 1:] + 1, col[:, :-1] + cost) if m else cost
-        for i in range(m):
-            new[:, i + 1] = np.minimum(np.minimum(free[:, i], new[:, i] + 1), cap)
-        col = new
+        new[:, 0] = col[:, 0] + 1
+        if m:
+            np.minimum(col[:, 1:] + 1, col[:, :-1] + cost, out=new[:, 1:])
+        col = np.minimum(np.minimum.accumulate(new - down, axis=1) + down, cap).astype(np.int16)
         ended = np.minimum(ended, col[:, m])
     return np.minimum(col.min(axis=1), ended), (col, ended)
 

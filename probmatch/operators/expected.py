@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..kernels import automaton, cdf, dp
 from ..kernels.windows import windows
+from ..kernels.worlds import by_worlds
 from .index import Index, chunk_of
 
 OUT = "query_id int, doc_id long, start int, len int, eed double, lo double, hi double, within double"
@@ -57,10 +58,8 @@ def _rows(x, alphabet, dense, doc, n, lo, start, size, aut, threshold, bounds) -
             eed[live] = spread @ np.arange(m + k + 1)
             within[live] = spread[:, :, : k + 1].sum(axis=2)
         else:
-            for a in range(0, len(live), 256):
-                part = live[a : a + 256]
-                mean, near_p = by_worlds(np.array(alphabet.codes(x.p)), k, dist[part])
-                eed[part], within[part] = mean[:, size], near_p[:, size]
+            mean, near_p = by_worlds(np.array(alphabet.codes(x.p)), k, dist[live])
+            eed[live], within[live] = mean[:, size], near_p[:, size]
         if bounds:
             f_lo, f_hi = cdf.bounds_table(np.array(alphabet.codes(x.p)), dist[live], m + k)
             # E[d] is the sum over j of the chance that d exceeds j
@@ -73,24 +72,6 @@ def _rows(x, alphabet, dense, doc, n, lo, start, size, aut, threshold, bounds) -
     ], names=[f.split()[0] for f in OUT.split(", ")])
 
 
-def by_worlds(codes: np.ndarray, k: int, dist: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Expected distance and chance of lying within k edits for every prefix length, [B, W + 1] each: all worlds of all
-    windows are rows of one distance table. Positions behind a text's end count as some certain letter."""
-    b, w, letters = dist.shape
-    dist = dist.copy()
-    dist[dist.sum(axis=2) == 0, 0] = 1.0
-    owner, p, world = np.arange(b), np.ones(b), np.empty((b, 0), np.int64)
-    for j in range(w):
-        row, letter = np.nonzero(dist[owner, j] > 0)
-        owner, world = owner[row], np.concatenate([world[row], letter[:, None]], axis=1)
-        p = p[row] * dist[owner, j, letter]
-    d = dp.closest(codes, np.eye(letters, dtype=bool)[world])
-    mean, near = np.zeros((b, w + 1)), np.zeros((b, w + 1))
-    np.add.at(mean, owner, p[:, None] * d)
-    np.add.at(near, owner, p[:, None] * (d <= k))
-    return mean, near
-
-
 def eed_additive(match_p: Column) -> Column:
     """Sum of mismatch chances of an aligned pair (array of match chances); never below the expected distance."""
     return F.aggregate(match_p, F.lit(0.0), lambda a, x: a + (1 - x))

@@ -12,7 +12,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.alphabet import ALPHABETS, Alphabet
@@ -21,6 +21,8 @@ from ..kernels.windows import Chunk
 CORE = 1 << 16
 CHUNK = "doc_id long, chunk int, lo int, n int, base string, apos array<int>, ach string, ap array<double>"
 SENTINEL = "$"
+#: A list of so many positions hangs on the level where it is found.
+LEAF_MAX = 3
 
 
 @dataclass(frozen=True)
@@ -31,7 +33,7 @@ class Index:
     q: int
     bits: int = 2
     sig_len: int = 8
-    levels: int = 2
+    levels: int = 3
     core: int = CORE
     halo: int = 128
     meta: dict = field(default_factory=dict)
@@ -72,7 +74,7 @@ def chunk_of(row: tuple, letters: str) -> Chunk:
     return Chunk(row[0], row[1], np.asarray(row[2], np.int64), row[3], np.asarray(row[4], float), letters)
 
 
-def expand(chunks: DataFrame, alphabet: Alphabet, q: int, *, bits: int = 2, sig_len: int = 8, levels: int = 2, core: int = CORE, step: int = 1, signatures: bool = True) -> DataFrame:
+def expand(chunks: DataFrame, alphabet: Alphabet, q: int, *, bits: int = 2, sig_len: int = 8, levels: int = 3, core: int = CORE, step: int = 1, signatures: bool = True) -> DataFrame:
     """Postings of the chunks; narrow. step keeps every step-th position (q-samples)."""
     letters, hashes = alphabet.letters, alphabet.hashes(bits)
     used = levels if signatures else 0
@@ -100,7 +102,7 @@ def expand(chunks: DataFrame, alphabet: Alphabet, q: int, *, bits: int = 2, sig_
     return chunks.mapInArrow(run, ", ".join(["gram string, doc_id long, chunk int, pos int, g_p double", *(f"{s} int" for s in sides)]))
 
 
-def build(u: DataFrame, alphabet: Alphabet, *, q: int = 4, bits: int = 2, sig_len: int = 8, levels: int = 2, core: int = CORE, halo: int = 128, step: int = 1, signatures: bool = True) -> Index:
+def build(u: DataFrame, alphabet: Alphabet, *, q: int = 4, bits: int = 2, sig_len: int = 8, levels: int = 3, core: int = CORE, halo: int = 128, step: int = 1, signatures: bool = True) -> Index:
     """Lazy index over uncertain texts; `write` makes it permanent."""
     if bits < 2:
         raise ValueError("bits must leave two codes besides the one for uncertain characters")
@@ -110,14 +112,32 @@ def build(u: DataFrame, alphabet: Alphabet, *, q: int = 4, bits: int = 2, sig_le
     return Index(expand(chunks, alphabet, q, bits=bits, sig_len=sig_len, levels=levels, core=core, step=step, signatures=signatures), chunks, alphabet, q, bits, sig_len, levels if signatures else 0, core, halo, {"step": step})
 
 
-def write(ix: Index, path: str, partitions: int | None = None) -> Index:
-    """Store sorted postings and the chunks, read them back."""
+def tag_columns(level: int) -> list[str]:
+    return [f"{s}{i}" for i in range(level + 1) for s in "lr"]
+
+
+def with_depth(postings: DataFrame, levels: int, leaf_max: int = LEAF_MAX) -> DataFrame:
+    """postings with the level on which the list that holds them hangs: a list of at most leaf_max positions is not divided
+    further, the last level takes any. Counted within what a range of (gram, l0, r0) already brings together."""
+    depth = F.lit(levels)
+    for level in reversed(range(levels - 1)):
+        n = F.count(F.lit(1)).over(Window.partitionBy("gram", *tag_columns(level)))
+        depth = F.when(n <= leaf_max, F.lit(level + 1)).otherwise(depth)
+    return postings.withColumn("depth", depth.cast("byte"))
+
+
+def write(ix: Index, path: str, partitions: int | None = None, *, leaf_max: int = LEAF_MAX, mode: str = "error") -> Index:
+    """Store the postings sorted as the directory tree branches, and the chunks; read them back. mode `append` adds texts
+    that the stored index hasn't seen; each appended part is a tree of its own."""
     spark = ix.postings.sparkSession
     by = ["gram", "l0", "r0"] if ix.levels else ["gram"]
+    order = ["gram", *tag_columns(ix.levels - 1)] if ix.levels else ["gram"]
     n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ix.postings.repartitionByRange(n, *by).sortWithinPartitions(*by, "doc_id", "pos").write.parquet(f"{path}/postings")
-    ix.chunks.write.parquet(f"{path}/chunks")
-    spark.createDataFrame([(ix.alphabet.name, ix.q, ix.bits, ix.sig_len, ix.levels, ix.core, ix.halo, ix.meta.get("step", 1))], "alphabet string, q int, bits int, sig_len int, levels int, core int, halo int, step int").coalesce(1).write.parquet(f"{path}/meta")
+    dealt = ix.postings.repartitionByRange(n, *by)
+    dealt = with_depth(dealt, ix.levels, leaf_max) if ix.levels else dealt
+    dealt.sortWithinPartitions(*order, "doc_id", "pos").write.mode(mode).parquet(f"{path}/postings")
+    ix.chunks.write.mode(mode).parquet(f"{path}/chunks")
+    spark.createDataFrame([(ix.alphabet.name, ix.q, ix.bits, ix.sig_len, ix.levels, ix.core, ix.halo, ix.meta.get("step", 1))], "alphabet string, q int, bits int, sig_len int, levels int, core int, halo int, step int").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
     return read(spark, path)
 
 
@@ -132,7 +152,7 @@ def stats(ix: Index) -> DataFrame:
     return whole.groupBy("gram").agg(F.count(F.lit(1)).alias("n_positions"), F.sum("g_p").alias("sum_p"))
 
 
-def directory(ix: Index, leaf_max: int = 3) -> DataFrame:
+def directory(ix: Index, leaf_max: int = LEAF_MAX) -> DataFrame:
     """gram, tags, positions below them, and the level on which a list of at most leaf_max hangs (the last level takes any)."""
     tags = [F.shiftleft(F.col(f"l{i}").cast("long"), ix.bits * ix.sig_len).bitwiseOR(F.col(f"r{i}").cast("long")).alias(f"tag{i}") for i in range(ix.levels)]
     rows = ix.postings.where(~F.col("gram").contains(SENTINEL)).select("gram", *tags)

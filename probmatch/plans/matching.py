@@ -1,30 +1,38 @@
 """(k, tau)-matching: the planned pipeline over an index, and the exhaustive scan.
 
 A substring is a match when its chance of lying within k edits of the pattern exceeds tau. The pattern is cut into
-k + 1 pieces, one of which must stand exactly in any world within k edits; the pieces probe the index, signatures
-prune what the probes find, the union bound and the nearest world prune starts, bounds decide most of the rest, and an
-exact pass over automaton states decides what is left.
+k + 1 pieces, one of which must stand exactly in any world within k edits; the pieces probe the index, a descent of the
+signature directory prunes what the probes find, the union bound and the nearest world prune starts, bounds decide most
+of the rest, and an exact pass over automaton states decides what is left.
 
-Patterns are few: they and their pieces live on the driver and are broadcast. Candidates are shuffled once to be
-grouped by the chunk that holds their start; a chunk's row meets them in one join.
+Patterns are few: they and their pieces live on the driver and are broadcast. Candidates are grouped by the chunk that
+holds their start, with map-side combining. While they are few (BROADCAST_STARTS, counted) they go to the chunks by
+broadcast, beyond that both meet in one shuffle.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
 from dataclasses import dataclass
+from itertools import product
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..kernels import automaton, cdf, dp, perturb, sigdp
+from ..kernels import automaton, cdf, dp, perturb, sigdp, worlds
 from ..kernels.windows import windows
-from ..operators.index import Index, chunk_of
+from ..operators.index import Index, chunk_of, tag_columns
+from ..sources.io import stored
 
 MATCH = "query_id int, doc_id long, start int, len int, prob double, prob_lo double, prob_hi double, decided_by string"
 BATCH = 4096
+PERTURB_BATCH = 256
+#: 16 bytes each.
+BROADCAST_STARTS = 1_000_000
+#: From this share of uncertain characters on, perturbation is chosen over the CDF's bounds.
+HIGH_THETA = 0.24
 
 
 @dataclass(frozen=True)
@@ -41,6 +49,21 @@ class Pattern:
             raise ValueError("tau must lie in [0, 1)")
 
 
+@dataclass(frozen=True)
+class UncertainPattern:
+    """A pattern whose positions are distributions over letters."""
+
+    letters: tuple[dict[str, float], ...]
+    k: int
+    tau: float
+
+    def worlds(self, most: int = 256) -> list[tuple[str, float]]:
+        """Its strings with their chances; more than `most` of them raise."""
+        if np.prod([len(x) for x in self.letters], dtype=float) > most:
+            raise ValueError("the pattern has too many possible worlds")
+        return [("".join(c for c, _ in w), float(np.prod([p for _, p in w]))) for w in product(*(sorted(x.items()) for x in self.letters))]
+
+
 def default_tau(m: int) -> float:
     return 0.5**m
 
@@ -68,6 +91,11 @@ class Probe:
     key: str
 
 
+def piece_grams(patterns: Sequence[Pattern], ix: Index) -> list[str]:
+    """The grams that pieces of the patterns hold: all that list lengths are needed of."""
+    return sorted({piece[s : s + ix.q] for x in patterns for _, _, piece in pieces(x) for s in range(len(piece) - ix.q + 1)})
+
+
 def probes(patterns: Sequence[Pattern], ix: Index, stats: dict[str, int] | None = None) -> list[Probe]:
     """One look-up a piece; of the grams in a longer piece the one with the shortest list, if lists are known. With
     every step-th position kept, a piece is looked up by each of its first `step` grams, one of which is kept."""
@@ -106,64 +134,128 @@ def probe(ix: Index, found: Sequence[Probe]) -> DataFrame:
     return out
 
 
+# --- the directory's descent -----------------------------------------------------------------------------------
+
+
 def _side_codes(ix: Index, s: str) -> np.ndarray:
     h = ix.alphabet.hashes(ix.bits)
     # a letter that no text has gets a code of its own
     return np.array([h[c] if (c := ix.alphabet.code(x)) >= 0 else 1 << ix.bits for x in s], np.int64)
 
 
+class Descent:
+    """Tables of both sides of a probe. They grow with the tags on the way down; a state is kept for every open level, and
+    backtracking returns to it."""
+
+    def __init__(self, ix: Index, x: Probe):
+        self.k, self.length, self.bits = x.pattern.k, ix.sig_len, ix.bits
+        self.sides = (_side_codes(ix, x.pattern.p[: x.offset + x.off][::-1]), _side_codes(ix, x.pattern.p[x.offset + x.off + len(x.key) :]))
+        self.rest = (len(x.pattern.p[x.offset : x.offset + x.off]), len(x.piece[x.off + len(x.key) :]))
+        # a gram longer than the piece's rest: the right signature begins q letters on, those between are unknown
+        self.gap = ix.q - len(x.key)
+
+    def push(self, tags: np.ndarray, level: int, states: tuple | None) -> tuple[np.ndarray, tuple]:
+        """tags[B, 2] of one level under states of the level above: which of them may lead to a match, and their states."""
+        total, grown = np.zeros(len(tags), np.int64), []
+        for s in (0, 1):
+            text = sigdp.unpack(tags[:, s], self.length, self.bits)
+            if s == 1 and level == 0 and self.gap:
+                text = np.concatenate([np.zeros((len(tags), self.gap), np.int64), text], axis=1)
+            codes = self.sides[s][: min(self.rest[s], self.length)]
+            if level == 0 and len(codes):  # the piece itself allows no edit
+                bad = ((text[:, : len(codes)] != codes) & (text[:, : len(codes)] != 0)).any(axis=1)
+                total += np.where(bad, self.k + 1, 0)
+            bound, state = sigdp.side_bound(self.sides[s], text, self.k, None if states is None else states[s])
+            total += bound
+            grown.append(state)
+        return total <= self.k, tuple(grown)
+
+    def walk(self, tags: np.ndarray, depth: np.ndarray) -> np.ndarray:
+        """tags[N, levels, 2] and the level of each row's list: the rows that a depth-first walk of their tree reaches. The
+        children of a node are pushed together; what a node's states cost is given back when its subtree is done."""
+        keep = np.zeros(len(tags), bool)
+
+        def below(rows: np.ndarray, level: int, state: tuple | None) -> None:
+            children, of = np.unique(tags[rows, level], axis=0, return_inverse=True)
+            of = of.ravel()
+            above = None if state is None else tuple((np.repeat(col, len(children), axis=0), np.repeat(ended, len(children))) for col, ended in state)
+            alive, states = self.push(children, level, above)
+            live = alive[of]
+            leaf = depth[rows] <= level + 1
+            keep[rows[live & leaf]] = True
+            deeper = rows[live & ~leaf]
+            of = of[live & ~leaf]
+            order = np.argsort(of, kind="stable")
+            deeper, of = deeper[order], of[order]
+            slots = dict(zip(deeper.tolist(), of.tolist(), strict=True))
+            for own in np.split(deeper, np.flatnonzero(np.diff(of)) + 1) if len(deeper) else ():
+                child = slots[own[0]]
+                below(own, level + 1, tuple((col[child : child + 1], ended[child : child + 1]) for col, ended in states))
+
+        if len(tags):
+            below(np.arange(len(tags)), 0, None)
+        return keep
+
+
+def _levels(ix: Index, levels: int | None) -> int:
+    return min(ix.levels, ix.levels if levels is None else levels)
+
+
 def prune(ix: Index, rows: DataFrame, found: Sequence[Probe], levels: int | None = None) -> DataFrame:
-    """Drop postings whose signatures put both sides more than k edits away; tables of equal tags are computed once a batch."""
-    levels = min(ix.levels, levels or ix.levels)
+    """Postings that the descent reaches, in one pass over them: each batch walks the trees of its probes."""
+    levels = _levels(ix, levels)
     if not levels:
         return rows
-    known = {x.number: x for x in found}
-    bits, length, q = ix.bits, ix.sig_len, ix.q
-    sides = {n: (_side_codes(ix, x.pattern.p[: x.offset + x.off][::-1]), _side_codes(ix, x.pattern.p[x.offset + x.off + len(x.key) :])) for n, x in known.items()}
+    known = {x.number: Descent(ix, x) for x in found}
     names = rows.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if not batch.num_rows:
                 continue
-            number = batch.column(names.index("probe")).to_numpy(zero_copy_only=False)
-            tags = np.stack([batch.column(names.index(f"{s}{i}")).to_numpy(zero_copy_only=False) for i in range(levels) for s in "lr"], axis=1).astype(np.int64)
+            column = lambda c: batch.column(names.index(c)).to_numpy(zero_copy_only=False)
+            number = column("probe")
+            tags = np.stack([column(c) for c in tag_columns(levels - 1)], axis=1).astype(np.int64).reshape(len(number), levels, 2)
+            depth = np.minimum(column("depth").astype(np.int64), levels) if "depth" in names else np.full(len(number), levels)
             keep = np.zeros(len(number), bool)
             for n in np.unique(number).tolist():
                 own = np.flatnonzero(number == n)
-                uniq, back = np.unique(tags[own], axis=0, return_inverse=True)
-                keep[own] = _near(known[n], sides[n], uniq, levels, length, bits, q)[back.ravel()]
+                keep[own] = known[n].walk(tags[own], depth[own])
             yield batch.filter(pa.array(keep))
 
     return rows.mapInArrow(run, rows.schema)
 
 
-def _near(x: Probe, sides, tags: np.ndarray, levels: int, length: int, bits: int, q: int) -> np.ndarray:
-    k = x.pattern.k
-    alive = np.arange(len(tags))
-    state: list = [None, None]
-    # a gram longer than the piece's rest: the right signature begins q letters on, those between are unknown
-    gap = q - len(x.key)
+def frontier(ix: Index, rows: DataFrame, found: Sequence[Probe], levels: int | None = None) -> DataFrame:
+    """The same postings level by level over the whole index: the distinct tags of a level are tried once, and what hangs
+    below those that fail leaves by a semi-join before the next level is looked at."""
+    levels = _levels(ix, levels)
+    known = {x.number: Descent(ix, x) for x in found}
+    depth = F.least(F.col("depth").cast("int"), F.lit(levels)) if "depth" in rows.columns else F.lit(levels)
+    rows, done = stored(rows.withColumn("__depth", depth), "frontier"), None
     for level in range(levels):
-        total = np.zeros(len(alive), np.int64)
-        for s in (0, 1):
-            text = sigdp.unpack(tags[alive, 2 * level + s], length, bits)
-            if s == 1 and level == 0 and gap:
-                text = np.concatenate([np.zeros((len(alive), gap), np.int64), text], axis=1)
-            if level == 0:
-                rest = (x.pattern.p[x.offset : x.offset + x.off][::-1], x.piece[x.off + len(x.key) :])[s]
-                codes = sides[s][: min(len(rest), length)]
-                if len(codes):  # the piece itself allows no edit
-                    bad = ((text[:, : len(codes)] != codes) & (text[:, : len(codes)] != 0)).any(axis=1)
-                    total += np.where(bad, k + 1, 0)
-            bound, state[s] = sigdp.side_bound(sides[s], text, k, state[s])
-            total += bound
-        good = total <= k
-        alive = alive[good]
-        state = [(col[good], ended[good]) for col, ended in state]
-    out = np.zeros(len(tags), bool)
-    out[alive] = True
-    return out
+        names = ["probe", *tag_columns(level)]
+        nodes = rows.select(*names).distinct()
+
+        def run(batches: Iterator[pa.RecordBatch], names=names, level=level) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                cols = [batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in range(len(names))]
+                keep = np.zeros(batch.num_rows, bool)
+                for n in np.unique(cols[0]).tolist():
+                    own, state = np.flatnonzero(cols[0] == n), None
+                    for i in range(level + 1):
+                        alive, state = known[n].push(np.stack([cols[1 + 2 * i][own], cols[2 + 2 * i][own]], axis=1), i, state)
+                    keep[own] = alive
+                yield batch.filter(pa.array(keep))
+
+        left = stored(rows.join(nodes.mapInArrow(run, nodes.schema), names, "left_semi").select(*rows.columns), "frontier")
+        ended = left.where(F.col("__depth") <= level + 1)
+        done = ended if done is None else done.unionByName(ended)
+        rows = left.where(F.col("__depth") > level + 1)
+    return rows.drop("__depth") if done is None else done.drop("__depth")
+
+
+# --- from anchors to starts ------------------------------------------------------------------------------------
 
 
 def expand_starts(rows: DataFrame, found: Sequence[Probe]) -> DataFrame:
@@ -180,38 +272,141 @@ def mass_filter(starts: DataFrame) -> DataFrame:
     return starts.where(F.col("mass") > F.col("tau")).select("query_id", "doc_id", "start")
 
 
-def verify(ix: Index, starts: DataFrame, patterns: Sequence[Pattern], *, bounds: Sequence[str] = ("closest", "cdf"), rule: str = "conditioned", exact: str = "states", t: int = 11, want_prob: bool = False, everything: bool = False, max_worlds: int = 1 << 16, seed: int = 17) -> DataFrame:
-    """Decide (query_id, doc_id, start). One join brings starts and chunks together; one pass decides. everything: also
-    rows that are no match, as they were decided."""
-    for b in bounds:
-        if b not in ("closest", "cdf", "pert"):
-            raise ValueError(f"no bound {b!r}")
-    if exact not in ("states", "worlds"):
-        raise ValueError(f"no exact method {exact!r}")
-    known, letters, core = {x.query_id: x for x in patterns}, ix.alphabet.letters, ix.core
-    most = max((len(x.p) + x.k for x in patterns), default=0)
-    if most > ix.halo:
+def _chunk(batch: pa.RecordBatch, i: int, letters: str) -> tuple[int, int, int, np.ndarray]:
+    """(document, first position, length of the text, chances) of a row that begins with doc_id, lo, n, base, apos, ach, ap."""
+    doc, lo, n = (batch.column(c)[i].as_py() for c in range(3))
+    list_of = lambda c: batch.column(c)[i].values.to_numpy(zero_copy_only=False)
+    return doc, lo, n, chunk_of((lo, batch.column(3)[i].as_py(), list_of(4), batch.column(5)[i].as_py(), list_of(6)), letters).dense()
+
+
+TEXT = ("doc_id", "lo", "n", "base", "apos", "ach", "ap")
+
+
+def anchor_chances(ix: Index, rows: DataFrame, found: Sequence[Probe], *, exact: bool = False) -> DataFrame:
+    """rows of postings with lo and hi: bounds of the chance that the posting's gram stands there and both sides of the
+    pattern lie within k edits of the text beside it. The sides are independent, as they read different characters; each is
+    bounded by its own table with a free end. exact: also the chance itself, by all worlds of the sides."""
+    known, letters = {x.number: x for x in found}, ix.alphabet.letters
+    grouped = rows.groupBy("doc_id", "chunk").agg(F.collect_list(F.struct("probe", "pos", "g_p")).alias("cs"))
+    joined = ix.chunks.join(grouped, ["doc_id", "chunk"]).select(*TEXT, "chunk", *(F.col(f"cs.{c}").alias(f"c_{c}") for c in ("probe", "pos", "g_p")))
+
+    def side(p: str, dist: np.ndarray, known_n: np.ndarray, k: int) -> list[np.ndarray]:
+        codes = np.array([ix.alphabet.code(c) for c in p], np.int64)
+        lo, hi = cdf.bounds_table(codes, dist, k)
+        out = [lo[:, len(p)].max(axis=1), np.minimum(1.0, hi[:, len(p)].sum(axis=1))]
+        return [*out, worlds.side_distribution(codes, k, dist, known_n)] if exact else out
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                doc, lo, n, dense = _chunk(batch, i, letters)
+                number, pos, chance = (batch.column(c)[i].values.to_numpy(zero_copy_only=False) for c in (8, 9, 10))
+                for x in (known[q] for q in np.unique(number).tolist()):
+                    at = np.flatnonzero(number == x.number)
+                    k, left_n, end = x.pattern.k, x.offset + x.off, len(x.key)
+                    left, right = x.pattern.p[:left_n][::-1], x.pattern.p[left_n + end :]
+                    start = pos[at].astype(np.int64)
+                    w_l, w_r = len(left) + k, len(right) + k
+                    back = _before(dense, start - lo, w_l)
+                    ahead = windows(dense, start - lo + end, w_r)
+                    known_l, known_r = np.minimum(start, w_l), np.minimum(np.maximum(n - start - end, 0), w_r)
+                    a, b = side(left, back, known_l, k), side(right, ahead, known_r, k)
+                    low, high = cdf.combine_sides((a[0], a[1]), (b[0], b[1]), chance[at], k)
+                    true = cdf.combine_sides((a[2], a[2]), (b[2], b[2]), chance[at], k)[0] if exact else np.full(len(at), np.nan)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), x.number, np.int32)), pa.array(np.full(len(at), doc, np.int64)), pa.array(start.astype(np.int32)), pa.array(chance[at]), pa.array(low), pa.array(high), pa.array(true, mask=np.isnan(true))], names=["probe", "doc_id", "pos", "g_p", "lo", "hi", "prob"])
+
+    return joined.mapInArrow(run, "probe int, doc_id long, pos int, g_p double, lo double, hi double, prob double")
+
+
+def _before(dense: np.ndarray, at: np.ndarray, width: int) -> np.ndarray:
+    """[B, width, letters]: the positions before at, nearest first; rows before the text's begin are zero."""
+    place = at[:, None] - 1 - np.arange(width)
+    return np.where((place >= 0)[:, :, None], dense[np.maximum(place, 0)], 0.0)
+
+
+# --- verification ----------------------------------------------------------------------------------------------
+
+
+@dataclass(frozen=True)
+class Options:
+    """bounds: any of closest, cdf, pert, in that order of use. rule: cell rule of the CDF's bounds. exact: states, worlds (up
+    to max_worlds a window, states beyond) or sample (an estimate from `draws` worlds, with an interval that misses with
+    chance delta). t: worlds that perturbation starts from, or `adaptive`. second: perturbation also joins worlds. want_prob:
+    the chance of every match. everything: also windows that are no match."""
+
+    bounds: tuple[str, ...] = ("closest", "cdf")
+    rule: str = "conditioned"
+    exact: str = "states"
+    t: int | str = 11
+    second: bool = True
+    want_prob: bool = False
+    everything: bool = False
+    max_worlds: int = 1 << 16
+    seed: int = 17
+    draws: int = 1000
+    delta: float = 1e-3
+
+    def __post_init__(self):
+        for b in self.bounds:
+            if b not in ("closest", "cdf", "pert"):
+                raise ValueError(f"no bound {b!r}")
+        if self.exact not in ("states", "worlds", "sample"):
+            raise ValueError(f"no exact method {self.exact!r}")
+        if self.t != "adaptive" and not (isinstance(self.t, int) and self.t > 0):
+            raise ValueError("t must be a positive number or 'adaptive'")
+
+
+def choose_bounds(theta: float) -> tuple[str, ...]:
+    """Bounds by the share of uncertain characters: perturbation gains where there are many."""
+    return ("closest", "pert") if theta >= HIGH_THETA else ("closest", "cdf")
+
+
+def theta_of(ix: Index) -> float:
+    """Share of uncertain characters, from the chunks (the halos counted with them)."""
+    row = ix.chunks.agg(F.sum(F.size(F.array_distinct("apos"))).alias("u"), F.sum(F.length("base")).alias("n")).first()
+    return (row.u or 0) / row.n if row.n else 0.0
+
+
+def _options(ix: Index, bounds: Sequence[str] | str = ("closest", "cdf"), **options) -> Options:
+    return Options(choose_bounds(theta_of(ix)) if bounds == "auto" else tuple(bounds), **options)
+
+
+def _run(ix: Index, patterns: Sequence[Pattern], o: Options, scan: bool):
+    """The pass over chunk rows; their starts come with them, or are all of the core's."""
+    known, alphabet, core = {x.query_id: x for x in patterns}, ix.alphabet, ix.core
+    if max((len(x.p) + x.k for x in patterns), default=0) > ix.halo:
         raise ValueError("the halo is shorter than a window")
-    grouped = starts.select("doc_id", F.floor(F.col("start") / core).cast("int").alias("chunk"), F.struct("query_id", "start").alias("c")).groupBy("doc_id", "chunk").agg(F.collect_list("c").alias("cs"))
-    rows = ix.chunks.join(grouped, ["doc_id", "chunk"]).select("doc_id", "lo", "n", "base", "apos", "ach", "ap", F.col("cs.query_id").alias("qs"), F.col("cs.start").alias("ss"))
-    alphabet = ix.alphabet
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i in range(batch.num_rows):
-                doc, lo, n = (batch.column(c)[i].as_py() for c in range(3))
-                own = chunk_of((lo, batch.column(3)[i].as_py(), batch.column(4)[i].values.to_numpy(zero_copy_only=False), batch.column(5)[i].as_py(), batch.column(6)[i].values.to_numpy(zero_copy_only=False)), letters)
-                dense = own.dense()
-                qs, ss = (batch.column(c)[i].values.to_numpy(zero_copy_only=False) for c in (7, 8))
-                for query in np.unique(qs).tolist():
-                    start = np.sort(ss[(qs == query) & (ss < n)]).astype(np.int64)
+                doc, lo, n, dense = _chunk(batch, i, alphabet.letters)
+                if scan:
+                    c = batch.column(7)[i].as_py()
+                    todo = [(q, np.arange(c * core, max(c * core, min(n, (c + 1) * core)), dtype=np.int64)) for q in known]
+                else:
+                    qs, ss = (batch.column(j)[i].values.to_numpy(zero_copy_only=False) for j in (7, 8))
+                    todo = [(q, np.sort(ss[(qs == q) & (ss < n)]).astype(np.int64)) for q in np.unique(qs).tolist()]
+                for q, start in todo:
                     for a in range(0, len(start), BATCH):
-                        yield from _decide(known[query], alphabet, dense, doc, n, lo, start[a : a + BATCH], bounds, rule, exact, t, want_prob, everything, max_worlds, seed)
+                        yield from _decide(known[q], alphabet, dense, doc, n, lo, start[a : a + BATCH], o)
+
+    return run
 
+
+def verify(ix: Index, starts: DataFrame, patterns: Sequence[Pattern], *, few: int = BROADCAST_STARTS, **options) -> DataFrame:
+    """Decide (query_id, doc_id, start); options as in Options, bounds also `auto`. Starts and chunks meet in one join, one
+    pass over the result decides."""
+    run = _run(ix, patterns, _options(ix, **options), False)
+    grouped = starts.select("doc_id", F.floor(F.col("start") / ix.core).cast("int").alias("chunk"), F.struct("query_id", "start").alias("c")).groupBy("doc_id", "chunk").agg(F.collect_list("c").alias("cs"))
+    grouped = stored(grouped, "candidates")
+    n = grouped.agg(F.sum(F.size("cs"))).first()[0] or 0
+    side = F.broadcast(grouped) if n <= few else grouped.hint("merge")
+    rows = ix.chunks.join(side, ["doc_id", "chunk"]).select(*TEXT, F.col("cs.query_id").alias("qs"), F.col("cs.start").alias("ss"))
     return rows.mapInArrow(run, MATCH)
 
 
-def _decide(x: Pattern, alphabet, dense, doc, n, lo, start, bounds, rule, exact, t, want_prob, everything, max_worlds, seed) -> Iterator[pa.RecordBatch]:
+def _decide(x: Pattern, alphabet, dense: np.ndarray, doc: int, n: int, lo: int, start: np.ndarray, o: Options) -> Iterator[pa.RecordBatch]:
     m, k = len(x.p), x.k
     width = m + k
     codes = np.array(alphabet.codes(x.p), np.int64)
@@ -221,6 +416,7 @@ def _decide(x: Pattern, alphabet, dense, doc, n, lo, start, bounds, rule, exact,
     low, high, prob = np.zeros(inside.shape), np.ones(inside.shape), np.full(inside.shape, np.nan)
     by = np.full(inside.shape, "", "U16")
     open_ = inside.copy()
+    keys = _window_keys(doc, start, o.seed)
 
     def settle(name_lo: str, name_hi: str) -> None:
         nonlocal open_
@@ -228,40 +424,43 @@ def _decide(x: Pattern, alphabet, dense, doc, n, lo, start, bounds, rule, exact,
         by[yes], by[no] = name_lo, name_hi
         open_ = open_ & ~yes & ~no
 
-    if "closest" in bounds:
-        able = dist > 0
-        near = dp.closest(np.where(codes < 0, 0, codes), able if (codes >= 0).all() else _without(able, codes))[:, lens]
+    if "closest" in o.bounds:
+        near = dp.closest(codes, dist > 0)[:, lens]
         high[near > k] = 0.0
         settle("closest_world", "closest_world")
     live = np.flatnonzero(open_.any(axis=1))
-    if "pert" in bounds and len(live):
-        for r in live.tolist():
-            spelled = [{alphabet.letters[a]: float(v) for a, v in enumerate(row) if v > 0} for row in dist[r]]
-            for c in np.flatnonzero(open_[r]).tolist():
-                part = spelled[: lens[c]]
-                low[r, c] = max(low[r, c], perturb.lower(x.p, part, k))
-                high[r, c] = min(high[r, c], perturb.upper(x.p, part, k, t, (seed, abs(doc), int(start[r]), int(lens[c]))))
+    if "pert" in o.bounds and len(live):
+        for a in range(0, len(live), PERTURB_BATCH):
+            part = live[a : a + PERTURB_BATCH]
+            p_lo, p_hi = perturb.adaptive(codes, dist[part], k, lens, keys[part])[:2] if o.t == "adaptive" else perturb.bounds(codes, dist[part], k, lens, o.t, keys[part], second=o.second)
+            low[part], high[part] = np.where(open_[part], np.maximum(low[part], p_lo), low[part]), np.where(open_[part], np.minimum(high[part], p_hi), high[part])
         settle("pert_lo", "pert_hi")
         live = np.flatnonzero(open_.any(axis=1))
-    if "cdf" in bounds and len(live):
-        f_lo, f_hi = cdf.cdf_bounds(codes, dist[live], k, rule)
-        low[live], high[live] = np.maximum(low[live], f_lo[:, lens]), np.minimum(high[live], f_hi[:, lens])
+    if "cdf" in o.bounds and len(live):
+        f_lo, f_hi = cdf.cdf_bounds(codes, dist[live], k, o.rule)
+        low[live] = np.where(open_[live], np.maximum(low[live], f_lo[:, lens]), low[live])
+        high[live] = np.where(open_[live], np.minimum(high[live], f_hi[:, lens]), high[live])
         settle("cdf_lo", "cdf_hi")
-    ask = open_ | ((low > x.tau) & inside if want_prob else False)
+    ask = open_ | ((low > x.tau) & inside if o.want_prob else False)
     live = np.flatnonzero(ask.any(axis=1))
-    if len(live):
-        if exact == "worlds":
-            for r in live.tolist():
-                for c in np.flatnonzero(ask[r]).tolist():
-                    prob[r, c] = _by_worlds(x, alphabet.letters, dist[r, : lens[c]], max_worlds)
+    if len(live) and o.exact == "sample":
+        share = worlds.sample_probability(codes, k, dist[live], keys[live], o.draws)[:, lens]
+        prob[live] = np.where(ask[live], share, np.nan)
+        wide = worlds.hoeffding(o.draws, o.delta)
+        low[live], high[live] = np.where(ask[live], np.maximum(low[live], share - wide), low[live]), np.where(ask[live], np.minimum(high[live], share + wide), high[live])
+        by[open_] = "sample"
+    elif len(live):
+        if o.exact == "worlds":
+            some = live[worlds.count(dist[live]) <= o.max_worlds]
+            prob[some] = np.where(ask[some], worlds.by_worlds(codes, k, dist[some])[1][:, lens], np.nan)
+            by[some] = np.where(open_[some], "exact_worlds", by[some])
         missing = np.flatnonzero((ask & np.isnan(prob)).any(axis=1))
         if len(missing):
             aut = automaton.build(tuple(codes.tolist()), k, len(alphabet.letters))
-            prob[missing] = np.where(ask[missing] & np.isnan(prob[missing]), automaton.match_probability(aut, dist[missing], k)[:, lens], prob[missing])
-        by[open_] = "exact"
-    sure = ~np.isnan(prob)
-    low, high = np.where(sure, prob, low), np.where(sure, prob, high)
-    r, c = np.nonzero(inside & (by != "") if everything else inside & (low > x.tau))
+            prob[missing] = np.where(ask[missing], automaton.match_probability(aut, dist[missing], k)[:, lens], np.nan)
+            by[missing] = np.where(open_[missing], "exact_states", by[missing])
+    match = np.where(np.isnan(prob), low > x.tau, prob > x.tau)
+    r, c = np.nonzero(inside & (by != "") if o.everything else inside & match)
     if len(r):
         p = prob[r, c]
         yield pa.RecordBatch.from_arrays([
@@ -270,46 +469,48 @@ def _decide(x: Pattern, alphabet, dense, doc, n, lo, start, bounds, rule, exact,
         ], names=[f.split()[0] for f in MATCH.split(", ")])
 
 
-def _without(able: np.ndarray, codes: np.ndarray) -> np.ndarray:
-    raise ValueError("a pattern letter lies outside the alphabet")
+def _window_keys(doc: int, start: np.ndarray, seed: int) -> np.ndarray:
+    """What the draws of a window depend on."""
+    return np.uint64((doc * 0x9E3779B97F4A7C15 + seed) & (1 << 64) - 1) ^ (start.astype(np.uint64) << np.uint64(20))
 
 
-def _by_worlds(x: Pattern, letters: str, dist: np.ndarray, max_worlds: int) -> float:
-    """Sum over all worlds, or nan where there are too many."""
-    ways = np.maximum(1, (dist > 0).sum(axis=1))
-    if np.prod(ways, dtype=float) > max_worlds:
-        return float("nan")
-    worlds: list[tuple[str, float]] = [("", 1.0)]
-    for row in dist:
-        worlds = [(w + letters[a], p * row[a]) for w, p in worlds for a in np.flatnonzero(row)]
-    return float(sum(p for w, p in worlds if dp.distance(x.p, w) <= x.k))
+def _spelled(ix: Index, patterns: Sequence[Pattern]) -> list[Pattern]:
+    """The patterns that texts of this alphabet can hold at all."""
+    return [x for x in patterns if all(ix.alphabet.code(c) >= 0 for c in x.p)]
 
 
-def kt_match(ix: Index, patterns: Sequence[Pattern], *, signatures: bool = True, levels: int | None = None, stats: dict[str, int] | None = None, **options) -> DataFrame:
-    """Matches of the patterns by way of the index; options as in `verify`."""
-    for x in patterns:
-        if any(ix.alphabet.code(c) < 0 for c in x.p):
-            return kt_match(ix, [y for y in patterns if all(ix.alphabet.code(c) >= 0 for c in y.p)], signatures=signatures, levels=levels, stats=stats, **options) if len(patterns) > 1 else ix.chunks.sparkSession.createDataFrame([], MATCH)
+def kt_match(ix: Index, patterns: Sequence[Pattern], *, signatures: bool = True, levels: int | None = None, stats: dict[str, int] | None = None, sides: bool = False, **options) -> DataFrame:
+    """Matches of the patterns by way of the index; options as in `verify`. A pattern with a letter outside the alphabet has
+    none. sides: the union bound adds up what both sides allow instead of the grams' chances alone."""
+    patterns = _spelled(ix, patterns)
+    if not patterns:
+        return ix.chunks.sparkSession.createDataFrame([], MATCH)
     found = probes(patterns, ix, stats)
     rows = probe(ix, found)
     if signatures:
         rows = prune(ix, rows, found, levels)
+    if sides:
+        rows = anchor_chances(ix, rows, found).select("probe", "doc_id", "pos", F.col("hi").alias("g_p"))
     return verify(ix, mass_filter(expand_starts(rows, found)), patterns, **options)
 
 
-def kt_scan(ix: Index, patterns: Sequence[Pattern], *, exact: str = "worlds", bounds: Sequence[str] = (), **options) -> DataFrame:
-    """The same answer from every start of every text, without an index."""
-    spark = ix.chunks.sparkSession
-    core = ix.core
-    own = ix.chunks.select("doc_id", F.explode(F.sequence(F.col("chunk") * core, F.greatest(F.col("chunk") * core, F.least(F.col("n"), (F.col("chunk") + 1) * core) - 1))).alias("start"))
-    ids = spark.createDataFrame([(x.query_id,) for x in patterns], "query_id int")
-    return verify(ix, own.crossJoin(F.broadcast(ids)), patterns, exact=exact, bounds=bounds, **options)
+def kt_match_uncertain(ix: Index, pattern: UncertainPattern, *, most: int = 256, **options) -> DataFrame:
+    """(doc_id, start, len, prob) of an uncertain pattern: its worlds are searched in one pass, and their chances add up."""
+    own = pattern.worlds(most)
+    weight = F.element_at(F.array(*(F.lit(p) for _, p in own)), F.col("query_id"))
+    rows = kt_match(ix, [Pattern(i, s, pattern.k, 0.0) for i, (s, _) in enumerate(own, 1)], want_prob=True, **options)
+    return rows.groupBy("doc_id", "start", "len").agg(F.sum(F.col("prob") * weight).alias("prob")).where(F.col("prob") > pattern.tau)
+
+
+def kt_scan(ix: Index, patterns: Sequence[Pattern], *, exact: str = "worlds", bounds: Sequence[str] | str = (), **options) -> DataFrame:
+    """The same answer from every start of every text, without an index; narrow."""
+    patterns = _spelled(ix, patterns)
+    run = _run(ix, patterns, _options(ix, bounds, exact=exact, **options), True)
+    return ix.chunks.select(*TEXT, "chunk").mapInArrow(run, MATCH)
 
 
 def loci(matches: DataFrame) -> DataFrame:
     """(query_id, doc_id, start, end, n): overlapping matching substrings merged, with the number merged."""
-    from pyspark.sql import Window
-
     by = Window.partitionBy("query_id", "doc_id").orderBy("start", "stop")
     rows = matches.select("query_id", "doc_id", "start", (F.col("start") + F.col("len")).alias("stop"))
     reach = F.max("stop").over(by.rowsBetween(Window.unboundedPreceding, -1))
@@ -319,7 +520,5 @@ def loci(matches: DataFrame) -> DataFrame:
 
 def top(matches: DataFrame, n: int) -> DataFrame:
     """The n likeliest matches of each pattern; ties by document, start and length."""
-    from pyspark.sql import Window
-
     by = Window.partitionBy("query_id").orderBy(F.desc("prob"), "doc_id", "start", "len")
     return matches.withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= n)

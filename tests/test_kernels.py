@@ -5,7 +5,7 @@ import itertools
 import numpy as np
 import pytest
 
-from probmatch.kernels import automaton, cdf, dp, perturb, sigdp
+from probmatch.kernels import automaton, cdf, dp, perturb, sigdp, worlds
 
 L = "ACGT"
 
@@ -82,6 +82,17 @@ def test_bounds_against_all_worlds():
             assert perturb.lower(p, x[:n], k) <= true[n] + 1e-9
             a, b = perturb.multi(p, x[:n], k, 3, (q, n))
             assert a <= true[n] + 1e-9 and b >= true[n] - 1e-9
+        ends, key = np.arange(max(1, m - k), len(x) + 1), np.array([q], np.uint64)
+        for t, second in ((1, False), (5, False), (5, True), (11, True)):
+            lo, hi = perturb.bounds(codes(p), dense(x), k, ends, t, key, second=second)
+            assert (lo[0] <= true[ends] + 1e-9).all() and (hi[0] >= true[ends] - 1e-9).all()
+            single = [perturb.lower(p, x[:n], k) for n in ends]
+            assert (lo[0] >= np.array(single) - 1e-9).all() or t == 1
+        lo, hi, t = perturb.adaptive(codes(p), dense(x), k, ends, key)
+        assert (lo[0] <= true[ends] + 1e-9).all() and (hi[0] >= true[ends] - 1e-9).all() and 2 <= t <= 32
+        assert np.allclose(worlds.by_worlds(codes(p), k, dense(x))[1][0], true)
+        share = worlds.sample_probability(codes(p), k, dense(x), key, 4000)[0]
+        assert (np.abs(share - true) <= worlds.hoeffding(4000, 1e-6)).all()
         assert ((dp.closest(codes(p), dense(x) > 0)[0] <= k) == (true > 1e-12)).all()
 
 
