@@ -35,8 +35,9 @@ def _let(value: Column, body) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
-def inject(df: DataFrame, alphabet: Alphabet, *, theta: float = 0.16, alpha_max: int = 2, seed: int = 17) -> DataFrame:
-    """Make a share theta of the positions of (doc_id, base) uncertain; weights 1/2 1/2, 3/4 1/4, and with three letters 1/2 1/4 1/4."""
+def _overlay(alphabet: Alphabet, chosen, *, alpha_max: int = 2, seed: int = 17) -> Column:
+    """Overlay of (doc_id, base) at the positions that chosen(position) names; weights 1/2 1/2, 3/4 1/4, and with three
+    letters 1/2 1/4 1/4."""
     if alpha_max not in (2, 3):
         raise ValueError("alpha_max must be 2 or 3")
     size, letters = len(alphabet.letters), alphabet.letters
@@ -53,11 +54,16 @@ def inject(df: DataFrame, alphabet: Alphabet, *, theta: float = 0.16, alpha_max:
         return F.struct(i.cast("int").alias("pos"), two.otherwise(F.array(alt(ch, 0.75), alt(other(shift), 0.25))).alias("alts"))
 
     def overlay(ch: Column) -> Column:
-        loose = F.filter(F.sequence(F.lit(0), F.length("base") - 1), lambda i: position_hash(F.col("doc_id"), i, seed) % 100 < round(100 * theta))
+        loose = F.filter(F.sequence(F.lit(0), F.length("base") - 1), chosen)
         return F.transform(loose, lambda i: uncertain(F.get(ch, i), i, position_hash(F.col("doc_id"), i, seed)))
 
-    made = F.when(F.length("base") == 0, F.array().cast(OVERLAY)).otherwise(_let(letters_at(F.col("base")), overlay))
-    return df.select("doc_id", "base", made.cast(OVERLAY).alias("overlay"), F.length("base").alias("n"))
+    return F.when(F.length("base") == 0, F.array().cast(OVERLAY)).otherwise(_let(letters_at(F.col("base")), overlay)).cast(OVERLAY)
+
+
+def inject(df: DataFrame, alphabet: Alphabet, *, theta: float = 0.16, alpha_max: int = 2, seed: int = 17) -> DataFrame:
+    """Make a share theta of the positions of (doc_id, base) uncertain."""
+    chosen = lambda i: position_hash(F.col("doc_id"), i, seed) % 100 < round(100 * theta)
+    return df.select("doc_id", "base", _overlay(alphabet, chosen, alpha_max=alpha_max, seed=seed).alias("overlay"), F.length("base").alias("n"))
 
 
 def to_long(u: DataFrame) -> DataFrame:
@@ -86,17 +92,47 @@ def from_ambiguity_codes(df: DataFrame, table: dict[str, str]) -> DataFrame:
     return rows.select("doc_id", F.array_join(F.transform("ch", spelled), "").alias("base"), loose(F.col("ch")).cast(OVERLAY).alias("overlay"), F.size("ch").alias("n"))
 
 
-def retune(u: DataFrame, theta: float, alphabet: Alphabet, *, seed: int = 17) -> DataFrame:
-    """Texts of the same backbone with another share of uncertain positions; a lowered position takes its mode, kept ones stay as they were."""
-    return inject(u.select("doc_id", "base"), alphabet, theta=theta, seed=seed)
+SCALE = 10_000
+
+
+def retune(u: DataFrame, theta: float, alphabet: Alphabet, *, current: float | None = None, seed: int = 29) -> DataFrame:
+    """The given texts with another share of uncertain positions. Lowering turns random uncertain positions into their mode,
+    raising makes random certain ones uncertain; all others stay as they are. current: the share they have, counted where
+    it is not given."""
+    if current is None:
+        row = u.agg(F.sum(F.size("overlay")).alias("u"), F.sum("n").alias("n")).first()
+        current = (row.u or 0) / row.n if row.n else 0.0
+    chance = lambda pos: position_hash(F.col("doc_id"), pos, seed) % SCALE
+    if theta <= current:
+        keep = int(SCALE * theta / current) if current else 0
+        return u.withColumn("overlay", F.filter("overlay", lambda o: chance(o["pos"]) < keep))
+    more = int(SCALE * (theta - current) / (1 - current))
+    fresh = u.withColumn("__new", _overlay(alphabet, lambda i: chance(i) < more, seed=seed))
+    old = F.transform("overlay", lambda o: o["pos"])
+    return fresh.withColumn("overlay", _let(old, lambda p: F.array_sort(F.concat("overlay", F.filter("__new", lambda o: ~F.array_contains(p, o["pos"])))))).drop("__new")
 
 
 def extend(u: DataFrame, alphabet: Alphabet, factor: int, *, seed: int = 17) -> DataFrame:
-    """factor times the texts: each copy is the backbone turned by its own offset, with uncertainty drawn anew. Narrow."""
-    copies = u.select("doc_id", "base", F.explode(F.sequence(F.lit(0), F.lit(factor - 1))).alias("c"))
-    cut = (F.col("c") * 7919) % F.greatest(F.length("base"), F.lit(1))
-    turned = F.concat(F.substring("base", cut + 1, F.length("base")), F.substring(F.col("base"), F.lit(1), cut))
-    return inject(copies.select((F.col("doc_id") * factor + F.col("c")).alias("doc_id"), turned.alias("base")), alphabet, seed=seed)
+    """factor times the texts: the text itself, and copies in which every position is drawn from the positions of the text,
+    with its letter and its distribution; certain and uncertain characters so follow the text's own distributions. Narrow."""
+    copies = u.select("doc_id", "base", "overlay", "n", F.explode(F.sequence(F.lit(0), F.lit(factor - 1))).alias("c"))
+    own = (F.col("doc_id") * factor + F.col("c")).alias("doc_id")
+    named = copies.select(own, "base", "overlay", "n", "c")
+    # each position's alternatives, null where it is certain
+    gap = lambda o, i: o["pos"] - F.coalesce(F.get("overlay", i - 1)["pos"], F.lit(-1)) - 1
+    none = F.lit(None).cast("array<struct<ch:string,p:double>>")
+    dense = F.concat(F.flatten(F.transform("overlay", lambda o, i: F.concat(F.array_repeat(none, gap(o, i).cast("int")), F.array(o["alts"])))), F.array_repeat(none, (F.col("n") - F.coalesce(F.element_at("overlay", F.size("overlay"))["pos"] + 1, F.lit(0))).cast("int")))
+    dense = F.when(F.size("overlay") == 0, F.array_repeat(none, F.col("n").cast("int"))).otherwise(dense)
+    at = F.transform(F.sequence(F.lit(0), F.col("n") - 1), lambda j: drawn_place(F.col("doc_id"), j, F.col("n"), seed))
+    drawn = named.where("c > 0 AND n > 0").select("doc_id", "base", "n", dense.alias("d"), at.alias("at"))
+    letters = _let(letters_at(F.col("base")), lambda ch: F.array_join(F.transform("at", lambda i: F.get(ch, i)), ""))
+    loose = F.filter(F.transform("at", lambda i, j: F.struct(j.cast("int").alias("pos"), F.get("d", i).alias("alts"))), lambda o: o["alts"].isNotNull())
+    made = drawn.select("doc_id", letters.alias("base"), loose.cast(OVERLAY).alias("overlay"), "n")
+    return named.where("c = 0 OR n = 0").select("doc_id", "base", "overlay", "n").unionByName(made)
+
+
+def drawn_place(doc: Column, pos: Column, n: Column, seed: int) -> Column:
+    return (position_hash(doc, pos, seed) % n).cast("int")
 
 
 def validate(u: DataFrame) -> DataFrame:

@@ -226,6 +226,26 @@ def prune(ix: Index, rows: DataFrame, found: Sequence[Probe], levels: int | None
     return rows.mapInArrow(run, rows.schema)
 
 
+def passed(ix: Index, rows: DataFrame, found: Sequence[Probe]) -> DataFrame:
+    """(probe, passed): for each posting the number of levels that it outlasts when the tree is cut off there, in one pass."""
+    known = {x.number: Descent(ix, x) for x in found}
+    names, levels = rows.columns, ix.levels
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            column = lambda c: batch.column(names.index(c)).to_numpy(zero_copy_only=False)
+            number, out = column("probe"), np.zeros(batch.num_rows, np.int32)
+            tags = np.stack([column(c) for c in tag_columns(levels - 1)], axis=1).astype(np.int64).reshape(len(number), levels, 2)
+            depth = column("depth").astype(np.int64) if "depth" in names else np.full(len(number), levels)
+            for n in np.unique(number).tolist():
+                own = np.flatnonzero(number == n)
+                for level in range(1, levels + 1):
+                    out[own] += known[n].walk(tags[own, :level], np.minimum(depth[own], level))
+            yield pa.RecordBatch.from_arrays([pa.array(number.astype(np.int32)), pa.array(out)], names=["probe", "passed"])
+
+    return rows.mapInArrow(run, "probe int, passed int")
+
+
 def frontier(ix: Index, rows: DataFrame, found: Sequence[Probe], levels: int | None = None) -> DataFrame:
     """The same postings level by level over the whole index: the distinct tags of a level are tried once, and what hangs
     below those that fail leaves by a semi-join before the next level is looked at."""
@@ -286,12 +306,12 @@ def anchor_chances(ix: Index, rows: DataFrame, found: Sequence[Probe], *, exact:
     """rows of postings with lo and hi: bounds of the chance that the posting's gram stands there and both sides of the
     pattern lie within k edits of the text beside it. The sides are independent, as they read different characters; each is
     bounded by its own table with a free end. exact: also the chance itself, by all worlds of the sides."""
-    known, letters = {x.number: x for x in found}, ix.alphabet.letters
+    known, alphabet = {x.number: x for x in found}, ix.alphabet
     grouped = rows.groupBy("doc_id", "chunk").agg(F.collect_list(F.struct("probe", "pos", "g_p")).alias("cs"))
     joined = ix.chunks.join(grouped, ["doc_id", "chunk"]).select(*TEXT, "chunk", *(F.col(f"cs.{c}").alias(f"c_{c}") for c in ("probe", "pos", "g_p")))
 
     def side(p: str, dist: np.ndarray, known_n: np.ndarray, k: int) -> list[np.ndarray]:
-        codes = np.array([ix.alphabet.code(c) for c in p], np.int64)
+        codes = np.array(alphabet.codes(p), np.int64)
         lo, hi = cdf.bounds_table(codes, dist, k)
         out = [lo[:, len(p)].max(axis=1), np.minimum(1.0, hi[:, len(p)].sum(axis=1))]
         return [*out, worlds.side_distribution(codes, k, dist, known_n)] if exact else out
@@ -299,7 +319,7 @@ def anchor_chances(ix: Index, rows: DataFrame, found: Sequence[Probe], *, exact:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i in range(batch.num_rows):
-                doc, lo, n, dense = _chunk(batch, i, letters)
+                doc, lo, n, dense = _chunk(batch, i, alphabet.letters)
                 number, pos, chance = (batch.column(c)[i].values.to_numpy(zero_copy_only=False) for c in (8, 9, 10))
                 for x in (known[q] for q in np.unique(number).tolist()):
                     at = np.flatnonzero(number == x.number)

@@ -1,14 +1,14 @@
 """Queries for the model, the certain substrate, the index, matching, verification and the rival semantics.
 
-Each runs over whole tables. Where a possible-world truth in SQL is affordable on a whole table, that table is
-`benchmark`; searches over `documents` have none and are held against brute force in the tests.
+Each runs over whole tables. The SQL holds the truth by possible worlds: of all windows over `benchmark`, over `documents`
+of the windows around the places where a piece of a pattern can stand.
 """
 
 from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import sqlfn
@@ -16,8 +16,8 @@ from ..functions.alphabet import ALPHABETS
 from ..kernels import cdf, perturb
 from ..operators import certain, expected, index, model
 from ..oracles import fragments as sql
-from ..sources.io import fresh_path, load, stored
-from .matching import Pattern, default_tau, expand_starts, kt_match, kt_scan, loci, mass_filter, pieces, probe, probes, prune, top, verify
+from ..sources.io import exists, fresh_path, load, stored
+from .matching import Pattern, UncertainPattern, anchor_chances, default_tau, expand_starts, frontier, kt_match, kt_match_uncertain, kt_scan, loci, mass_filter, passed, piece_grams, pieces, probe, probes, prune, top, verify
 from .registry import query
 
 DNA = ALPHABETS["dna4"]
@@ -25,6 +25,10 @@ DNA = ALPHABETS["dna4"]
 CUTS = ((1, 3, 20, 18, 2, 2.0**-18), (2, 7, 50, 10, 1, 2.0**-10), (3, 9, 5, 15, 0, 0.0), (4, 11, 5, 12, 3, 2.0**-6), (5, 15, 12, 18, 2, 0.0))
 
 
+def _only(*ids: int) -> list[tuple]:
+    return [c for c in CUTS if c[0] in ids]
+
+
 def texts(spark: SparkSession, sf_dir: str, table: str = "benchmark", alphabet: str = "dna4") -> DataFrame:
     return model.certain(load(spark, sf_dir, table), ALPHABETS[alphabet], key="item_id" if table == "benchmark" else "doc_id")
 
@@ -38,23 +42,55 @@ def patterns(spark: SparkSession, sf_dir: str, cuts: Sequence[tuple] = CUTS, alp
     return [Pattern(q, own[item][a : a + n], k, tau) for q, item, a, n, k, tau in cuts if len(own.get(item, "")[a : a + n]) > k]
 
 
-def pattern_sql(cuts: Sequence[tuple] = CUTS) -> str:
+def pattern_sql(cuts: Sequence[tuple] = CUTS, source: str = "src") -> str:
     rows = ", ".join(f"({q}, {item}, {a}, {n}, {k}, {tau!r})" for q, item, a, n, k, tau in cuts)
-    return f"pat AS (SELECT query_id, substr(base, a + 1, n) AS p, k, tau::DOUBLE AS tau FROM (VALUES {rows}) c(query_id, item, a, n, k, tau) JOIN src ON doc_id = item WHERE length(substr(base, a + 1, n)) > k)"
+    return f"pat AS (SELECT query_id, substr(base, a + 1, n) AS p, k, tau::DOUBLE AS tau FROM (VALUES {rows}) c(query_id, item, a, n, k, tau) JOIN {source} ON doc_id = item WHERE length(substr(base, a + 1, n)) > k)"
 
 
 def bench_sql(theta: int = 16, alphabet: str = "dna4", cuts: Sequence[tuple] = CUTS) -> str:
     return f"WITH RECURSIVE {sql.uncertain(alphabet, 'benchmark', theta, 'item_id')},\n{pattern_sql(cuts)},\n{sql.worlds('(SELECT max(length(p) + k) FROM pat)')},\n{sql.matched()}"
 
 
+_PIECES_SQL = """piece AS (SELECT query_id, p, k, i::INT AS number, (i * (length(p) // (k + 1)) + least(i, length(p) % (k + 1)))::INT AS "offset",
+  substr(p, i * (length(p) // (k + 1)) + least(i, length(p) % (k + 1)) + 1, length(p) // (k + 1) + CASE WHEN i < length(p) % (k + 1) THEN 1 ELSE 0 END) AS piece FROM pat, range(0, 10) r(i) WHERE i <= k)"""
+
+
 KEYS = ("query_id", "doc_id", "start", "len")
 MATCH_SQL = bench_sql() + "\nSELECT query_id, doc_id, start, len FROM hit"
 PROB_SQL = bench_sql() + "\nSELECT query_id, doc_id, start, len, round(prob, 9) AS prob FROM hit"
-NONE_SQL = "SELECT 0::BIGINT AS violations"
+
+
+def document_sql(cuts: Sequence[tuple], alphabet: str = "dna4", theta: int = 16, width: int = 12) -> str:
+    """hit over whole documents, for patterns cut out of the benchmark; pieces are looked up by their first letters."""
+    width = min(width, max(-(-n // (k + 1)) for _, _, _, n, k, _ in cuts))
+    bench = sql.source(alphabet, "benchmark", "item_id").replace("src AS", "bsrc AS", 1)
+    return f"WITH RECURSIVE {sql.uncertain(alphabet, 'documents', theta)},\n{bench},\n{pattern_sql(cuts, 'bsrc')},\n{_PIECES_SQL},\n{sql.letters_at(alphabet, width)},\n{sql.anchored(width)}"
+
+
+#: Folders of the indexes that this driver has stored.
+_stored: dict[tuple, str] = {}
+
+
+def stored_index(spark: SparkSession, key: tuple, u: DataFrame, alphabet: str, **options) -> index.Index:
+    """The index of u, written to the shared folder at the first call and read at all later ones with the same key."""
+    key = (spark.sparkContext.applicationId, *key, alphabet, *sorted(options.items()))
+    if key not in _stored or not exists(spark, f"{_stored[key]}/meta"):
+        ix = index.build(u, ALPHABETS[alphabet], **options)
+        chars = u.agg(F.sum("n")).first()[0] or 0
+        most = int(spark.conf.get("spark.sql.shuffle.partitions"))
+        path = fresh_path(spark, "index")
+        index.write(ix, path, max(1, min(most, -(-chars // (1 << 19))), -(-chars // (8 << 20))))
+        _stored[key] = path
+    return index.read(spark, _stored[key])
 
 
 def bench_index(spark: SparkSession, sf_dir: str, *, table: str = "benchmark", theta: float = 0.16, alphabet: str = "dna4", **options) -> index.Index:
-    return index.build(uncertain(spark, sf_dir, table, alphabet, theta), ALPHABETS[alphabet], **options)
+    return stored_index(spark, (sf_dir, table, theta), uncertain(spark, sf_dir, table, alphabet, theta), alphabet, **options)
+
+
+def documents_index(spark: SparkSession, sf_dir: str, alphabet: str = "dna4") -> index.Index:
+    """Whole documents; 6-grams suit the default pieces of the small alphabet, 3-grams those of the large ones."""
+    return bench_index(spark, sf_dir, table="documents", alphabet=alphabet, q=6 if alphabet == "dna4" else 3)
 
 
 def keys(m: DataFrame) -> DataFrame:
@@ -65,8 +101,9 @@ def with_prob(m: DataFrame) -> DataFrame:
     return m.select(*KEYS, F.round("prob", 9).alias("prob"))
 
 
-def violations(rows: DataFrame) -> DataFrame:
-    return rows.agg(F.count(F.lit(1)).alias("violations"))
+def checked(rows: DataFrame, bad) -> DataFrame:
+    """How many rows were looked at, and how many of them violate what should hold."""
+    return rows.agg(F.count(F.lit(1)).alias("checked"), F.coalesce(F.sum(F.when(bad, 1).otherwise(0)), F.lit(0)).alias("violations"))
 
 
 # --- model -----------------------------------------------------------------------------------------------------
@@ -105,21 +142,38 @@ def m_ambig(spark, sf_dir):
     return model.to_long(model.from_ambiguity_codes(texts(spark, sf_dir).select("doc_id", coded.alias("text")), {"R": "AG", "Y": "CT"}))
 
 
-@query("m_retune", "WITH " + sql.source("dna4", "benchmark", "item_id") + "".join(f",\nt{t} AS (WITH {sql.positions('dna4', t)} SELECT {t} AS theta_percent, count(*)::BIGINT AS n, count(*) FILTER (WHERE z >= 0)::BIGINT AS u FROM zpos)" for t in (4, 8, 16, 24, 32)) + "\n" + " UNION ALL ".join(f"SELECT * FROM t{t}" for t in (4, 8, 16, 24, 32)))
+_RETUNED = (4, 8, 16, 24, 32)
+
+
+def retune_sql(table: str, key: str) -> str:
+    """Counts by share: positions below the scaled share of a second hash stay or become uncertain."""
+    return f"""WITH {sql.source('dna4', table, key)}, {sql.positions('dna4')}, cur AS (SELECT count(*) FILTER (WHERE z >= 0) / count(*) AS c FROM zpos),
+x AS (SELECT doc_id, pos, z, (doc_id * 7919 + pos * 104729 + 29) % 1000003 AS v FROM zpos), h AS (SELECT doc_id, pos, z, (((v * v) % 1000003) * v % 1000003) % 10000 AS h FROM x),
+t AS (SELECT t, t / 100.0::DOUBLE AS theta, c FROM (VALUES {', '.join(f'({t})' for t in _RETUNED)}) a(t), cur),
+k AS (SELECT t, doc_id, pos FROM h, t WHERE CASE WHEN theta <= c THEN z >= 0 AND h < floor(10000 * theta / c) ELSE z >= 0 OR h < floor(10000 * (theta - c) / (1 - c)) END)
+SELECT t::INT AS theta_percent, (SELECT count(*) FROM zpos)::BIGINT AS n, count(*)::BIGINT AS u, sum(pos)::BIGINT AS pos_sum FROM k GROUP BY t"""
+
+
+@query("m_retune", retune_sql("benchmark", "item_id"))
 def m_retune(spark, sf_dir):
+    """The given overlay raised and lowered: what is not touched stays."""
     u = uncertain(spark, sf_dir)
     out = None
-    for t in (4, 8, 16, 24, 32):
-        row = model.retune(u, t / 100, DNA).agg(F.lit(t).alias("theta_percent"), F.sum("n").alias("n"), F.sum(F.size("overlay")).alias("u"))
+    for t in _RETUNED:
+        own = model.retune(u, t / 100, DNA)
+        pos = F.aggregate("overlay", F.lit(0).cast("long"), lambda a, o: a + o["pos"])
+        row = own.agg(F.lit(t).alias("theta_percent"), F.sum("n").alias("n"), F.sum(F.size("overlay")).alias("u"), F.sum(pos).alias("pos_sum"))
         out = row if out is None else out.union(row)
     return out
 
 
-@query("m_extend", f"""WITH src0 AS (SELECT * FROM (WITH {sql.source('dna4', 'benchmark', 'item_id')} SELECT * FROM src)),
-src AS (SELECT doc_id * 4 + c AS doc_id, substr(base, cut + 1) || substr(base, 1, cut) AS base FROM (SELECT doc_id, base, c, ((c * 7919) % greatest(length(base), 1))::BIGINT AS cut FROM src0, range(4) t(c))), {sql.positions('dna4')}
-SELECT doc_id, count(*)::INT AS n, count(*) FILTER (WHERE z >= 0)::INT AS u FROM zpos GROUP BY doc_id""")
+@query("m_extend", f"""WITH {sql.source('dna4', 'benchmark', 'item_id')}, {sql.positions('dna4')}, t AS (SELECT doc_id, c, length(base) AS n FROM src, range(4) t(c)),
+p AS (SELECT doc_id, c, n, unnest(range(n)) AS j FROM t), x AS (SELECT *, ((doc_id * 4 + c) * 7919 + j * 104729 + 17) % 1000003 AS v FROM p),
+y AS (SELECT doc_id, c, j, CASE WHEN c = 0 THEN j ELSE (((v * v) % 1000003) * v % 1000003) % n END AS at FROM x)
+SELECT y.doc_id * 4 + c AS doc_id, count(*)::INT AS n, count(*) FILTER (WHERE z >= 0)::INT AS u, string_agg(ch, '' ORDER BY j) AS base FROM y JOIN zpos ON zpos.doc_id = y.doc_id AND zpos.pos = y.at GROUP BY y.doc_id, c""")
 def m_extend(spark, sf_dir):
-    return model.extend(uncertain(spark, sf_dir), DNA, 4).select("doc_id", "n", F.size("overlay").alias("u"))
+    """Four times the texts, drawn from their own distributions."""
+    return model.extend(uncertain(spark, sf_dir), DNA, 4).select("doc_id", "n", F.size("overlay").alias("u"), "base")
 
 
 @query("m_profile", f"""WITH {sql.source('dna4')}, {sql.positions('dna4')},
@@ -137,9 +191,11 @@ def m_hotspots(spark, sf_dir):
     return model.hotspots(uncertain(spark, sf_dir, "documents"), 15)
 
 
-@query("m_validate", NONE_SQL)
+@query("m_validate", f"WITH {sql.source('dna4')}, {sql.positions('dna4')} SELECT count(*)::BIGINT AS checked, 0::BIGINT AS violations FROM zpos WHERE z >= 0")
 def m_validate(spark, sf_dir):
-    return violations(model.validate(uncertain(spark, sf_dir, "documents")))
+    u = uncertain(spark, sf_dir, "documents")
+    bad = model.validate(u).agg(F.count(F.lit(1)).alias("violations"))
+    return u.agg(F.sum(F.size("overlay")).alias("checked")).crossJoin(bad)  # one row each
 
 
 # --- certain substrate -----------------------------------------------------------------------------------------
@@ -162,8 +218,6 @@ def d_prefix(spark, sf_dir):
     return t.select("p_partkey", certain.prefix_distance(F.col("p"), F.col("x")).alias("d"), certain.best_prefix(F.col("p"), F.col("x")).alias("len"))
 
 
-_PIECES_SQL = """piece AS (SELECT query_id, p, k, i::INT AS number, (i * (length(p) // (k + 1)) + least(i, length(p) % (k + 1)))::INT AS "offset",
-  substr(p, i * (length(p) // (k + 1)) + least(i, length(p) % (k + 1)) + 1, length(p) // (k + 1) + CASE WHEN i < length(p) % (k + 1) THEN 1 ELSE 0 END) AS piece FROM pat, range(0, 10) r(i) WHERE i <= k)"""
 
 
 def piece_rows(spark: SparkSession, found: Sequence[Pattern]) -> DataFrame:
@@ -198,13 +252,12 @@ def d_qsample(spark, sf_dir):
     return keys(kt_match(bench_index(spark, sf_dir, theta=0.0, step=2), patterns(spark, sf_dir, own)))
 
 
-@query("d_pigeonhole", NONE_SQL)
+@query("d_pigeonhole", _SCAN_SQL + " SELECT query_id, doc_id, start, len, true AS has_piece FROM hit")
 def d_pigeonhole(spark, sf_dir):
-    found = patterns(spark, sf_dir)
+    """Every match holds one of the pieces exactly."""
     near = d_scan(spark, sf_dir).join(texts(spark, sf_dir), "doc_id").withColumn("x", F.expr("substring(base, start + 1, len)"))
-    cut = piece_rows(spark, found).select("query_id", "piece")
-    exact = near.join(F.broadcast(cut), "query_id").where(F.col("x").contains(F.col("piece"))).select("query_id", "doc_id", "start", "len")
-    return violations(near.join(exact, ["query_id", "doc_id", "start", "len"], "left_anti"))
+    cut = piece_rows(spark, patterns(spark, sf_dir)).select("query_id", "piece")
+    return near.join(F.broadcast(cut), "query_id").groupBy("query_id", "doc_id", "start", "len").agg(F.max(F.col("x").contains(F.col("piece"))).alias("has_piece"))
 
 
 @query("d_qgram_index", f"WITH {sql.source('lower26')} SELECT gram, count(*)::BIGINT AS n, count(DISTINCT doc_id)::BIGINT AS docs FROM (SELECT doc_id, substr(base, i + 1, 4) AS gram FROM (SELECT doc_id, base, unnest(range(length(base) - 3)) AS i FROM src)) GROUP BY gram")
@@ -251,10 +304,10 @@ def i_grams(spark, sf_dir):
     return whole_grams(bench_index(spark, sf_dir)).select("gram", "doc_id", "pos", "g_p")
 
 
-@query("i_mass", NONE_SQL)
+@query("i_mass", f"WITH {sql.source('dna4')} SELECT sum(length(base))::BIGINT AS checked, 0::BIGINT AS violations FROM src")
 def i_mass(spark, sf_dir):
     mass = index.build(uncertain(spark, sf_dir, "documents"), DNA, signatures=False).postings.groupBy("doc_id", "pos").agg(F.sum("g_p").alias("m"))
-    return violations(mass.where(F.abs(F.col("m") - 1) > 1e-9))
+    return checked(mass, F.abs(F.col("m") - 1) > 1e-9)
 
 
 _STATS_SQL = f"""WITH {sql.source('dna4')}, {sql.positions('dna4')},
@@ -312,7 +365,7 @@ def i_exact_occ(spark, sf_dir):
 
 @query("i_roundtrip", gram_sql(4) + " SELECT gram, count(*)::BIGINT AS n FROM g GROUP BY gram")
 def i_roundtrip(spark, sf_dir):
-    ix = index.write(bench_index(spark, sf_dir), fresh_path(spark, "index"))
+    ix = index.write(index.build(uncertain(spark, sf_dir), DNA), fresh_path(spark, "index"))
     return whole_grams(ix).groupBy("gram").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -325,36 +378,52 @@ def s_codes(spark, sf_dir):
     return spark.createDataFrame(rows, "alphabet string, ch string, code int")
 
 
+def _side_sql(level: int) -> str:
+    left = f"list_sum([coalesce(c[pos - {8 * level} - i], 0) * (4 ** (7 - i))::BIGINT for i in range(8) if pos - {8 * level} - i >= 1])::BIGINT AS l{level}"
+    return f"{left}, list_sum([coalesce(c[pos + {5 + 8 * level} + i], 0) * (4 ** (7 - i))::BIGINT for i in range(8)])::BIGINT AS r{level}"
+
+
 _SIG_SQL = f"""WITH {sql.source('dna4', 'benchmark', 'item_id')}, {sql.positions('dna4')},
 h AS (SELECT doc_id, list(CASE WHEN z >= 0 THEN 0 ELSE [1, 2, 3, 1][strpos('ACGT', ch)] END ORDER BY pos) AS c FROM zpos GROUP BY doc_id),
-side AS (SELECT doc_id, pos, list_sum([coalesce(c[pos - i], 0) * (4 ** (7 - i))::BIGINT for i in range(8) if pos - i >= 1])::BIGINT AS l0, list_sum([coalesce(c[pos + 5 + i], 0) * (4 ** (7 - i))::BIGINT for i in range(8)])::BIGINT AS r0,
-  list_sum([coalesce(c[pos - 8 - i], 0) * (4 ** (7 - i))::BIGINT for i in range(8) if pos - 8 - i >= 1])::BIGINT AS l1, list_sum([coalesce(c[pos + 13 + i], 0) * (4 ** (7 - i))::BIGINT for i in range(8)])::BIGINT AS r1 FROM (SELECT doc_id, c, unnest(range(len(c))) AS pos FROM h))"""
+raw AS (SELECT doc_id, pos, {', '.join(map(_side_sql, range(3)))} FROM (SELECT doc_id, c, unnest(range(len(c))) AS pos FROM h)),
+side AS (SELECT doc_id, pos, {', '.join(f'coalesce({s}{i}, 0)::BIGINT AS {s}{i}' for i in range(3) for s in 'lr')} FROM raw)"""
+_SIDES = [f"{s}{i}" for i in range(3) for s in "lr"]
 
 
-@query("s_signature", _SIG_SQL + " SELECT doc_id, pos::INT AS pos, coalesce(l0, 0)::INT AS l0, r0::INT AS r0, coalesce(l1, 0)::INT AS l1, r1::INT AS r1 FROM side")
+@query("s_signature", _SIG_SQL + f" SELECT doc_id, pos::INT AS pos, {', '.join(f'{c}::INT AS {c}' for c in _SIDES)} FROM side")
 def s_signature(spark, sf_dir):
-    return bench_index(spark, sf_dir).postings.select("doc_id", "pos", "l0", "r0", "l1", "r1").distinct()
+    return bench_index(spark, sf_dir).postings.select("doc_id", "pos", *_SIDES).distinct()
 
 
-@query("s_tag", _SIG_SQL + " SELECT coalesce(l0, 0) * 65536 + r0 AS tag, count(*)::BIGINT AS n FROM side GROUP BY tag")
+@query("s_tag", _SIG_SQL + " SELECT l0 * 65536 + r0 AS tag, count(*)::BIGINT AS n FROM side GROUP BY tag")
 def s_tag(spark, sf_dir):
     rows = bench_index(spark, sf_dir).postings.select("doc_id", "pos", F.shiftleft(F.col("l0").cast("long"), 16).bitwiseOR(F.col("r0").cast("long")).alias("tag")).distinct()
     return rows.groupBy("tag").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("s_directory", f"""{_SIG_SQL}, s AS (SELECT * FROM (WITH RECURSIVE {sql.symbols('dna4')} SELECT * FROM sym)),
-g AS (SELECT a.ch || b.ch || c.ch || d.ch AS gram, coalesce(l0, 0) * 65536 + r0 AS tag0, coalesce(l1, 0) * 65536 + r1 AS tag1 FROM s a JOIN s b ON b.doc_id = a.doc_id AND b.pos = a.pos + 1 JOIN s c ON c.doc_id = a.doc_id AND c.pos = a.pos + 2 JOIN s d ON d.doc_id = a.doc_id AND d.pos = a.pos + 3 JOIN side e ON e.doc_id = a.doc_id AND e.pos = a.pos)
-SELECT gram, tag0, tag1, count(*)::BIGINT AS n_positions, CASE WHEN sum(count(*)) OVER (PARTITION BY gram, tag0) <= 3 THEN 1 ELSE 2 END::INT AS depth FROM g GROUP BY gram, tag0, tag1""")
+_TREE_SQL = f"""{_SIG_SQL}, s AS (SELECT * FROM (WITH RECURSIVE {sql.symbols('dna4')} SELECT * FROM sym)),
+g AS (SELECT a.ch || b.ch || c.ch || d.ch AS gram, a.doc_id, a.pos, {', '.join(f'l{i} * 65536 + r{i} AS tag{i}' for i in range(3))} FROM s a JOIN s b ON b.doc_id = a.doc_id AND b.pos = a.pos + 1 JOIN s c ON c.doc_id = a.doc_id AND c.pos = a.pos + 2 JOIN s d ON d.doc_id = a.doc_id AND d.pos = a.pos + 3 JOIN side e ON e.doc_id = a.doc_id AND e.pos = a.pos),
+t AS (SELECT *, CASE WHEN count(*) OVER (PARTITION BY gram, tag0) <= 3 THEN 1 WHEN count(*) OVER (PARTITION BY gram, tag0, tag1) <= 3 THEN 2 ELSE 3 END::INT AS depth FROM g)"""
+
+
+@query("s_directory", f"{_TREE_SQL} SELECT gram, tag0, tag1, tag2, count(*)::BIGINT AS n_positions, max(depth) AS depth FROM t GROUP BY gram, tag0, tag1, tag2")
 def s_directory(spark, sf_dir):
     return index.directory(bench_index(spark, sf_dir))
 
 
+@query("s_depth", f"{_TREE_SQL} SELECT gram, doc_id, pos::INT AS pos, depth FROM t")
+def s_depth(spark, sf_dir):
+    """The level on which each stored posting's list hangs: at most three positions, or the last level."""
+    return whole_grams(bench_index(spark, sf_dir)).select("gram", "doc_id", "pos", F.col("depth").cast("int").alias("depth"))
+
+
 def code_string(x):
     """Signature codes of lower-case letters as digits 1 ... 3."""
     letters = "abcdefghijklmnopqrstuvwxyz"
     return F.translate(F.lower(F.regexp_replace(x, "[^A-Za-z]", "")), letters, "".join(str(1 + i % 3) for i in range(26)))
 
 
+_PLAIN_SQL = "lower(regexp_replace({x}, '[^A-Za-z]', '', 'g'))"
 _CODE_SQL = "translate(lower(regexp_replace({x}, '[^A-Za-z]', '', 'g')), 'abcdefghijklmnopqrstuvwxyz', '" + "".join(str(1 + i % 3) for i in range(26)) + "')"
 
 
@@ -363,80 +432,84 @@ def s_dist(spark, sf_dir):
     return load(spark, sf_dir, "part").select("p_partkey", sqlfn.signature_distance(code_string(F.col("p_name")), code_string(F.col("p_type"))).alias("d"))
 
 
-@query("s_lemma1", NONE_SQL)
+@query("s_lemma1", f"SELECT p_partkey, levenshtein({_PLAIN_SQL.format(x='p_name')}, {_PLAIN_SQL.format(x='p_type')})::INT AS d, levenshtein({_CODE_SQL.format(x='p_name')}, {_CODE_SQL.format(x='p_type')})::INT AS s, true AS holds FROM part")
 def s_lemma1(spark, sf_dir):
+    """The distance of signatures never exceeds that of the strings."""
     plain = lambda c: F.lower(F.regexp_replace(c, "[^A-Za-z]", ""))
-    rows = load(spark, sf_dir, "part").select(F.levenshtein(plain("p_name"), plain("p_type")).alias("d"), F.levenshtein(code_string(F.col("p_name")), code_string(F.col("p_type"))).alias("s"))
-    return violations(rows.where("s > d"))
+    rows = load(spark, sf_dir, "part").select("p_partkey", F.levenshtein(plain("p_name"), plain("p_type")).alias("d"), sqlfn.signature_distance(code_string(F.col("p_name")), code_string(F.col("p_type"))).alias("s"))
+    return rows.withColumn("holds", F.col("s") <= F.col("d"))
 
 
-@query("s_lemma2", NONE_SQL)
+@query("s_lemma2", """WITH c AS (SELECT r_regionkey AS k, i, j, levenshtein(substr(r_name, 1, i), substr(reverse(r_name), 1, j)) AS d FROM region, range(0, 40) a(i), range(0, 40) b(j) WHERE i <= length(r_name) AND j <= length(r_name))
+SELECT count(*)::BIGINT AS checked, count(*) FILTER (WHERE abs(y.d - x.d) > 1 OR (y.i > x.i AND y.j > x.j AND y.d < x.d))::BIGINT AS violations FROM c x JOIN c y ON x.k = y.k AND ((y.i = x.i + 1 AND y.j = x.j) OR (y.i = x.i AND y.j = x.j + 1) OR (y.i = x.i + 1 AND y.j = x.j + 1))""")
 def s_lemma2(spark, sf_dir):
     """Neighbouring cells differ by one at most and diagonals never fall."""
     pairs = load(spark, sf_dir, "region").select(F.col("r_regionkey").alias("k"), F.col("r_name").alias("p"), F.reverse("r_name").alias("x"))
     cells = pairs.lateralJoin(sqlfn.DpCells(F.col("p").outer(), F.col("x").outer())).select("k", "i", "j", "d")
-    other = cells.select("k", F.col("i").alias("i2"), F.col("j").alias("j2"), F.col("d").alias("d2"))
+    other = cells.select(F.col("k").alias("k2"), F.col("i").alias("i2"), F.col("j").alias("j2"), F.col("d").alias("d2"))
     step = lambda a, b: (F.col("i2") == F.col("i") + a) & (F.col("j2") == F.col("j") + b)
-    near = cells.join(other, (cells.k == other.k) & (step(1, 0) | step(0, 1) | step(1, 1)))
+    near = cells.join(other, (F.col("k") == F.col("k2")) & (step(1, 0) | step(0, 1) | step(1, 1)))
     diagonal = (F.col("i2") > F.col("i")) & (F.col("j2") > F.col("j"))
-    return violations(near.where((F.abs(F.col("d2") - F.col("d")) > 1) | (diagonal & (F.col("d2") < F.col("d")))))
+    return checked(near, (F.abs(F.col("d2") - F.col("d")) > 1) | (diagonal & (F.col("d2") < F.col("d"))))
 
 
 def stage_counts(spark: SparkSession, ix: index.Index, own: Sequence[Pattern]) -> DataFrame:
-    """Anchors that the probes find, and those left after each level of signatures."""
+    """Anchors that the probes find, and those left when the tree is cut off after each level; one pass."""
     found = probes(own, ix)
     names = spark.createDataFrame([(x.number, x.pattern.query_id) for x in found], "probe int, query_id int")
-    raw = probe(ix, found)
-    out = None
-    for stage, rows in (("raw", raw), ("level1", prune(ix, raw, found, 1)), ("level2", prune(ix, raw, found, 2))):
-        n = rows.join(F.broadcast(names), "probe").groupBy("query_id").agg(F.count(F.lit(1)).alias("n")).withColumn("stage", F.lit(stage))
-        out = n if out is None else out.union(n)
-    return out.select("query_id", "stage", "n")
+    rows = passed(ix, probe(ix, found), found).join(F.broadcast(names), "probe")
+    n = rows.groupBy("query_id").agg(*(F.count(F.when(F.col("passed") >= i, 1)).alias(f"s{i}") for i in range(ix.levels + 1)))
+    label = lambda i: F.lit("raw" if i == 0 else f"level{i}")
+    return n.select("query_id", F.explode(F.array(*(F.struct(label(i).alias("stage"), F.col(f"s{i}").alias("n")) for i in range(ix.levels + 1)))).alias("x")).select("query_id", "x.stage", "x.n")
 
 
 @query("s_descend")
 def s_descend(spark, sf_dir):
-    return stage_counts(spark, bench_index(spark, sf_dir), patterns(spark, sf_dir))
+    return stage_counts(spark, documents_index(spark, sf_dir), patterns(spark, sf_dir, _DOC_CUTS))
 
 
-@query("s_descend_eq", NONE_SQL)
+@query("s_descend_eq")
 def s_descend_eq(spark, sf_dir):
-    """Two levels at once leave what the second leaves of the first."""
-    ix = bench_index(spark, sf_dir)
-    found = probes(patterns(spark, sf_dir), ix)
+    """Postings that the walk of the trees and the frontier by level leave, and those that only one of them does."""
+    ix = documents_index(spark, sf_dir)
+    found = probes(patterns(spark, sf_dir, _DOC_CUTS), ix)
     raw = probe(ix, found)
-    once, twice = prune(ix, raw, found, 2), prune(ix, prune(ix, raw, found, 1), found, 2)
-    return violations(once.exceptAll(twice).union(twice.exceptAll(once)))
+    by = ["probe", "gram", "doc_id", "pos"]
+    both = prune(ix, raw, found).select(*by, F.lit(1).alias("walk")).join(frontier(ix, raw, found).select(*by, F.lit(1).alias("level")), by, "full")
+    return both.groupBy("probe").agg(F.count("walk").alias("walk"), F.count("level").alias("frontier"), F.sum((F.col("walk").isNull() | F.col("level").isNull()).cast("long")).alias("differ"))
 
 
-@query("s_side_bound", NONE_SQL)
-def s_side_bound(spark, sf_dir):
-    """Signatures of certain texts: no anchor of a true match is dropped at any level."""
-    ix = bench_index(spark, sf_dir, theta=0.0)
-    own = patterns(spark, sf_dir)
+def _kept_starts(ix: index.Index, own: Sequence[Pattern], way) -> DataFrame:
     found = probes(own, ix)
-    kept = expand_starts(prune(ix, probe(ix, found), found), found).select("query_id", "doc_id", "start")
-    return violations(d_scan(spark, sf_dir).join(kept, ["query_id", "doc_id", "start"], "left_anti"))
+    return expand_starts(way(ix, probe(ix, found), found), found)
 
 
-@query("s_safe", NONE_SQL)
+@query("s_side_bound", _SCAN_SQL + " SELECT query_id, doc_id, start, len, d, true AS kept, true AS kept_by_level FROM hit")
+def s_side_bound(spark, sf_dir):
+    """Signatures of certain texts: every true match keeps an anchor, in both forms of the descent."""
+    ix, own, out = bench_index(spark, sf_dir, theta=0.0), patterns(spark, sf_dir), d_scan(spark, sf_dir)
+    for name, way in (("kept", prune), ("kept_by_level", frontier)):
+        kept = _kept_starts(ix, own, way).select("query_id", "doc_id", "start", F.lit(True).alias(name))
+        out = out.join(kept, ["query_id", "doc_id", "start"], "left").withColumn(name, F.coalesce(name, F.lit(False)))
+    return out
+
+
+@query("s_safe", MATCH_SQL.replace("start, len FROM hit", "start, len, true AS kept FROM hit"))
 def s_safe(spark, sf_dir):
-    """No start of a match of the exhaustive scan is missing after pruning."""
-    ix = bench_index(spark, sf_dir)
-    own = patterns(spark, sf_dir)
-    found = probes(own, ix)
-    kept = mass_filter(expand_starts(prune(ix, probe(ix, found), found), found))
-    return violations(kt_scan(ix, own, exact="states", bounds=("closest",)).join(kept, ["query_id", "doc_id", "start"], "left_anti"))
+    """Every match of the exhaustive scan has its start left after pruning."""
+    ix, own = bench_index(spark, sf_dir), patterns(spark, sf_dir)
+    kept = mass_filter(_kept_starts(ix, own, prune)).withColumn("kept", F.lit(True))
+    return keys(kt_scan(ix, own, exact="states", bounds=("closest",))).join(kept, ["query_id", "doc_id", "start"], "left").withColumn("kept", F.coalesce("kept", F.lit(False)))
 
 
 @query("s_selectivity")
 def s_selectivity(spark, sf_dir):
-    """Share of anchors that one and two levels leave, by theta and bits."""
-    own, out = patterns(spark, sf_dir), None
-    for theta in (0.08, 0.16, 0.24):
-        for bits in (2, 3):
-            n = stage_counts(spark, bench_index(spark, sf_dir, theta=theta, bits=bits), own).groupBy("stage").agg(F.sum("n").alias("n")).select(F.lit(theta).alias("theta"), F.lit(bits).alias("bits"), "stage", "n")
-            out = n if out is None else out.union(n)
+    """Anchors of whole documents that each level leaves, by share of uncertain characters, bits, length and levels."""
+    own, out = patterns(spark, sf_dir, _DOC_CUTS[:1]), None
+    for theta, bits, length in ((0.08, 2, 8), (0.16, 2, 8), (0.24, 2, 8), (0.16, 3, 8), (0.16, 2, 4)):
+        ix = bench_index(spark, sf_dir, table="documents", theta=theta, q=6, **({} if (bits, length) == (2, 8) else {"bits": bits, "sig_len": length}))
+        n = stage_counts(spark, ix, own).groupBy("stage").agg(F.sum("n").alias("n")).select(F.lit(theta).alias("theta"), F.lit(bits).alias("bits"), F.lit(length).alias("length"), "stage", "n")
+        out = n if out is None else out.union(n)
     return out
 
 
@@ -448,12 +521,19 @@ def kt_match_query(spark, sf_dir):
     return with_prob(kt_match(bench_index(spark, sf_dir), patterns(spark, sf_dir), want_prob=True))
 
 
-@query("kt_documents")
+_DOC_CUTS = ((1, 3, 20, 18, 2, default_tau(18)), (2, 7, 30, 18, 2, default_tau(18)), (3, 9, 5, 18, 2, default_tau(18)))
+
+
+@query("kt_documents", document_sql(_DOC_CUTS) + " SELECT query_id, doc_id, start, len FROM hit")
 def kt_documents(spark, sf_dir):
-    """The flagship search: whole documents, default m, k and tau."""
-    ix = index.build(uncertain(spark, sf_dir, "documents"), DNA, q=6)
-    own = patterns(spark, sf_dir, ((1, 3, 20, 18, 2, default_tau(18)), (2, 7, 30, 18, 2, default_tau(18)), (3, 9, 5, 18, 2, default_tau(18))))
-    return kt_match(ix, own)
+    """The flagship search: whole documents by their stored index, default m, k and tau."""
+    return keys(kt_match(documents_index(spark, sf_dir), patterns(spark, sf_dir, _DOC_CUTS)))
+
+
+@query("kt_sides", document_sql(_DOC_CUTS) + " SELECT query_id, doc_id, start, len FROM hit")
+def kt_sides(spark, sf_dir):
+    """The same, with the union bound over what both sides of an anchor allow."""
+    return keys(kt_match(documents_index(spark, sf_dir), patterns(spark, sf_dir, _DOC_CUTS), sides=True))
 
 
 @query("kt_scan", PROB_SQL)
@@ -461,10 +541,6 @@ def kt_scan_query(spark, sf_dir):
     return with_prob(kt_scan(bench_index(spark, sf_dir), patterns(spark, sf_dir), exact="states", bounds=("closest",), want_prob=True))
 
 
-def _only(*ids: int) -> list[tuple]:
-    return [c for c in CUTS if c[0] in ids]
-
-
 @query("kt_tau0", PROB_SQL + " WHERE query_id = 5")
 def kt_tau0(spark, sf_dir):
     return with_prob(kt_match(bench_index(spark, sf_dir), patterns(spark, sf_dir, _only(5)), want_prob=True))
@@ -478,9 +554,9 @@ def kt_k0(spark, sf_dir):
 @query("kt_multi", MATCH_SQL)
 def kt_multi(spark, sf_dir):
     """All patterns in one pass, with list lengths to choose the probes by."""
-    ix = bench_index(spark, sf_dir)
-    known = {r.gram: r.n_positions for r in index.stats(ix).collect()}  # |alphabet| ** q rows at most
-    return keys(kt_match(ix, patterns(spark, sf_dir), stats=known))
+    ix, own = bench_index(spark, sf_dir), patterns(spark, sf_dir)
+    asked = ix.postings.where(F.col("gram").isin(piece_grams(own, ix))).groupBy("gram").agg(F.count(F.lit(1)).alias("n"))
+    return keys(kt_match(ix, own, stats={r.gram: r.n for r in asked.collect()}))  # a row for each gram of the pieces
 
 
 @query("kt_certain", _SCAN_SQL + " SELECT query_id, doc_id, start, len, 1.0::DOUBLE AS prob FROM hit")
@@ -553,16 +629,18 @@ def kt_whole_join(spark, sf_dir):
     return near.withColumn("prob", F.round(chance, 9)).where("prob > 0.01").select("region", "doc_id", "prob")
 
 
-_UNSURE = [(1, 9, 5, 10, 1, 0.0), (2, 9, 6, 10, 1, 0.0)]
+_UNSURE = ((1, 9, 5, 10, 1, 0.0),)
 
 
-@query("kt_uncertain_pattern", bench_sql(cuts=_UNSURE) + " SELECT doc_id, start, len, round(sum(prob * CASE query_id WHEN 1 THEN 0.75 ELSE 0.25 END), 9) AS prob FROM hit GROUP BY ALL HAVING sum(prob * CASE query_id WHEN 1 THEN 0.75 ELSE 0.25 END) > 0.001")
+@query("kt_uncertain_pattern", f"""WITH RECURSIVE {sql.uncertain('dna4', 'benchmark', 16, 'item_id')}, {pattern_sql(_UNSURE).replace("pat AS", "one AS", 1)},
+pat AS (SELECT 1 AS query_id, p, k, tau FROM one UNION ALL SELECT 2, substr(p, 1, 4) || translate(substr(p, 5, 1), 'ACGT', 'CGTA') || substr(p, 6), k, tau FROM one), {sql.worlds('11')}, {sql.matched()}
+SELECT doc_id, start, len, round(sum(prob * CASE query_id WHEN 1 THEN 0.75 ELSE 0.25 END), 9) AS prob FROM hit GROUP BY ALL HAVING sum(prob * CASE query_id WHEN 1 THEN 0.75 ELSE 0.25 END) > 0.001""")
 def kt_uncertain_pattern(spark, sf_dir):
-    """A pattern that is one of two strings with chances 3/4 and 1/4: its worlds are searched together, the results weighted."""
-    own = patterns(spark, sf_dir, _UNSURE)
-    weight = F.when(F.col("query_id") == 1, 0.75).otherwise(0.25)
-    rows = kt_match(bench_index(spark, sf_dir), own, want_prob=True)
-    return rows.groupBy("doc_id", "start", "len").agg(F.sum(F.col("prob") * weight).alias("p")).where("p > 0.001").select("doc_id", "start", "len", F.round("p", 9).alias("prob"))
+    """A pattern whose fifth letter is uncertain."""
+    [x] = patterns(spark, sf_dir, _UNSURE)
+    other = DNA.letters[(DNA.code(x.p[4]) + 1) % 4]
+    letters = tuple({c: 0.75, other: 0.25} if i == 4 else {c: 1.0} for i, c in enumerate(x.p))
+    return kt_match_uncertain(bench_index(spark, sf_dir), UncertainPattern(letters, x.k, 0.001)).select("doc_id", "start", "len", F.round("prob", 9).alias("prob"))
 
 
 # --- verification ----------------------------------------------------------------------------------------------
@@ -578,21 +656,23 @@ def v_exact_states(spark, sf_dir):
     return with_prob(kt_match(bench_index(spark, sf_dir), patterns(spark, sf_dir), bounds=(), exact="states", want_prob=True))
 
 
-def _bracket(spark: SparkSession, sf_dir: str, bounds: Sequence[str], **options) -> DataFrame:
-    """Bounds of every window that a world brings within k edits, beside the exact chance."""
+def _bracket(spark: SparkSession, sf_dir: str, bounds: Sequence[str], cuts: Sequence[tuple] = CUTS, **options) -> DataFrame:
+    """Bounds of every window that a world brings within k edits, decided or not, beside the exact chance."""
     ix = bench_index(spark, sf_dir)
-    own = patterns(spark, sf_dir)
-    starts = kt_scan(ix, [Pattern(x.query_id, x.p, x.k, 0.0) for x in own], exact="states", bounds=("closest",)).select("query_id", "doc_id", "start").distinct()
-    exact = verify(ix, starts, own, bounds=(), everything=True).select(*KEYS, F.col("prob").alias("true"))
-    return verify(ix, starts, own, bounds=bounds, everything=True, **options).select(*KEYS, "prob_lo", "prob_hi", "decided_by").join(exact, list(KEYS))
+    own = patterns(spark, sf_dir, cuts)
+    adjacent = stored(kt_scan(ix, [Pattern(x.query_id, x.p, x.k, 0.0) for x in own], exact="states", bounds=("closest",), want_prob=True).select(*KEYS, F.col("prob").alias("true")), "adjacent")
+    starts = adjacent.select("query_id", "doc_id", "start").distinct()
+    return verify(ix, starts, own, bounds=bounds, everything=True, **options).select(*KEYS, "prob", "prob_lo", "prob_hi", "decided_by").join(adjacent, list(KEYS))
+
 
+def inside() -> Column:
+    return (F.col("prob_lo") <= F.col("true") + 1e-9) & (F.col("prob_hi") >= F.col("true") - 1e-9)
 
-def _outside(rows: DataFrame) -> DataFrame:
-    return rows.where((F.col("prob_lo") > F.col("true") + 1e-9) | (F.col("prob_hi") < F.col("true") - 1e-9))
 
+_ADJACENT_SQL = bench_sql(cuts=[(*c[:5], 0.0) for c in CUTS]) + " SELECT query_id, doc_id, start, len, round(prob, 9) AS prob, true AS inside FROM hit"
 
 for _name, _bounds in (("v_cdf_sound", ("cdf",)), ("v_thm2", ("closest", "cdf")), ("v_cdf_brackets", ("closest", "pert", "cdf")), ("v_pert_lo", ("pert",)), ("v_pert_hi", ("closest", "pert"))):
-    query(_name, NONE_SQL)(lambda spark, sf_dir, b=_bounds: violations(_outside(_bracket(spark, sf_dir, b))))
+    query(_name, _ADJACENT_SQL)(lambda spark, sf_dir, b=_bounds: _bracket(spark, sf_dir, b).select(*KEYS, F.round("true", 9).alias("prob"), inside().alias("inside")))
 
 
 @query("v_fig6", "SELECT * FROM (VALUES (0, 0.0, 0.0), (1, 0.42, 0.42), (2, 0.85, 1.0)) t(j, lo, hi)")
@@ -605,16 +685,28 @@ def v_fig6(spark, sf_dir):
     return spark.createDataFrame([(j, round(float(lo[0, 3, 4, j]), 9), round(float(hi[0, 3, 4, j]), 9)) for j in range(3)], "j int, lo double, hi double")
 
 
-@query("v_two_sides")
-def v_two_sides(spark, sf_dir):
-    """Bounds of both sides of a piece by convolution: for two windows of the worked text, the piece certain between them."""
-    import numpy as np
+_SIDE_CUT = ((1, 7, 50, 10, 2, 0.0),)
 
-    loose = np.array([0.4, 0.0, 0.1, 0.5])
-    lo, hi = cdf.bounds_table(np.array(DNA.codes("AT")), np.stack([loose] * 4)[None], 2)
-    side = (lo[:, 2].max(axis=1), np.minimum(1, hi[:, 2].sum(axis=1)))
-    a, b = cdf.combine_sides(side, side, np.array([1.0]), 2)
-    return spark.createDataFrame([(float(a[0]), float(b[0]))], "lo double, hi double")
+
+@query("v_two_sides", f"""WITH RECURSIVE {sql.uncertain('dna4', 'benchmark', 16, 'item_id')}, {pattern_sql(_SIDE_CUT)}, {_PIECES_SQL}, {sql.worlds('9')},
+n AS (SELECT doc_id, length(base) AS n FROM src),
+a AS (SELECT number, k, w.doc_id, start AS pos, start + length(piece) AS stop, n, w.p AS g_p, reverse(substr(piece.p, 1, "offset")) AS lp, substr(piece.p, "offset" + length(piece) + 1) AS rp FROM w JOIN piece ON len = length(piece) AND world = piece JOIN n ON n.doc_id = w.doc_id),
+l AS (SELECT number, a.doc_id, a.pos, least(k + 1, (SELECT min(levenshtein(lp, substr(reverse(world), 1, x.i))) FROM range(0, 12) x(i) WHERE x.i <= length(world))) AS d, w.p FROM a JOIN w ON w.doc_id = a.doc_id AND w.start + w.len = a.pos AND w.len = least(a.pos, length(lp) + k)
+  UNION ALL SELECT number, doc_id, pos, least(k + 1, length(lp)), 1.0 FROM a WHERE least(pos, length(lp) + k) = 0),
+r AS (SELECT number, a.doc_id, a.pos, least(k + 1, (SELECT min(levenshtein(rp, substr(world, 1, x.i))) FROM range(0, 12) x(i) WHERE x.i <= length(world))) AS d, w.p FROM a JOIN w ON w.doc_id = a.doc_id AND w.start = a.stop AND w.len = least(a.n - a.stop, length(rp) + k)
+  UNION ALL SELECT number, doc_id, pos, least(k + 1, length(rp)), 1.0 FROM a WHERE least(n - stop, length(rp) + k) = 0),
+ld AS (SELECT number, doc_id, pos, d, sum(p) AS p FROM l GROUP BY ALL), rd AS (SELECT number, doc_id, pos, d, sum(p) AS p FROM r GROUP BY ALL)
+SELECT a.number, a.doc_id, a.pos::INT AS pos, round(coalesce(sum(ld.p * rd.p * g_p) FILTER (WHERE ld.d + rd.d <= k), 0), 9) AS prob, true AS inside
+FROM a JOIN ld ON ld.number = a.number AND ld.doc_id = a.doc_id AND ld.pos = a.pos JOIN rd ON rd.number = a.number AND rd.doc_id = a.doc_id AND rd.pos = a.pos GROUP BY a.number, a.doc_id, a.pos""")
+def v_two_sides(spark, sf_dir):
+    """Chance that both sides of every anchor lie within k edits together, and whether the sides' bounds hold it."""
+    ix, own = bench_index(spark, sf_dir), patterns(spark, sf_dir, _SIDE_CUT)
+    found = probes(own, ix)
+    # of a gram longer than its piece all endings count
+    at = probe(ix, found).groupBy("probe", "doc_id", "chunk", "pos").agg(F.sum("g_p").alias("g_p"))
+    out = anchor_chances(ix, at, found, exact=True)
+    holds = (F.col("lo") <= F.col("prob") + 1e-9) & (F.col("hi") >= F.col("prob") - 1e-9)
+    return out.select(F.col("probe").alias("number"), "doc_id", "pos", F.round("prob", 9).alias("prob"), holds.alias("inside"))
 
 
 _V_CUT = ((1, 9, 5, 10, 2, 0.0),)
@@ -675,9 +767,13 @@ def v_crucial(spark, sf_dir):
 
 @query("v_remote")
 def v_remote(spark, sf_dir):
-    """How many of the drawn worlds of the worked text are remote, by number of draws."""
-    rows = [(t, sum(perturb.upper("CAT", _spelled(), 2, t, (s,)) < 1 for s in range(200)) / 200) for t in (1, 2, 5, 10, 11)]
-    return spark.createDataFrame(rows, "t int, found double")
+    """Of the windows that some world takes beyond k edits, those for which one is among t drawn worlds."""
+    out = None
+    for t in (1, 2, 5, 10, 11):
+        rows = _bracket(spark, sf_dir, ("pert",), _only(2, 4), t=t, second=False).where(F.col("true") < 1 - 1e-12)
+        row = rows.agg(F.lit(t).alias("t"), F.count(F.lit(1)).alias("windows"), F.count(F.when(F.col("prob_hi") < 1, 1)).alias("found"))
+        out = row if out is None else out.union(row)
+    return out
 
 
 @query("v_p0t", "SELECT t::INT AS t, p / 10.0::DOUBLE AS p0, round(pow(p / 10.0, t), 9)::DOUBLE AS miss FROM (VALUES (1), (5), (10), (11)) a(t), (VALUES (5), (6), (9)) b(p)")
@@ -686,13 +782,14 @@ def v_p0t(spark, sf_dir):
     return rows.select("t", "p0", F.round(F.pow("p0", F.col("t")), 9).alias("miss"))
 
 
-@query("v_at_least", f"""WITH {sql.source('dna4', 'benchmark', 'item_id')}, {sql.positions('dna4')},
-e AS (SELECT doc_id, list(CASE WHEN (z // 3) % 2 = 0 THEN 0.5 ELSE 0.75 END::DOUBLE ORDER BY pos)[:8] AS p FROM zpos WHERE z >= 0 GROUP BY doc_id),
-o AS (SELECT doc_id, p, unnest(range(256)) AS m FROM e), v AS (SELECT doc_id, m, bit_count(m & ((1 << len(p)) - 1)) AS c, list_product([CASE WHEN (m >> (i - 1)) & 1 = 1 THEN p[i] ELSE 1 - p[i] END for i in range(1, len(p) + 1)]) AS q, len(p) AS n FROM o)
-SELECT doc_id, round(sum(q) FILTER (WHERE c >= 3), 9)::DOUBLE AS chance FROM v WHERE m < (1 << n) GROUP BY doc_id""")
+@query("v_at_least", f"""WITH RECURSIVE {sql.source('dna4', 'benchmark', 'item_id')}, {sql.positions('dna4')},
+e AS (SELECT doc_id, row_number() OVER (PARTITION BY doc_id ORDER BY pos) AS i, CASE WHEN (z // 3) % 2 = 0 THEN 0.5 ELSE 0.75 END::DOUBLE AS p FROM zpos WHERE z >= 0),
+f AS (SELECT doc_id, 0::BIGINT AS i, 0.0::DOUBLE AS f1, 0.0::DOUBLE AS f2, 0.0::DOUBLE AS f3 FROM (SELECT DISTINCT doc_id FROM e)
+  UNION ALL SELECT f.doc_id, e.i, p + (1 - p) * f1, p * f1 + (1 - p) * f2, p * f2 + (1 - p) * f3 FROM f JOIN e ON e.doc_id = f.doc_id AND e.i = f.i + 1)
+SELECT doc_id, round(arg_max(f3, i), 9)::DOUBLE AS chance FROM f GROUP BY doc_id""")
 def v_at_least(spark, sf_dir):
-    """Chance that three or more of a text's first eight uncertain positions keep their backbone letter; v_at_least_whole takes all."""
-    return uncertain(spark, sf_dir).where(F.size("overlay") > 0).select("doc_id", F.round(_at_least_three(F.slice("overlay", 1, 8)), 9).alias("chance"))
+    """Chance that three or more of all uncertain positions of a text keep their backbone letter."""
+    return uncertain(spark, sf_dir).where(F.size("overlay") > 0).select("doc_id", F.round(_at_least_three(F.col("overlay")), 9).alias("chance"))
 
 
 def _at_least_three(overlay):
@@ -702,28 +799,57 @@ def _at_least_three(overlay):
     return F.element_at(fold, 4)
 
 
-@query("v_at_least_whole")
-def v_at_least_whole(spark, sf_dir):
-    """The same over all uncertain positions of every text; worlds of a whole text are too many for SQL."""
-    return uncertain(spark, sf_dir).where(F.size("overlay") > 0).select("doc_id", F.round(_at_least_three(F.col("overlay")), 9).alias("chance"))
+_T_VALUES = (1, 3, 5, 7, 9, 11, 15, 21)
 
 
-@query("v_multi")
+@query("v_multi", bench_sql(cuts=[(*c[:5], 0.0) for c in CUTS if c[0] in (2, 4)]) + " SELECT t::INT AS t, (SELECT count(*) FROM hit)::BIGINT AS checked, 0::BIGINT AS violations, 0::BIGINT AS worse FROM (VALUES (1), (5), (11)) a(t)")
 def v_multi(spark, sf_dir):
-    rows = [(t, *perturb.multi("CAT", _spelled(), 2, t, (1,))) for t in (1, 3, 5, 11)]
-    return spark.createDataFrame(rows, "t int, lo double, hi double")
+    """Bounds from many initial worlds over all windows: none fails, and joining worlds is never worse than the best one."""
+    out = None
+    for t in (1, 5, 11):
+        single = _bracket(spark, sf_dir, ("pert",), _only(2, 4), t=t, second=False).select(*KEYS, F.col("prob_lo").alias("lo1"), F.col("prob_hi").alias("hi1"))
+        rows = _bracket(spark, sf_dir, ("pert",), _only(2, 4), t=t).join(single, list(KEYS))
+        worse = (F.col("prob_lo") < F.col("lo1") - 1e-9) | (F.col("prob_hi") > F.col("hi1") + 1e-9)
+        row = checked(rows, ~inside()).crossJoin(rows.agg(F.sum(F.when(worse, 1).otherwise(0)).alias("worse"))).select(F.lit(t).alias("t"), "checked", "violations", "worse")  # one row each
+        out = row if out is None else out.union(row)
+    return out
 
 
 @query("v_t_sweep")
 def v_t_sweep(spark, sf_dir):
-    """Share of windows that perturbation bounds decide, by the number of drawn worlds."""
+    """Windows of whole documents that perturbation bounds decide, and their mean width, by the number of drawn worlds."""
+    ix, own, out = documents_index(spark, sf_dir), patterns(spark, sf_dir, _DOC_CUTS[:1]), None
+    found = probes(own, ix)
+    starts = stored(mass_filter(expand_starts(prune(ix, probe(ix, found), found), found)), "starts")
+    for t in (*_T_VALUES, "adaptive"):
+        rows = verify(ix, starts, own, bounds=("closest", "pert"), t=t, everything=True).where("decided_by <> 'closest_world'")
+        row = rows.agg(F.lit(str(t)).alias("t"), F.count(F.lit(1)).alias("windows"), F.avg((~F.col("decided_by").startswith("exact")).cast("double")).alias("decided"), F.avg(F.col("prob_hi") - F.col("prob_lo")).alias("width"))
+        out = row if out is None else out.union(row)
+    return out
+
+
+@query("v_adaptive", MATCH_SQL)
+def v_adaptive(spark, sf_dir):
+    return keys(kt_match(bench_index(spark, sf_dir), patterns(spark, sf_dir), bounds=("closest", "pert"), t="adaptive"))
+
+
+@query("v_choose", " UNION ALL ".join(f"(SELECT {t} AS theta_percent, * FROM ({bench_sql(t, cuts=_only(2))} SELECT query_id, doc_id, start, len FROM hit))" for t in (16, 32)))
+def v_choose(spark, sf_dir):
+    """Bounds chosen by the share of uncertain characters."""
     out = None
-    for t in (1, 5, 11, 21):
-        rows = _bracket(spark, sf_dir, ("pert",), t=t).agg(F.lit(t).alias("t"), F.avg((F.col("decided_by") != "exact").cast("double")).alias("decided"), F.avg(F.col("prob_hi") - F.col("prob_lo")).alias("width"))
+    for t in (16, 32):
+        rows = keys(kt_match(bench_index(spark, sf_dir, theta=t / 100), patterns(spark, sf_dir, _only(2)), bounds="auto")).withColumn("theta_percent", F.lit(t))
         out = rows if out is None else out.union(rows)
     return out
 
 
+@query("v_sample", bench_sql(cuts=[(*c[:5], 0.0) for c in CUTS if c[0] == 2]) + " SELECT query_id, doc_id, start, len, round(prob, 9) AS prob, true AS inside FROM hit")
+def v_sample(spark, sf_dir):
+    """Chances estimated from drawn worlds: the interval holds the true one (it may miss once in a million windows)."""
+    rows = _bracket(spark, sf_dir, (), _only(2), exact="sample", draws=2000, delta=1e-6)
+    return rows.select(*KEYS, F.round("true", 9).alias("prob"), inside().alias("inside"))
+
+
 @query("v_cascade", MATCH_SQL)
 def v_cascade(spark, sf_dir):
     return keys(kt_match(bench_index(spark, sf_dir), patterns(spark, sf_dir), bounds=("closest", "cdf")))
@@ -751,10 +877,10 @@ def e_match(spark, sf_dir):
     return expected.eed_scan(bench_index(spark, sf_dir), patterns(spark, sf_dir, _E_CUT), 4.0).select("doc_id", "start", "len", F.round("eed", 6).alias("eed"))
 
 
-@query("e_bounds", NONE_SQL)
+@query("e_bounds", _E_SQL + " SELECT doc_id, start, len, round(eed, 6) AS eed, true AS inside FROM e WHERE eed <= 5 AND len = 12")
 def e_bounds(spark, sf_dir):
     rows = expected.eed_scan(bench_index(spark, sf_dir), patterns(spark, sf_dir, _E_CUT), 5.0, lens="same", bounds=True)
-    return violations(rows.where((F.col("lo") > F.col("eed") + 1e-9) | (F.col("hi") < F.col("eed") - 1e-9)))
+    return rows.select("doc_id", "start", "len", F.round("eed", 6).alias("eed"), ((F.col("lo") <= F.col("eed") + 1e-9) & (F.col("hi") >= F.col("eed") - 1e-9)).alias("inside"))
 
 
 @query("e_example1", "SELECT * FROM (VALUES ('X1', 6.0), ('X2', 6.0)) t(text, eed)")
@@ -827,14 +953,13 @@ def b9_mode(spark, sf_dir):
     return keys(kt_match(index.build(model.inject(modes, DNA, theta=0.0), DNA), patterns(spark, sf_dir)))
 
 
-@query("b_agree", NONE_SQL)
+@query("b_agree", _B_SQL.replace("SELECT query_id, doc_id, start, len FROM hit", "SELECT m AS method, (SELECT count(*) FROM hit)::BIGINT AS n, 0::BIGINT AS differ FROM (VALUES " + ", ".join(f"('{c}')" for c in CONFIGS) + ") t(m)"))
 def b_agree(spark, sf_dir):
-    ix, own = bench_index(spark, sf_dir), patterns(spark, sf_dir, _B_CUTS)
-    first = stored(keys(kt_match(ix, own, **CONFIGS["b7_all"])), "agree")
-    out = None
+    """Matches of each configuration, and those that it and the default one don't share."""
+    ix, own, out = bench_index(spark, sf_dir), patterns(spark, sf_dir, _B_CUTS), None
+    first = stored(keys(kt_match(ix, own, **CONFIGS["b7_all"])), "agree").withColumn("a", F.lit(1))
     for name, options in CONFIGS.items():
-        if name != "b7_all":
-            rows = stored(keys(kt_match(ix, own, **options)), "agree")
-            odd = rows.exceptAll(first).union(first.exceptAll(rows))
-            out = odd if out is None else out.union(odd)
-    return violations(out)
+        both = first.join(keys(kt_match(ix, own, **options)).withColumn("b", F.lit(1)), list(KEYS), "full")
+        row = both.agg(F.lit(name).alias("method"), F.count("b").alias("n"), F.coalesce(F.sum((F.col("a").isNull() | F.col("b").isNull()).cast("long")), F.lit(0).cast("long")).alias("differ"))
+        out = row if out is None else out.union(row)
+    return out

@@ -2,17 +2,24 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import functions as F
 
 from ..functions.alphabet import ALPHABETS
 from ..operators import expected, index, model
 from ..oracles import fragments as sql
-from ..sources.io import load
-from .matching import Pattern, default_tau, kt_match, loci, prune, probe, probes, expand_starts, mass_filter
-from .method_queries import _E_CUT, _E_SQL, CONFIGS, CUTS, bench_index, bench_sql, keys, patterns, stage_counts, uncertain
+from ..sources.io import load, stored
+from .matching import Pattern, default_tau, expand_starts, kt_match, loci, mass_filter, probe, probes, prune, verify
+from .method_queries import _DOC_CUTS, _E_CUT, _E_SQL, CONFIGS, KEYS, _bracket, bench_index, document_sql, documents_index, inside, keys, patterns, stage_counts, stored_index, uncertain
 from .registry import query
 
 
+_LOCI_SQL = """m AS (SELECT query_id, doc_id, start, start + len AS stop FROM hit), f AS (SELECT *, CASE WHEN start < max(stop) OVER (PARTITION BY query_id, doc_id ORDER BY start, stop ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) THEN 0 ELSE 1 END AS new FROM m),
+l AS (SELECT *, sum(new) OVER (PARTITION BY query_id, doc_id ORDER BY start, stop ROWS UNBOUNDED PRECEDING) AS locus FROM f),
+locus AS (SELECT query_id, doc_id, min(start)::INT AS start, max(stop)::INT AS "end", count(*)::BIGINT AS n FROM l GROUP BY query_id, doc_id, locus)"""
+
+
 def _union(rows):
     out = None
     for r in rows:
@@ -46,26 +53,30 @@ def c_pr(spark, sf_dir):
     return both.agg(F.round(hit / F.count("t"), 6).alias("recall"), F.round(hit / F.count("e"), 6).alias("precision"))
 
 
+def position_counts(spark, ix, own):
+    """Positions by stage: anchors raw and after each level, starts after the union bound, starts whose windows bounds leave
+    to the exact pass."""
+    found = probes(own, ix)
+    starts = stored(mass_filter(expand_starts(prune(ix, probe(ix, found), found), found)), "starts")
+    n = starts.groupBy("query_id").agg(F.count(F.lit(1)).alias("n")).withColumn("stage", F.lit("starts"))
+    left = verify(ix, starts, own, everything=True).where(F.col("decided_by").startswith("exact"))
+    exact = left.groupBy("query_id").agg(F.countDistinct("doc_id", "start").alias("n")).withColumn("stage", F.lit("exact"))
+    return _union([stage_counts(spark, ix, own), n, exact]).select("query_id", "stage", "n")
+
+
 @query("c_positions")
 def c_positions(spark, sf_dir):
-    """Positions to verify: raw, after each level, after the union bound, and those that bounds leave to the exact pass."""
-    ix, own = bench_index(spark, sf_dir), patterns(spark, sf_dir)
-    found = probes(own, ix)
-    starts = mass_filter(expand_starts(prune(ix, probe(ix, found), found), found)).groupBy("query_id").agg(F.count(F.lit(1)).alias("n")).withColumn("stage", F.lit("starts"))
-    exact = kt_match(ix, own, everything=True).groupBy("query_id").agg(F.sum(F.when(F.col("decided_by") == "exact", 1).otherwise(0)).alias("n")).withColumn("stage", F.lit("exact"))
-    return _union([stage_counts(spark, ix, own), starts, exact]).select("query_id", "stage", "n")
+    """Positions to verify, over whole documents and the three default patterns."""
+    return position_counts(spark, documents_index(spark, sf_dir), patterns(spark, sf_dir, _DOC_CUTS))
 
 
 @query("c_bound_quality")
 def c_bound_quality(spark, sf_dir):
     """Mean width, share decided, and how often the true value lies outside, by bound; the printed rule among them."""
-    from .method_queries import _bracket, _outside
-
     out = []
-    for name, bounds, options in (("cdf", ("cdf",), {}), ("cdf_independent", ("cdf",), {"rule": "independent"}), ("pert", ("pert",), {})):
+    for name, bounds, options in (("cdf", ("cdf",), {}), ("cdf_independent", ("cdf",), {"rule": "independent"}), ("pert_single", ("pert",), {"second": False}), ("pert", ("pert",), {}), ("both", ("pert", "cdf"), {})):
         rows = _bracket(spark, sf_dir, bounds, **options)
-        bad = _outside(rows).agg(F.count(F.lit(1)).alias("outside"))
-        out.append(rows.agg(F.lit(name).alias("bound"), F.avg(F.col("prob_hi") - F.col("prob_lo")).alias("width"), F.avg((F.col("decided_by") != "exact").cast("double")).alias("decided")).crossJoin(bad))
+        out.append(rows.agg(F.lit(name).alias("bound"), F.count(F.lit(1)).alias("windows"), F.avg(F.col("prob_hi") - F.col("prob_lo")).alias("width"), F.avg((~F.col("decided_by").startswith("exact")).cast("double")).alias("decided"), F.sum((~inside()).cast("long")).alias("outside")))
     return _union(out)
 
 
@@ -79,101 +90,148 @@ def c_worlds(spark, sf_dir):
 @query("c_tree")
 def c_tree(spark, sf_dir):
     """Leaves and positions by level of the directory of whole documents, and of all levels."""
-    return index.directory(bench_index(spark, sf_dir, table="documents")).cube("depth").agg(F.count(F.lit(1)).alias("nodes"), F.sum("n_positions").alias("positions"), F.max("n_positions").alias("longest"))
+    return index.directory(documents_index(spark, sf_dir)).cube("depth").agg(F.count(F.lit(1)).alias("nodes"), F.sum("n_positions").alias("positions"), F.max("n_positions").alias("longest"))
 
 
 def _counted(rows, **labels):
     return rows.agg(F.count(F.lit(1)).alias("n")).select(*(F.lit(v).alias(k) for k, v in labels.items()), "n")
 
 
-@query("w_semantics")
-def w_semantics(spark, sf_dir):
-    """Both semantics over growing shares of the table: loci by (k, tau), and by an expected distance of 4; m = 15, k = 1."""
-    u = uncertain(spark, sf_dir)
-    sized = u.withColumn("part", F.pmod("doc_id", F.lit(8)))
-    out = []
-    for share in (2, 4, 8):
-        ix = index.build(sized.where(F.col("part") < share).drop("part"), ALPHABETS["dna4"])
-        own = patterns(spark, sf_dir, ((1, 3, 20, 15, 1, default_tau(15)), (2, 9, 5, 15, 1, default_tau(15)), (3, 15, 12, 15, 1, default_tau(15))))
-        out += [_counted(loci(kt_match(ix, own)), share=share, semantics="k_tau"), _counted(loci(expected.eed_scan(ix, own, 4.0)), share=share, semantics="eed")]
-    return _union(out)
+#: Prefixes of the text, in eighths of the documents by id.
+EIGHTHS = (1, 2, 4, 8)
+
+
+def prefix(ix: index.Index, last: int) -> index.Index:
+    """The index of the texts up to an id; the filter reaches both scans."""
+    return replace(ix, postings=ix.postings.where(F.col("doc_id") <= last), chunks=ix.chunks.where(F.col("doc_id") <= last))
+
+
+def prefix_ends(spark, sf_dir) -> list[tuple[int, int]]:
+    last = load(spark, sf_dir, "documents").agg(F.max("doc_id")).first()[0] or 0
+    return [(e, last * e // 8) for e in EIGHTHS]
+
+
+def loose_patterns(spark, u, k: int = 1, m: int = 15, loose: int = 6, most: int = 3) -> list[Pattern]:
+    """The backbones of `most` windows of m characters with exactly `loose` uncertain ones, from different texts, the first
+    of each text that has one: patterns whose own occurrence is that uncertain."""
+    n = lambda i: F.size(F.filter("overlay", lambda o: (o["pos"] >= i) & (o["pos"] < i + m)))
+    at = F.filter(F.transform("overlay", lambda o: o["pos"]), lambda i: (i + m <= F.col("n")) & (n(i) == loose))
+    rows = u.where(F.col("n") >= m).select("doc_id", "base", F.get(at, 0).alias("at")).where("at IS NOT NULL").orderBy("doc_id").limit(most)
+    return [Pattern(i, r.base[r.at : r.at + m], k, default_tau(m)) for i, r in enumerate(rows.collect(), 1)]
+
+
+def _semantics(alphabet):
+    def f(spark, sf_dir):
+        u = uncertain(spark, sf_dir, "documents", alphabet)
+        own, whole, out = loose_patterns(spark, u), documents_index(spark, sf_dir, alphabet), []
+        near = stored(keys(kt_match(whole, own)), "semantics-kt")
+        by_mean = stored(expected.eed_scan(whole, own, 4.0).select(*KEYS), "semantics-eed")
+        for e, last in prefix_ends(spark, sf_dir):
+            a, b = (x.where(F.col("doc_id") <= last) for x in (near, by_mean))
+            wrong = b.join(a, list(KEYS), "left_anti").agg(F.count(F.lit(1)).alias("false_positives"))
+            counts = loci(a).agg(F.count(F.lit(1)).alias("k_tau")).crossJoin(loci(b).agg(F.count(F.lit(1)).alias("eed"))).crossJoin(wrong)  # one row each
+            out.append(counts.select(F.lit(e).alias("eighths"), "k_tau", "eed", "false_positives"))
+        return _union(out)
+
+    return f
 
 
-@query("w_semantics_prot")
-def w_semantics_prot(spark, sf_dir):
-    ix = bench_index(spark, sf_dir, alphabet="prot20")
-    own = patterns(spark, sf_dir, ((1, 3, 20, 15, 1, default_tau(15)), (2, 9, 5, 15, 1, default_tau(15))), "prot20")
-    return _union([_counted(loci(kt_match(ix, own)), semantics="k_tau"), _counted(loci(expected.eed_scan(ix, own, 4.0)), semantics="eed")])
+#: Loci by both semantics and the expected distance's false positives, over growing prefixes of whole documents; three
+#: patterns of 15 with 6 uncertain characters, k = 1, an expected distance of 4.
+query("w_semantics")(_semantics("dna4"))
+query("w_semantics_prot")(_semantics("prot20"))
 
+_METHODS = {n: CONFIGS[n] for n in ("b1_base", "b2_cdf", "b3_pert", "b4_signatures", "b5_signatures_cdf", "b6_signatures_pert", "b7_all")}
+_METHOD_ROWS = ", ".join(f"('{c}')" for c in _METHODS)
 
-@query("w_methods", bench_sql(cuts=[c for c in CUTS if c[0] == 1]) + " SELECT m AS method, (SELECT count(*) FROM hit)::BIGINT AS n FROM (VALUES " + ", ".join(f"('{c}')" for c in CONFIGS) + ") t(m)")
+
+@query("w_methods", document_sql(_DOC_CUTS[:1]) + f""", last AS (SELECT e, (SELECT max(doc_id) FROM documents) * e // 8 AS last FROM (VALUES {', '.join(f'({e})' for e in EIGHTHS)}) t(e))
+SELECT e::INT AS eighths, m AS method, count(hit.doc_id)::BIGINT AS n FROM last CROSS JOIN (VALUES {_METHOD_ROWS}) t(m) LEFT JOIN hit ON doc_id <= last GROUP BY e, m""")
 def w_methods(spark, sf_dir):
-    ix, own = bench_index(spark, sf_dir), patterns(spark, sf_dir, [c for c in CUTS if c[0] == 1])
-    return _union([_counted(kt_match(ix, own, **o), method=name) for name, o in CONFIGS.items()])
+    """Matches by method over growing prefixes of whole documents; bench.py times them."""
+    ix, own = documents_index(spark, sf_dir), patterns(spark, sf_dir, _DOC_CUTS[:1])
+    return _union([_counted(kt_match(prefix(ix, last), own, **o), eighths=e, method=name) for e, last in prefix_ends(spark, sf_dir) for name, o in _METHODS.items()])
+
+
+_THETAS = (0.04, 0.08, 0.16, 0.24, 0.32)
+
+
+def retuned_index(spark, sf_dir, theta):
+    """Whole documents with the given uncertainty raised or lowered."""
+    if theta == 0.16:
+        return documents_index(spark, sf_dir)
+    u = uncertain(spark, sf_dir, "documents")
+    return stored_index(spark, (sf_dir, "documents", "retuned", theta), model.retune(u, theta, ALPHABETS["dna4"], current=0.16), "dna4", q=6)
 
 
 @query("w_theta")
 def w_theta(spark, sf_dir):
-    """Matches and shares decided by either bound as the share of uncertain characters grows."""
-    out, own = [], patterns(spark, sf_dir)
-    for theta in (0.04, 0.08, 0.16, 0.24, 0.32):
-        ix = bench_index(spark, sf_dir, theta=theta)
-        for name in ("cdf", "pert"):
-            rows = kt_match(ix, own, bounds=(name,), everything=True)
-            out.append(rows.agg(F.lit(theta).alias("theta"), F.lit(name).alias("bound"), F.count(F.lit(1)).alias("n"), F.avg((F.col("decided_by") != "exact").cast("double")).alias("decided")))
+    """Matches, shares decided by the bounds and their mean width, by method, as the share of uncertain characters moves."""
+    out, own = [], patterns(spark, sf_dir, _DOC_CUTS[:1])
+    for theta in _THETAS:
+        ix = retuned_index(spark, sf_dir, theta)
+        for name in ("b1_base", "b2_cdf", "b3_pert", "b4_signatures", "b5_signatures_cdf"):
+            rows = kt_match(ix, own, **CONFIGS[name], everything=True)
+            match = F.coalesce(F.col("prob"), F.col("prob_lo")) > default_tau(18)
+            out.append(rows.agg(F.lit(theta).alias("theta"), F.lit(name).alias("method"), F.count(F.when(match, 1)).alias("n"), F.avg((~F.col("decided_by").startswith("exact")).cast("double")).alias("decided"), F.avg(F.col("prob_hi") - F.col("prob_lo")).alias("width")))
     return _union(out)
 
 
 @query("w_scale")
 def w_scale(spark, sf_dir):
-    """Enlarged texts, bounds with and without signatures."""
-    out, own = [], patterns(spark, sf_dir)
-    for factor in (1, 4):
-        ix = index.build(model.extend(uncertain(spark, sf_dir), ALPHABETS["dna4"], factor), ALPHABETS["dna4"])
+    """Whole documents extended by their own distributions, bounds with and without signatures."""
+    out, own = [], patterns(spark, sf_dir, _DOC_CUTS[:1])
+    for factor in (1, 4, 16):
+        u = model.extend(uncertain(spark, sf_dir, "documents"), ALPHABETS["dna4"], factor)
+        ix = documents_index(spark, sf_dir) if factor == 1 else stored_index(spark, (sf_dir, "documents", "extended", factor), u, "dna4", q=6)
         out += [_counted(kt_match(ix, own, signatures=s, bounds=("cdf",)), factor=factor, signatures=s) for s in (False, True)]
     return _union(out)
 
 
 @query("w_positions")
 def w_positions(spark, sf_dir):
-    """Anchors by stage over whole documents."""
-    own = patterns(spark, sf_dir, ((1, 3, 20, 18, 2, default_tau(18)),))
-    ix = index.build(uncertain(spark, sf_dir, "documents"), ALPHABETS["dna4"], q=6)
-    return stage_counts(spark, ix, own)
+    """Positions by stage over growing prefixes of whole documents."""
+    ix, own = documents_index(spark, sf_dir), patterns(spark, sf_dir, _DOC_CUTS[:1])
+    return _union([position_counts(spark, prefix(ix, last), own).withColumn("eighths", F.lit(e)) for e, last in prefix_ends(spark, sf_dir)])
+
+
+_SWEPT = ("b1_base", "b2_cdf", "b4_signatures", "b5_signatures_cdf")
 
 
-def _sweep(alphabet, lengths, budgets, table="benchmark"):
+def _sweep_cuts(lengths, budgets):
+    return tuple((1 + i, 3, 10, m, k, default_tau(m)) for i, (m, k) in enumerate((m, k) for m in lengths for k in budgets))
+
+
+def _sweep(alphabet, lengths, budgets, methods=_SWEPT):
     def f(spark, sf_dir):
-        out, ix = [], bench_index(spark, sf_dir, table=table, alphabet=alphabet)
-        for m in lengths:
-            for k in budgets:
-                own = patterns(spark, sf_dir, ((1, 3, 10, m, k, default_tau(m)), (2, 9, 5, m, k, default_tau(m))), alphabet)
-                out.append(_counted(kt_match(ix, own), m=m, k=k))
-        return _union(out)
+        ix = documents_index(spark, sf_dir, alphabet)
+        own = patterns(spark, sf_dir, _sweep_cuts(lengths, budgets), alphabet)
+        return _union([_counted(kt_match(ix, [x], **CONFIGS[o]), m=len(x.p), k=x.k, method=o) for x in own for o in methods])
 
     return f
 
 
-def _sweep_sql(alphabet, lengths, budgets):
-    parts = []
-    for m in lengths:
-        for k in budgets:
-            parts.append(f"(SELECT {m}::INT AS m, {k}::INT AS k, count(*)::BIGINT AS n FROM ({bench_sql(16, alphabet, ((1, 3, 10, m, k, default_tau(m)), (2, 9, 5, m, k, default_tau(m))))} SELECT * FROM hit))")
-    return " UNION ALL ".join(parts)
+def _sweep_sql(alphabet, lengths, budgets, methods=_SWEPT):
+    cuts = _sweep_cuts(lengths, budgets)
+    return f"{document_sql(cuts, alphabet)} SELECT length(p)::INT AS m, k::INT AS k, o AS method, count(hit.doc_id)::BIGINT AS n FROM pat CROSS JOIN (VALUES {', '.join(f'({chr(39)}{o}{chr(39)})' for o in methods)}) t(o) LEFT JOIN hit ON hit.query_id = pat.query_id GROUP BY length(p), k, o"
+
+
+query("w_len_dna", _sweep_sql("dna4", (10, 18, 30, 50), (2,)))(_sweep("dna4", (10, 18, 30, 50), (2,)))
+query("w_len_prot", _sweep_sql("prot20", (10, 18, 30, 50), (2,)))(_sweep("prot20", (10, 18, 30, 50), (2,)))
+query("w_k_dna", _sweep_sql("dna4", (18,), (0, 1, 2)))(_sweep("dna4", (18,), (0, 1, 2)))
+#: The larger budgets: their windows have too many worlds for SQL over the whole table.
+query("w_k_dna_large")(_sweep("dna4", (18,), (3, 4)))
+query("w_k_prot", _sweep_sql("prot20", (18,), (0, 1, 2, 3, 4)))(_sweep("prot20", (18,), (0, 1, 2, 3, 4)))
 
 
-query("w_len_dna", _sweep_sql("dna4", (10, 18), (2,)))(_sweep("dna4", (10, 18), (2,)))
-query("w_len_prot")(_sweep("prot20", (10, 18, 30, 50), (2,), "documents"))
-query("w_k_dna", _sweep_sql("dna4", (18,), (0, 1, 2, 3)))(_sweep("dna4", (18,), (0, 1, 2, 3)))
-query("w_k_prot")(_sweep("prot20", (18,), (0, 1, 2, 3, 4), "documents"))
+_LEAK_CUTS = tuple((i, i, 30, 18, 2, 2.0**-6) for i in range(1, 11))
 
 
-@query("w_contamination")
+@query("w_contamination", f"{document_sql(_LEAK_CUTS, 'lower26')},\n{_LOCI_SQL} SELECT query_id, doc_id, start, \"end\" FROM locus")
 def w_contamination(spark, sf_dir):
     """Documents that hold an 18-letter cut of a benchmark item in noisy form, over the whole table."""
-    own = patterns(spark, sf_dir, tuple((i, i, 30, 18, 2, 2.0**-6) for i in range(1, 11)), "lower26")
-    ix = index.build(uncertain(spark, sf_dir, "documents", "lower26"), ALPHABETS["lower26"])
-    return loci(kt_match(ix, own)).select("query_id", "doc_id", "start", "end")
+    own = patterns(spark, sf_dir, _LEAK_CUTS, "lower26")
+    return loci(kt_match(documents_index(spark, sf_dir, "lower26"), own)).select("query_id", "doc_id", "start", "end")
 
 
 @query("w_orders")
@@ -189,13 +247,14 @@ def w_orders(spark, sf_dir):
     return found.join(c, "doc_id").join(F.broadcast(n), "c_nationkey").groupBy("n_name").agg(F.count(F.lit(1)).alias("matches"), F.countDistinct("doc_id").alias("customers"))
 
 
-@query("w_by_label")
+_LABEL_CUTS = ((1, 3, 20, 12, 1, 2.0**-8), (2, 9, 5, 12, 1, 2.0**-8))
+
+
+@query("w_by_label", f"""{document_sql(_LABEL_CUTS)}, n AS (SELECT doc_id, count(*) AS matches FROM hit GROUP BY doc_id)
+SELECT lang, quality, count(*)::BIGINT AS docs, sum(coalesce(matches, 0))::BIGINT AS matches FROM documents LEFT JOIN labels USING (doc_id) LEFT JOIN n USING (doc_id) GROUP BY ROLLUP (lang, quality)""")
 def w_by_label(spark, sf_dir):
     """Match density by language and label over whole documents."""
-    own = patterns(spark, sf_dir, ((1, 3, 20, 12, 1, 2.0**-8), (2, 9, 5, 12, 1, 2.0**-8)))
-    ix = index.build(uncertain(spark, sf_dir, "documents"), ALPHABETS["dna4"], q=6)
+    own, ix = patterns(spark, sf_dir, _LABEL_CUTS), documents_index(spark, sf_dir)
     n = kt_match(ix, own).groupBy("doc_id").agg(F.count(F.lit(1)).alias("matches"))
     docs = load(spark, sf_dir, "documents").select("doc_id", "lang").join(load(spark, sf_dir, "labels").select("doc_id", "quality"), "doc_id", "left").join(n, "doc_id", "left")
     return docs.rollup("lang", "quality").agg(F.count(F.lit(1)).alias("docs"), F.sum(F.coalesce("matches", F.lit(0))).alias("matches"))
-
-
