@@ -23,6 +23,9 @@ CHUNK = "doc_id long, chunk int, lo int, n int, base string, apos array<int>, ac
 SENTINEL = "$"
 #: A list of so many positions hangs on the level where it is found.
 LEAF_MAX = 3
+#: Characters a part of the stored postings: as many parts as the session shuffles into while they hold so few, more where
+#: they would hold too many.
+SMALL_PART, LARGE_PART = 1 << 17, 8 << 20
 
 
 @dataclass(frozen=True)
@@ -132,11 +135,17 @@ def write(ix: Index, path: str, partitions: int | None = None, *, leaf_max: int
     spark = ix.postings.sparkSession
     by = ["gram", "l0", "r0"] if ix.levels else ["gram"]
     order = ["gram", *tag_columns(ix.levels - 1)] if ix.levels else ["gram"]
-    n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    dealt = ix.postings.repartitionByRange(n, *by)
+    # The chunks come first; the postings are spelled from what is stored, so that the texts are prepared once.
+    ix.chunks.write.mode(mode).parquet(f"{path}/chunks")
+    chunks = spark.read.schema(CHUNK).parquet(f"{path}/chunks") if mode != "append" else ix.chunks
+    postings = expand(chunks, ix.alphabet, ix.q, bits=ix.bits, sig_len=ix.sig_len, levels=ix.levels, core=ix.core, step=ix.meta.get("step", 1), signatures=ix.levels > 0)
+    if partitions is None:
+        chars = chunks.agg(F.sum(F.length("base"))).first()[0] or 0
+        most = int(spark.conf.get("spark.sql.shuffle.partitions"))
+        partitions = max(1, min(most, -(-chars // SMALL_PART)), -(-chars // LARGE_PART))
+    dealt = postings.repartitionByRange(partitions, *by)
     dealt = with_depth(dealt, ix.levels, leaf_max) if ix.levels else dealt
     dealt.sortWithinPartitions(*order, "doc_id", "pos").write.mode(mode).parquet(f"{path}/postings")
-    ix.chunks.write.mode(mode).parquet(f"{path}/chunks")
     spark.createDataFrame([(ix.alphabet.name, ix.q, ix.bits, ix.sig_len, ix.levels, ix.core, ix.halo, ix.meta.get("step", 1))], "alphabet string, q int, bits int, sig_len int, levels int, core int, halo int, step int").coalesce(1).write.mode("overwrite").parquet(f"{path}/meta")
     return read(spark, path)
 

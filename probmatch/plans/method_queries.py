@@ -16,7 +16,7 @@ from ..functions.alphabet import ALPHABETS
 from ..kernels import cdf, perturb
 from ..operators import certain, expected, index, model
 from ..oracles import fragments as sql
-from ..sources.io import exists, fresh_path, load, stored
+from ..sources.io import exists, fresh_path, load, spread, stored
 from .matching import Pattern, UncertainPattern, anchor_chances, default_tau, expand_starts, frontier, kt_match, kt_match_uncertain, kt_scan, loci, mass_filter, passed, piece_grams, pieces, probe, probes, prune, top, verify
 from .registry import query
 
@@ -30,7 +30,9 @@ def _only(*ids: int) -> list[tuple]:
 
 
 def texts(spark: SparkSession, sf_dir: str, table: str = "benchmark", alphabet: str = "dna4") -> DataFrame:
-    return model.certain(load(spark, sf_dir, table), ALPHABETS[alphabet], key="item_id" if table == "benchmark" else "doc_id")
+    key = "item_id" if table == "benchmark" else "doc_id"
+    rows = load(spark, sf_dir, table).select(key, "text")
+    return model.certain(spread(rows) if table == "documents" else rows, ALPHABETS[alphabet], key=key)
 
 
 def uncertain(spark: SparkSession, sf_dir: str, table: str = "benchmark", alphabet: str = "dna4", theta: float = 0.16) -> DataFrame:
@@ -76,10 +78,8 @@ def stored_index(spark: SparkSession, key: tuple, u: DataFrame, alphabet: str, *
     key = (spark.sparkContext.applicationId, *key, alphabet, *sorted(options.items()))
     if key not in _stored or not exists(spark, f"{_stored[key]}/meta"):
         ix = index.build(u, ALPHABETS[alphabet], **options)
-        chars = u.agg(F.sum("n")).first()[0] or 0
-        most = int(spark.conf.get("spark.sql.shuffle.partitions"))
         path = fresh_path(spark, "index")
-        index.write(ix, path, max(1, min(most, -(-chars // (1 << 19))), -(-chars // (8 << 20))))
+        index.write(ix, path)
         _stored[key] = path
     return index.read(spark, _stored[key])
 

@@ -202,11 +202,11 @@ def _sweep_cuts(lengths, budgets):
     return tuple((1 + i, 3, 10, m, k, default_tau(m)) for i, (m, k) in enumerate((m, k) for m in lengths for k in budgets))
 
 
-def _sweep(alphabet, lengths, budgets, methods=_SWEPT):
+def _sweep(alphabet, lengths, budgets, methods=_SWEPT, **options):
     def f(spark, sf_dir):
         ix = documents_index(spark, sf_dir, alphabet)
         own = patterns(spark, sf_dir, _sweep_cuts(lengths, budgets), alphabet)
-        return _union([_counted(kt_match(ix, [x], **CONFIGS[o]), m=len(x.p), k=x.k, method=o) for x in own for o in methods])
+        return _union([_counted(kt_match(ix, [x], **CONFIGS[o], **options), m=len(x.p), k=x.k, method=o) for x in own for o in methods])
 
     return f
 
@@ -216,8 +216,12 @@ def _sweep_sql(alphabet, lengths, budgets, methods=_SWEPT):
     return f"{document_sql(cuts, alphabet)} SELECT length(p)::INT AS m, k::INT AS k, o AS method, count(hit.doc_id)::BIGINT AS n FROM pat CROSS JOIN (VALUES {', '.join(f'({chr(39)}{o}{chr(39)})' for o in methods)}) t(o) LEFT JOIN hit ON hit.query_id = pat.query_id GROUP BY length(p), k, o"
 
 
-query("w_len_dna", _sweep_sql("dna4", (10, 18, 30, 50), (2,)))(_sweep("dna4", (10, 18, 30, 50), (2,)))
-query("w_len_prot", _sweep_sql("prot20", (10, 18, 30, 50), (2,)))(_sweep("prot20", (10, 18, 30, 50), (2,)))
+query("w_len_dna", _sweep_sql("dna4", (10, 18, 30), (2,)))(_sweep("dna4", (10, 18, 30), (2,)))
+query("w_len_prot", _sweep_sql("prot20", (10, 18, 30), (2,)))(_sweep("prot20", (10, 18, 30), (2,)))
+#: Windows of 52 characters have up to millions of worlds: none in SQL; the configurations without bounds enumerate 1,024 a
+#: window at most and go over to states beyond.
+query("w_len_dna_long")(_sweep("dna4", (50,), (2,), max_worlds=1 << 10))
+query("w_len_prot_long")(_sweep("prot20", (50,), (2,), max_worlds=1 << 10))
 query("w_k_dna", _sweep_sql("dna4", (18,), (0, 1, 2)))(_sweep("dna4", (18,), (0, 1, 2)))
 #: The larger budgets: their windows have too many worlds for SQL over the whole table.
 query("w_k_dna_large")(_sweep("dna4", (18,), (3, 4)))
