@@ -139,7 +139,7 @@ def neighbours(rows: DataFrame, keys: list[str], rest: list[str]) -> DataFrame:
 
     Rows are dealt out by ranges of (key, d, ...), sorted, and every row is compared with its neighbours. A key that very
     many documents hold so spans several tasks. A task knows the runs inside it; its first and its last run may go on
-    elsewhere, and what such a run has is put together by key afterwards: two keys a task at most, so they are broadcast.
+    elsewhere, and what such a run has is put together by key afterwards: two keys a task at most, which the driver hands to all.
     """
     names = order = [*keys, "d", *rest]
     nk = len(keys)
@@ -185,8 +185,23 @@ def neighbours(rows: DataFrame, keys: list[str], rest: list[str]) -> DataFrame:
     found = rows.select(*names).repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(run, f"{kind}, lo long, hi long, edge boolean")
     found = stored(found, "neighbours")
     open_ = found.where("edge").groupBy(*keys).agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).where("lo < hi")
-    ends = found.where("edge").drop("lo", "hi", "edge").join(F.broadcast(open_), keys)
-    return found.where("NOT edge").drop("edge").unionByName(ends)
+    known = {tuple(r[:nk]): (r.lo, r.hi) for r in open_.collect()}
+
+    def resolved(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            edge = batch.column(len(names) + 2).to_numpy(zero_copy_only=False)
+            key = np.stack([batch.column(i).to_numpy(zero_copy_only=False) for i in range(nk)], axis=1)[edge]
+            lo, hi = (batch.column(len(names) + i).to_numpy(zero_copy_only=False).copy() for i in (0, 1))
+            each, of = np.unique(key, axis=0, return_inverse=True)
+            # a run that no other task goes on with, within one document, is (0, 0) here and leaves
+            ends = np.array([known.get(tuple(x), (0, 0)) for x in each.tolist()], np.int64).reshape(-1, 2)[of.ravel()]
+            lo[edge], hi[edge] = ends[:, 0], ends[:, 1]
+            cols = [*(batch.column(i) for i in range(len(names))), pa.array(lo), pa.array(hi)]
+            yield pa.RecordBatch.from_arrays(cols, names=[*names, "lo", "hi"]).filter(pa.array(lo < hi))
+
+    return found.mapInArrow(resolved, f"{kind}, lo long, hi long")
 
 
 def stretches(matched: DataFrame, *, min_words: int = MIN_WORDS, prefix: int = PREFIX) -> DataFrame:
