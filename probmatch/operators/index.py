@@ -130,14 +130,14 @@ def with_depth(postings: DataFrame, levels: int, leaf_max: int = LEAF_MAX) -> Da
 
 
 def write(ix: Index, path: str, partitions: int | None = None, *, leaf_max: int = LEAF_MAX, mode: str = "error") -> Index:
-    """Store the postings sorted as the directory tree branches, and the chunks; read them back. mode `append` adds texts
-    that the stored index hasn't seen; each appended part is a tree of its own."""
+    """Store the postings sorted as the directory tree branches, and the chunks; read them back. Several
+    folders of one pattern can be read as one index; each is a tree of its own."""
     spark = ix.postings.sparkSession
     by = ["gram", "l0", "r0"] if ix.levels else ["gram"]
     order = ["gram", *tag_columns(ix.levels - 1)] if ix.levels else ["gram"]
     # The chunks come first; the postings are spelled from what is stored, so that the texts are prepared once.
     ix.chunks.write.mode(mode).parquet(f"{path}/chunks")
-    chunks = spark.read.schema(CHUNK).parquet(f"{path}/chunks") if mode != "append" else ix.chunks
+    chunks = spark.read.schema(CHUNK).parquet(f"{path}/chunks")
     postings = expand(chunks, ix.alphabet, ix.q, bits=ix.bits, sig_len=ix.sig_len, levels=ix.levels, core=ix.core, step=ix.meta.get("step", 1), signatures=ix.levels > 0)
     if partitions is None:
         chars = chunks.agg(F.sum(F.length("base"))).first()[0] or 0

@@ -934,11 +934,10 @@ CONFIGS: dict[str, dict] = {
     "b6_signatures_pert": {"signatures": True, "bounds": ("pert",), "exact": "worlds"},
     "b7_all": {"signatures": True, "bounds": ("closest", "cdf"), "exact": "states"},
 }
-_B_CUTS = _only(1, 2, 3)
-_B_SQL = bench_sql(cuts=_B_CUTS) + "\nSELECT query_id, doc_id, start, len FROM hit"
+_B_SQL = document_sql(_DOC_CUTS) + " SELECT query_id, doc_id, start, len FROM hit"
 
 for _name, _options in CONFIGS.items():
-    query(_name, _B_SQL)(lambda spark, sf_dir, o=_options: keys(kt_match(bench_index(spark, sf_dir), patterns(spark, sf_dir, _B_CUTS), **o)))
+    query(_name, _B_SQL)(lambda spark, sf_dir, o=_options: keys(kt_match(documents_index(spark, sf_dir), patterns(spark, sf_dir, _DOC_CUTS), **o)))
 
 
 @query("b8_eed", _E_SQL + " SELECT doc_id, start, len FROM e WHERE eed <= 4")
@@ -956,7 +955,7 @@ def b9_mode(spark, sf_dir):
 @query("b_agree", _B_SQL.replace("SELECT query_id, doc_id, start, len FROM hit", "SELECT m AS method, (SELECT count(*) FROM hit)::BIGINT AS n, 0::BIGINT AS differ FROM (VALUES " + ", ".join(f"('{c}')" for c in CONFIGS) + ") t(m)"))
 def b_agree(spark, sf_dir):
     """Matches of each configuration, and those that it and the default one don't share."""
-    ix, own, out = bench_index(spark, sf_dir), patterns(spark, sf_dir, _B_CUTS), None
+    ix, own, out = documents_index(spark, sf_dir), patterns(spark, sf_dir, _DOC_CUTS), None
     first = stored(keys(kt_match(ix, own, **CONFIGS["b7_all"])), "agree").withColumn("a", F.lit(1))
     for name, options in CONFIGS.items():
         both = first.join(keys(kt_match(ix, own, **options)).withColumn("b", F.lit(1)), list(KEYS), "full")

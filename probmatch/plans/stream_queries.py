@@ -4,8 +4,13 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..sources.io import load
+from ..functions.alphabet import ALPHABETS
+from ..operators import model
+from ..sources.io import fresh_path, load
 from ..streaming import signals
+from ..streaming.indexing import append_stream
+from .matching import kt_match
+from .method_queries import MATCH_SQL, keys, patterns
 from .registry import query
 
 MOTIF, K, TAU = "VCEP", 1, 0.25
@@ -65,11 +70,36 @@ def t_dedup(spark, sf_dir):
     return signals.drain(twice.withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "event_type"))
 
 
-@query("t_late", "SELECT count(*)::BIGINT AS n, 0::BIGINT AS late FROM events")
+_MOVED = "event_id % 50 = 0"
+
+
+@query("t_late", f"""WITH on_time AS (SELECT max(ts) - INTERVAL 1 HOUR AS mark FROM events WHERE NOT ({_MOVED}) AND event_id % 2 = 0), e AS (SELECT {_MOVED} AND ts <= mark AS late FROM events, on_time)
+SELECT count(*) FILTER (WHERE NOT late)::BIGINT AS n, count(*) FILTER (WHERE late)::BIGINT AS late FROM e""")
 def t_late(spark, sf_dir):
-    """Events in time order lose none to the watermark."""
-    rows = signals.drain(signals.source(spark, sf_dir).withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"))
-    return rows.agg(F.count(F.lit(1)).alias("n")).select("n", (F.lit(load(spark, sf_dir, "events").count()) - F.col("n")).alias("late"))
+    """Every fiftieth event comes after all others, in a third batch: those behind the watermark that the first one left are
+    dropped (a batch judges lateness by the mark that the one before it ran under), the rest stay."""
+    rows = signals.events(spark, sf_dir)
+    stream = signals.arriving(rows, F.expr(f"CASE WHEN {_MOVED} THEN 2L ELSE event_id % 2 END"), 3)
+    kept = signals.drain(stream.withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"]).select("event_id"))
+    return kept.agg(F.count(F.lit(1)).alias("n")).crossJoin(rows.agg(F.count(F.lit(1)).alias("a"))).select("n", (F.col("a") - F.col("n")).alias("late"))  # one row each
+
+
+@query("t_reorder", _MOTIF_SQL.replace("SELECT user_id, event_id, len::INT", "SELECT w.user_id, w.event_id, len::INT").replace("FROM w WHERE", "FROM w JOIN events e ON e.event_id = w.event_id WHERE epoch_ms(e.ts) < (SELECT max(epoch_ms(ts)) FROM events) - 12 * 3600000 AND"))
+def t_reorder(spark, sf_dir):
+    """The motif over events that arrive up to six hours late, in four batches: put in order within a watermark of twelve."""
+    arrival = F.unix_millis("ts") + F.pmod(F.col("event_id") * 7919, F.lit(6 * 3600)) * 1000
+    stream = signals.arriving(signals.events(spark, sf_dir), arrival)
+    return signals.drain(signals.motif_reordered(stream, MOTIF, K, TAU, "12 hours")).withColumn("prob", F.round("prob", 9))
+
+
+@query("t_append", MATCH_SQL)
+def t_append(spark, sf_dir):
+    """Search of an index that three batches of a stream have built."""
+    dna = ALPHABETS["dna4"]
+    rows = load(spark, sf_dir, "benchmark").select("item_id", "text")
+    prepare = lambda batch: model.inject(model.certain(batch, dna, key="item_id"), dna)
+    ix = append_stream(signals.arriving(rows, F.col("item_id"), 3), prepare, dna, fresh_path(spark, "growing-index"), q=4)
+    return keys(kt_match(ix, patterns(spark, sf_dir)))
 
 
 @query("t_join_static", "SELECT event_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey")

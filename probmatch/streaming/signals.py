@@ -21,6 +21,8 @@ from ..sources.io import fresh_path, load
 EVENT = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 ALPHABET = ALPHABETS["event5"]
 OUT = "user_id long, event_id long, len int, prob double"
+#: How long the state of a user without waiting events is kept.
+IDLE_MS = 90 * 24 * 3_600_000
 
 
 def source(spark: SparkSession, sf_dir: str, files: int = 4) -> DataFrame:
@@ -30,6 +32,21 @@ def source(spark: SparkSession, sf_dir: str, files: int = 4) -> DataFrame:
     return spark.readStream.schema(EVENT).parquet(path)
 
 
+def arriving(rows: DataFrame, order: Column, parts: int = 4) -> DataFrame:
+    """rows as a stream that brings them by `order` (a whole number), a file and so a batch for each of `parts` equal stretches."""
+    spark = rows.sparkSession
+    path = fresh_path(spark, "arriving")
+    low, high = rows.agg(F.min(order), F.max(order)).first()
+    part = F.least(F.lit(parts - 1), F.floor((order - F.lit(low or 0)) * parts / F.lit(max(1, (high or 0) - (low or 0)))))
+    for i in range(parts):
+        rows.where(part == i).coalesce(1).write.mode("append").parquet(path)
+    return spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+
+def events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return load(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props")
+
+
 def drain(stream: DataFrame) -> DataFrame:
     """Run a stream over what is there, append its rows to files, and read them."""
     spark = stream.sparkSession
@@ -101,3 +118,37 @@ def motif_stream(events: DataFrame, motif: str, k: int, tau: float) -> DataFrame
         yield pd.DataFrame(out, columns=["user_id", "event_id", "len", "prob"]).astype({"user_id": "int64", "event_id": "int64", "len": "int32", "prob": "float64"})
 
     return symbols(events).groupBy("user_id").applyInPandasWithState(run, OUT, "ch array<string>, other array<string>, p array<double>", "append", "NoTimeout")
+
+
+def motif_reordered(stream: DataFrame, motif: str, k: int, tau: float, delay: str) -> DataFrame:
+    """The motif search over events that come out of order by less than `delay`: a user's events wait in the state until the
+    watermark has passed them and are then read in the order of their times. Events behind the watermark come too late and
+    are dropped; a user's state goes when nothing waits any more and IDLE_MS have passed."""
+    keep = len(motif) + k - 1
+    kinds = "ts array<long>, id array<long>, ch array<string>, other array<string>, p array<double>, read int"
+
+    def run(key, batches, state):
+        # `read` rows of the state are behind the watermark already; the others wait
+        rows, read = [], 0
+        if state.exists:
+            *cols, read = state.get
+            rows = list(zip(*cols, strict=True))
+        if not state.hasTimedOut:
+            for batch in batches:
+                rows += [(e.ts.value // 1_000_000, e.event_id, e.ch, e.other or "", float(e.p)) for e in batch.itertuples(index=False)]
+        mark, out = state.getCurrentWatermarkMs(), []
+        rows = rows[:read] + sorted(rows[read:])
+        while read < len(rows) and rows[read][0] < mark:
+            read += 1
+            out += [(key[0], rows[read - 1][1], n, p) for n, p in _endings([_row(*x[2:]) for x in rows[max(0, read - keep - 1) : read]], motif, k, tau)]
+        done = max(0, read - keep)
+        rows, read = rows[done:], read - done
+        waiting = [x[0] for x in rows[read:]]
+        if not waiting and state.hasTimedOut and not out:
+            state.remove()
+        else:
+            state.update((*(list(c) for c in zip(*rows, strict=True)), read) if rows else ([], [], [], [], [], 0))
+            state.setTimeoutTimestamp(max(mark + 1, min(waiting)) if waiting else mark + IDLE_MS)
+        yield pd.DataFrame(out, columns=["user_id", "event_id", "len", "prob"]).astype({"user_id": "int64", "event_id": "int64", "len": "int32", "prob": "float64"})
+
+    return symbols(stream.withWatermark("ts", delay)).groupBy("user_id").applyInPandasWithState(run, OUT, kinds, "append", "EventTimeTimeout")
