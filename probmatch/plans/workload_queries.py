@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import replace
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..functions.alphabet import ALPHABETS
@@ -114,9 +115,11 @@ def prefix_ends(spark, sf_dir) -> list[tuple[int, int]]:
 def loose_patterns(spark, u, k: int = 1, m: int = 15, loose: int = 6, most: int = 3) -> list[Pattern]:
     """The backbones of `most` windows of m characters with exactly `loose` uncertain ones, from different texts, the first
     of each text that has one: patterns whose own occurrence is that uncertain."""
-    n = lambda i: F.size(F.filter("overlay", lambda o: (o["pos"] >= i) & (o["pos"] < i + m)))
-    at = F.filter(F.transform("overlay", lambda o: o["pos"]), lambda i: (i + m <= F.col("n")) & (n(i) == loose))
-    rows = u.where(F.col("n") >= m).select("doc_id", "base", F.get(at, 0).alias("at")).where("at IS NOT NULL").orderBy("doc_id").limit(most)
+    at = u.where(F.col("n") >= m).select("doc_id", "n", F.explode(F.transform("overlay", lambda o: o["pos"])).alias("at"))
+    ahead = Window.partitionBy("doc_id").orderBy("at").rangeBetween(0, m - 1)
+    some = at.withColumn("u", F.count(F.lit(1)).over(ahead)).where((F.col("u") == loose) & (F.col("at") + m <= F.col("n")))
+    first = some.groupBy("doc_id").agg(F.min("at").alias("at")).orderBy("doc_id").limit(most)
+    rows = u.select("doc_id", "base").join(F.broadcast(first), "doc_id").orderBy("doc_id")
     return [Pattern(i, r.base[r.at : r.at + m], k, default_tau(m)) for i, r in enumerate(rows.collect(), 1)]
 
 
