@@ -59,6 +59,14 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """A column name that df doesn't have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = "_" + name
+    return name
+
+
 def split_join(rows: DataFrame, keyed: DataFrame, key: str, total: int) -> DataFrame:
     """rows joined with keyed (unique by key; n: how many of the rows have it) without a hot task: keys with more than a
     SHARE-th of all rows, which are SHARE at most, are broadcast; the others meet in a shuffle."""

@@ -21,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import SPACES, ascii_lower, fresh_path, let, stored, text_of
+from .common import SPACES, ascii_lower, fresh_path, let, stored, text_of, unused
 
 MIN_CHARS = 40
 MIN_DOCS = 5
@@ -130,22 +130,26 @@ def kept_text(lines: Column, gone: Column) -> Column:
     return F.when(gone.isNull(), F.array_join(lines, "\n")).otherwise(let(lines, lambda x: F.array_join(F.flatten(stretch(x, gone)), "\n")))
 
 
-def _decided(docs: DataFrame, key: str, text: str, **options) -> DataFrame:
-    gone = dropped_positions(docs, key=key, text=text, **options).select(F.col("doc").alias("__doc"), F.col("th").alias("__th"), F.col("gone").alias("__gone"))
-    return docs.join(gone, (F.col(key) == F.col("__doc")) & (F.xxhash64(text_of(text)) == F.col("__th")), "left")
+def _decided(docs: DataFrame, key: str, text: str, **options) -> tuple[DataFrame, Column]:
+    """docs with a column of the positions that go, and that column; its name is one that docs doesn't have."""
+    doc, th, gone = (unused(docs, x) for x in ("__doc", "__th", "__gone"))
+    found = dropped_positions(docs, key=key, text=text, **options).select(F.col("doc").alias(doc), F.col("th").alias(th), F.col("gone").alias(gone))
+    return docs.join(found, (F.col(key) == F.col(doc)) & (F.xxhash64(text_of(text)) == F.col(th)), "left"), F.col(gone)
 
 
 def dedup_lines(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """docs with the repeated lines taken out of the text; every document stays, all columns as they came."""
-    kept = F.when(F.col("__gone").isNull(), F.col(text)).otherwise(kept_text(F.split(text_of(text), "\n"), F.col("__gone")))
-    return _decided(docs, key, text, **options).select(*(kept.alias(c) if c == text else F.col(c) for c in docs.columns))
+    rows, gone = _decided(docs, key, text, **options)
+    kept = F.when(gone.isNull(), F.col(text)).otherwise(kept_text(F.split(text_of(text), "\n"), gone))
+    return rows.select(*(kept.alias(c) if c == text else F.col(f"`{c}`") for c in docs.columns))
 
 
 def line_report(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """n_lines, n_dropped and the hash of the kept text of each document."""
+    rows, gone = _decided(docs, key, text, **options)
     lines = F.split(text_of(text), "\n")
-    kept = F.when(F.col("__gone").isNull(), text_of(text)).otherwise(kept_text(lines, F.col("__gone")))
-    return _decided(docs, key, text, **options).select(key, F.size(lines).cast("long").alias("n_lines"), F.coalesce(F.size("__gone"), F.lit(0)).cast("long").alias("n_dropped"), F.sha2(kept, 256).alias("kept_sha256"))
+    kept = F.when(gone.isNull(), text_of(text)).otherwise(kept_text(lines, gone))
+    return rows.select(key, F.size(lines).cast("long").alias("n_lines"), F.coalesce(F.size(gone), F.lit(0)).cast("long").alias("n_dropped"), F.sha2(kept, 256).alias("kept_sha256"))
 
 
 ORACLE = r"""

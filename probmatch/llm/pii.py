@@ -175,7 +175,7 @@ def _oracle() -> str:
     good = {
         "email": "true",
         "ip": r"list_bool_and([length(ltrim(x, '0')) <= 3 AND ('0' || right(ltrim(x, '0'), 3))::INT <= 255 for x in string_split(m, '.')])",
-        "card": r"(length(regexp_replace(m, '[^0-9]', '', 'g')) BETWEEN 16 AND 19) AND list_sum([CASE WHEN i % 2 = 1 THEN CASE WHEN c::INT > 4 THEN c::INT * 2 - 9 ELSE c::INT * 2 END ELSE c::INT END for c, i in list_reverse(string_split(regexp_replace(m, '[^0-9]', '', 'g'), ''))]) % 10 = 0",
+        "card": r"(length(regexp_replace(m, '[^0-9]', '', 'g')) BETWEEN 16 AND 19) AND list_sum([CASE WHEN i % 2 = 0 THEN CASE WHEN c::INT > 4 THEN c::INT * 2 - 9 ELSE c::INT * 2 END ELSE c::INT END for c, i in list_reverse(string_split(regexp_replace(m, '[^0-9]', '', 'g'), ''))]) % 10 = 0",
         "phone": r"length(regexp_replace(m, '[^0-9]', '', 'g')) BETWEEN 8 AND 15",
     }
     parts = []

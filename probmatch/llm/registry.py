@@ -50,6 +50,11 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(load(spark, sf_dir, "documents"))
 
 
+def pii_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The base kinds alone, which SQL can find too."""
+    return op3_pii(spark, sf_dir).drop("spans")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_string_tiling": op1_string_tiling,
     "op2_langid": op2_langid,
@@ -61,10 +66,12 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_toxicity": op8_toxicity,
     "op9_simhash": op9_simhash,
     "op10_bpe": op10_bpe,
+    "pii_base": pii_base,
 }
 
 ORACLES: dict[str, str] = {
     "op4_warc": warc.ORACLE,
+    "pii_base": pii.BASE_SQL,
     "op6_line_dedup": line_dedup.ORACLE,
     "op7_quality_rules": quality_rules.ORACLE,
 }

@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import split_join, stored, text_of
+from .common import split_join, stored, text_of, unused
 from .graph import components
 
 SHINGLE_WORDS = 3
@@ -295,11 +295,13 @@ def keep_one(docs: DataFrame, *, key: str = "doc_id", text: str = "text", **opti
     prints = stored(fingerprints(docs, key=key, text=text).where(F.col(key).isNotNull()), "fingerprints")
     placed, total = _placed(prints, key, **options)
     rows = split_join(prints, placed.drop("component_id"), "fp", total)
-    gone = rows.where(F.struct(key, "th") != F.col("best")).select(F.col(key).alias("__gone"), F.col("th").alias("__th")).distinct()
-    own = (F.col(key) == F.col("__gone")) & (text_hash(text) == F.col("__th"))
+    k, th = unused(docs, "__key"), unused(docs, "__th")
+    marks = (F.col(key).alias(k), F.col("th").alias(th))
+    gone = rows.where(F.struct(key, "th") != F.col("best")).select(*marks).distinct()
+    own = (F.col(key) == F.col(k)) & (text_hash(text) == F.col(th))
     kept = docs.join(gone, own, "left_anti")
-    again = stored(prints.groupBy(key, "th").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(F.col(key).alias("__gone"), F.col("th").alias("__th")), "repeated-rows")
+    again = stored(prints.groupBy(key, "th").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select(*marks), "repeated-rows")
     if again.isEmpty():
         return kept
-    once = kept.join(again, own, "left_semi").withColumn("__th", text_hash(text)).dropDuplicates([key, "__th"]).drop("__th")
+    once = kept.join(again, own, "left_semi").withColumn(th, text_hash(text)).dropDuplicates([key, th]).drop(th)
     return kept.join(again, own, "left_anti").unionByName(once)

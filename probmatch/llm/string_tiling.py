@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import stored, unused
 
 MIN_TILE = 5
 MIN_COVERAGE = 0.6
@@ -285,5 +285,6 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, *, key: str = "doc_
                 yield batch.filter(pa.array([next(known.compare(x.as_py()), None) is None for x in batch.column(at)], pa.bool_()))
 
         return docs.mapInArrow(run, docs.schema)
-    gone = contamination(docs, benchmark, key=key, text=text, min_tile=min_tile, min_coverage=min_coverage, broadcast_chars=broadcast_chars).select(F.col(key).alias("__gone")).distinct()
-    return docs.join(gone, F.col(key) == F.col("__gone"), "left_anti")
+    mark = unused(docs, "__gone")
+    gone = contamination(docs, benchmark, key=key, text=text, min_tile=min_tile, min_coverage=min_coverage, broadcast_chars=broadcast_chars).select(F.col(key).alias(mark)).distinct()
+    return docs.join(gone, F.col(key) == F.col(mark), "left_anti")
