@@ -162,14 +162,18 @@ def _both_at_most(keep: tuple, at: tuple, same: np.ndarray, limit: tuple) -> np.
     return total[np.arange(n), limit[0], limit[1]]
 
 
-def _union(keep: np.ndarray, at: np.ndarray, world: np.ndarray, limit: np.ndarray, alive: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """keep, at, world [B, T, W], limit, alive [B, T]. The best single chance, and a lower bound of the chance that some
-    world's event happens: chances of single events less those of pairs, over the best JOINED worlds that add something."""
+def _union(keep: np.ndarray, at: np.ndarray, world: np.ndarray, limit: np.ndarray, alive: np.ndarray, second: bool) -> np.ndarray:
+    """keep, at, world [B, T, W], limit, alive [B, T]. The best single chance or, with second, the larger of it and a lower
+    bound of the chance that some world's event happens: chances of single events less those of pairs, over the best JOINED
+    worlds that add something."""
     b, t, w = at.shape
-    single = np.where(alive, _at_most(np.where(at, 1 - keep, 0.0).reshape(b * t, w), np.where(alive, limit, 0).ravel()).reshape(b, t), 0.0)
+    change = np.where(at, 1 - keep, 0.0).reshape(b * t, w)
+    single = np.where(alive, _at_most(change, np.where(alive, limit, 0).ravel()).reshape(b, t), 0.0)
     best = single.max(axis=1, initial=0.0)
+    if not second:
+        return best
     capped = np.minimum(np.where(alive, limit, 0), SLACK)
-    p = np.where(alive, _at_most(np.where(at, 1 - keep, 0.0).reshape(b * t, w), capped.ravel()).reshape(b, t), 0.0)
+    p = np.where(alive, _at_most(change, capped.ravel()).reshape(b, t), 0.0)
     order = np.argsort(-p, axis=1, kind="stable")[:, :JOINED]
     rows = np.arange(b)
     total, taken = np.zeros(b), []
@@ -181,17 +185,30 @@ def _union(keep: np.ndarray, at: np.ndarray, world: np.ndarray, limit: np.ndarra
         good = gain > 0
         total += np.where(good, gain, 0.0)
         taken.append((x, good))
-    return best, np.maximum(best, total)
+    return np.maximum(best, total)
 
 
 def bounds(p: np.ndarray, dist: np.ndarray, k: int, lens: np.ndarray, t: int, keys: np.ndarray, *, second: bool = True) -> tuple[np.ndarray, np.ndarray]:
-    """Bounds of the chance that the first lens[L] letters of dist[B, W, A] lie within k edits, [B, L] each: from the nearest
-    world and t drawn ones, adjacent ones from below, remote ones from above. second: also joins worlds."""
+    """Bounds of the chance that the first lens[L] letters of dist[B, W, A] lie within k edits, [B, L] each: 0 where even the
+    nearest world is remote; else from it and t drawn ones, adjacent ones from below, remote ones from above. second: also
+    joins worlds."""
+    unlike = dist[:, :, p] <= 0
+    near = _tables(unlike)
+    able = near[lens, :, -1].T <= k
+    some = np.flatnonzero(able.any(axis=1))
+    lo, hi = np.zeros(able.shape), able.astype(float)
+    if len(some):
+        low, high = _from_worlds(p, dist[some], k, lens, t, keys[some], unlike[some], near[:, some], second)
+        hi[some] = np.where(able[some], high, 0.0)
+        lo[some] = np.minimum(low, hi[some])
+    return lo, hi
+
+
+def _from_worlds(p: np.ndarray, dist: np.ndarray, k: int, lens: np.ndarray, t: int, keys: np.ndarray, unlike: np.ndarray, near: np.ndarray, second: bool) -> tuple[np.ndarray, np.ndarray]:
+    """What the nearest world, by its tables, and t drawn worlds say."""
     b, w, _ = dist.shape
     loose = (dist > 0).sum(axis=2) > 1
     lo, hi = np.zeros((b, len(lens))), np.ones((b, len(lens)))
-    unlike = dist[:, :, p] <= 0
-    near = _tables(unlike)
     mode = dist.argmax(axis=2)
     drawn = draw(dist, keys, np.arange(t))
     drawn_unlike = (drawn[..., None] != p).reshape(b * t, w, len(p))
@@ -210,11 +227,9 @@ def bounds(p: np.ndarray, dist: np.ndarray, k: int, lens: np.ndarray, t: int, ke
             free[:, 1:] = steps.reshape(b, t, w)
         keep = np.take_along_axis(np.broadcast_to(dist[:, None], (b, t + 1, *dist.shape[1:])), world[..., None], axis=3)[..., 0]
         inside = np.arange(w) < end
-        best, joined = _union(keep, free & loose[:, None] & inside, world, k - d, adjacent)
-        lo[:, c] = joined if second else best
-        best, joined = _union(keep, np.broadcast_to((loose & inside)[:, None], free.shape), world, d - k - 1, ~adjacent)
-        hi[:, c] = 1 - (joined if second else best)
-    return np.minimum(lo, hi), hi
+        lo[:, c] = _union(keep, free & loose[:, None] & inside, world, k - d, adjacent, second)
+        hi[:, c] = 1 - _union(keep, np.broadcast_to((loose & inside)[:, None], free.shape), world, d - k - 1, ~adjacent, second)
+    return lo, hi
 
 
 def adaptive(p: np.ndarray, dist: np.ndarray, k: int, lens: np.ndarray, keys: np.ndarray, *, epsilon: float = 1e-3, most: int = 32) -> tuple[np.ndarray, np.ndarray, int]:
