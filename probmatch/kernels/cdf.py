@@ -9,6 +9,8 @@ from __future__ import annotations
 
 import numpy as np
 
+from .dp import closest
+
 
 def _step(value: np.ndarray | int, k: int) -> np.ndarray:
     return (np.arange(k + 1) >= np.asarray(value)[..., None]).astype(float)
@@ -75,9 +77,14 @@ def _independent(p, weight, lo, hi, j, k):
 
 
 def cdf_bounds(p: np.ndarray, dist: np.ndarray, k: int, rule: str = "conditioned") -> tuple[np.ndarray, np.ndarray]:
-    """Bounds of Pr[distance of the first j letters <= k], for every j: two arrays [B, W + 1]."""
-    lo, hi = bounds_table(p, dist, k, rule)
-    return lo[:, len(p), :, k], np.minimum(hi[:, len(p), :, k], 1.0)
+    """Bounds of Pr[distance of the first j letters <= k], for every j: two arrays [B, W + 1]. Windows without any world
+    within k edits have 0 in all cells that count; their tables aren't filled."""
+    able = np.flatnonzero((closest(p, dist > 0) <= k).any(axis=1))
+    out = np.zeros((2, len(dist), dist.shape[1] + 1))
+    if len(able):
+        lo, hi = bounds_table(p, dist[able], k, rule)
+        out[0][able], out[1][able] = lo[:, len(p), :, k], np.minimum(hi[:, len(p), :, k], 1.0)
+    return out[0], out[1]
 
 
 def combine_sides(left: tuple[np.ndarray, np.ndarray], right: tuple[np.ndarray, np.ndarray], gram_p: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:

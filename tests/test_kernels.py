@@ -96,6 +96,23 @@ def test_bounds_against_all_worlds():
         assert ((dp.closest(codes(p), dense(x) > 0)[0] <= k) == (true > 1e-12)).all()
 
 
+def test_windows_without_a_near_world_are_left_out():
+    rng, m, w, k = np.random.default_rng(4), 6, 8, 2
+    p, dist = rng.integers(0, 4, m), np.zeros((200, w, 4))
+    for row in dist.reshape(-1, 4):
+        row[rng.choice(4, 2, replace=False)] = (0.75, 0.25) if rng.random() < 0.3 else (1.0, 0.0)
+    near, lens = dp.closest(p, dist > 0), np.arange(m - k, w + 1)
+    far = (near > k).all(axis=1)
+    assert 0 < far.sum() < len(far)
+    for rule in ("conditioned", "independent"):
+        for got, full in zip(cdf.cdf_bounds(p, dist, k, rule), cdf.bounds_table(p, dist, k, rule), strict=True):
+            assert np.array_equal(got, np.minimum(full[:, m, :, k], 1.0))
+    lo, hi = perturb.bounds(p, dist, k, lens, 3, np.arange(200, dtype=np.uint64))
+    assert (hi[near[:, lens] > k] == 0).all() and (lo[near[:, lens] > k] == 0).all()
+    assert not perturb.bounds(p, dist[far], k, lens, 3, np.arange(far.sum(), dtype=np.uint64))[1].any()
+    assert perturb.bounds(p, dist[:0], k, lens, 3, np.zeros(0, np.uint64))[1].shape == (0, len(lens))
+
+
 def test_side_bound_never_exceeds_prefix_distance():
     rng = np.random.default_rng(1)
     for _ in range(200):
