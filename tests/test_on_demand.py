@@ -57,3 +57,22 @@ def test_searches_over_documents_store_nothing(spark, tmp_path, monkeypatch):
     monkeypatch.setattr(io, "stored", refuse)
     for name in ("b6_signatures_pert", "kt_documents", "kt_sides"):
         assert QUERIES[name](spark, path).count() > 0
+
+
+def test_worlds_that_are_remote_stop_growing(monkeypatch):
+    import numpy as np
+
+    from probmatch.kernels import worlds
+
+    rng = np.random.default_rng(5)
+    codes, dist = rng.integers(0, 4, 7), np.zeros((300, 10, 4))
+    for i in range(300):
+        for j in range(10 - (i % 9 == 0) * 4):
+            a, b = rng.permutation(4)[:2]
+            a = codes[j] if j < 7 and rng.random() < 0.7 else a
+            dist[i, j, a], dist[i, j, b] = (0.75, 0.25) if a != b and rng.random() < 0.3 else (1.0, dist[i, j, b])
+    dist /= np.maximum(dist.sum(axis=2, keepdims=True), 1e-300)
+    for block in (1 << 16, 64):
+        monkeypatch.setattr(worlds, "BLOCK", block)
+        for k in (0, 1, 2, 7):
+            assert np.allclose(worlds.near(codes, k, dist), worlds.by_worlds(codes, k, dist)[1], atol=1e-12)
