@@ -193,7 +193,8 @@ def o_lag(spark, sf_dir):
 
 @query("o_frames", "SELECT event_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS three, (count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW))::BIGINT AS day FROM events")
 def o_frames(spark, sf_dir):
-    e = load(spark, sf_dir, "events").withColumn("s", F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / 1_000_000))
+    # SQL's cast rounds the seconds, halves to the even one
+    e = load(spark, sf_dir, "events").withColumn("s", F.rint(F.unix_micros(F.col("ts").cast("timestamp")) / 1_000_000).cast("long"))
     rows, span = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(-2, 0), Window.partitionBy("user_id").orderBy("s").rangeBetween(-86400, 0)
     return e.select("event_id", F.round(F.sum("value").over(rows), 4).alias("three"), F.count(F.lit(1)).over(span).alias("day"))
 
