@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from probmatch.functions.alphabet import ALPHABETS
 from probmatch.operators import index, model
-from probmatch.plans import matching
+from probmatch.plans import matching, method_queries
 from probmatch.plans.matching import Pattern, kt_match, kt_scan
 from probmatch.plans.registry import QUERIES
 
@@ -41,7 +41,6 @@ def test_same_chunks_postings_and_matches(spark, name):
 
 def test_searches_over_documents_store_nothing(spark, tmp_path, monkeypatch):
     """A search used to store the index of whole documents: many times their disk."""
-    from probmatch.plans import method_queries
     from probmatch.sources import io
 
     path = str(tmp_path)
@@ -76,3 +75,26 @@ def test_worlds_that_are_remote_stop_growing(monkeypatch):
         monkeypatch.setattr(worlds, "BLOCK", block)
         for k in (0, 1, 2, 7):
             assert np.allclose(worlds.near(codes, k, dist), worlds.by_worlds(codes, k, dist)[1], atol=1e-12)
+
+
+@pytest.mark.parametrize("name", ["i_mass", "m_validate"])
+def test_checks_of_positions_stay_in_their_chunk(spark, tmp_path, name):
+    """They used to group all positions of all texts, or to take the texts apart twice."""
+    path = str(tmp_path)
+    rows(spark).write.parquet(f"{path}/documents.parquet")
+    u = model.inject(model.certain(rows(spark), ALPHABETS["dna4"]), ALPHABETS["dna4"])
+    want = u.agg(F.sum("n") if name == "i_mass" else F.sum(F.size("overlay"))).first()[0]
+    out = QUERIES[name](spark, path)
+    assert [tuple(r) for r in out.collect()] == [(want, 0)]
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert "Generate" not in plan and "hashpartitioning" not in plan
+
+
+def test_problems_are_found():
+    import numpy as np
+
+    from probmatch.kernels.windows import Chunk
+
+    own = Chunk.of_codes(np.array([0, 1, 2, 3, 0, 1, -1]), np.arange(7), np.array([1, 2, 3, 3, 1, 2, 0]), np.array([0.5, 0.75, 0.4, 0.5, 1.0, 1.2, 0.5]), "ACGT")
+    at, bad = index.problems(own)
+    assert at.tolist() == list(range(7)) and bad.tolist() == [False, False, True, True, True, True, True]
