@@ -17,3 +17,15 @@ def test_frames_round_seconds_as_sql_does(spark, tmp_path):
     c.sql(f"CREATE VIEW events AS SELECT * FROM read_parquet('{path}/*.parquet')")
     want = sorted(c.sql(entry.oracle_sql()["o_frames"]).fetchall())
     assert sorted(map(tuple, entry.queries()["o_frames"](spark, str(tmp_path)).collect())) == want
+
+
+def test_queries_read_a_given_table(spark, tmp_path):
+    """They made their rows up."""
+    parts = [(1, "slate lace", "SMALL TIN"), (2, "", "PROMO"), (3, None, None), (4, "blush azure thistle", "SMALL BRASS")]
+    spark.createDataFrame(parts, "p_partkey long, p_name string, p_type string").write.parquet(f"{tmp_path}/part.parquet")
+    run = lambda name: sorted(map(tuple, entry.queries()[name](spark, str(tmp_path)).collect()))
+    assert run("kt_default_tau") == [(1, 10, 0.5**10), (2, 0, 1.0), (3, None, None), (4, 19, 0.5**19)]
+    cells = run("d_table")
+    assert len(cells) == 24 + 4 + 1 + 24 and (1, 2, 1, 1) in cells and (3, 0, 0, 0) in cells
+    assert [r[0] for r in run("e_example1")] == [1, 2, 3, 4]
+    assert [r[0] for r in run("e_separation")] == [1, 4]
