@@ -37,3 +37,38 @@ def test_all_searches_find_what_each_finds(spark, folder):
     for i, (patterns, options) in enumerate(searches):
         want = sorted(map(key, kt_match(ix, patterns, **options).collect()))
         assert sorted(key(r) for r in got if r.search == i) == want and (i == 3 or want)
+
+
+def test_rows_of_bits_hold_the_table():
+    """The cells of a column used to be numbers, whatever k was."""
+    import numpy as np
+
+    from probmatch.kernels import dp, worlds
+
+    rng = np.random.default_rng(3)
+    for m, k in ((5, 0), (18, 2), (30, 4), (31, 3), (62, 2), (63, 2)):
+        p = rng.integers(0, 4, m)
+        able = rng.random((80, m + k, 4)) < 0.04
+        able[:, np.arange(m), p] |= rng.random((80, m)) < 0.93
+        able[:9, m - 2 :] = False
+        assert (dp.within(p, able, k) == (dp.closest(p, able) <= k)).all()
+    dist = np.zeros((40, 8, 4))
+    dist[:, :, 1] = dist[:, ::3, 2] = 0.5
+    dist[:, 1::3, 1] = dist[:, 2::3, 1] = 1.0
+    assert np.allclose(worlds.near(np.array([1, 2, 1, 0, 1, 2]), 2, dist), worlds.by_worlds(np.array([1, 2, 1, 0, 1, 2]), 2, dist)[1])
+
+
+def test_texts_of_any_id_get_the_same_letters(spark):
+    """Slices of the drawn positions, for ids from 0 on, and the hash itself for others."""
+    from pyspark.sql import functions as F
+
+    from probmatch.functions.alphabet import ALPHABETS
+    from probmatch.operators import index, model
+
+    for name in ("dna4", "lower26"):
+        for ids in ((0, 3, 1000003, 1 << 48), (-5, 7), (2, 1 << 49)):
+            texts = spark.createDataFrame([(i, ITEM * 7) for i in ids], "doc_id long, text string")
+            new = index.on_demand(texts, ALPHABETS[name], theta=0.16, core=150).chunks
+            old = index.build(model.inject(model.certain(texts, ALPHABETS[name]), ALPHABETS[name]), ALPHABETS[name], core=150).chunks
+            full = lambda df: sorted(map(tuple, df.where(F.col("base") != "").collect()))
+            assert full(new) == full(old) and len(full(new)) > 2
