@@ -72,3 +72,53 @@ def test_texts_of_any_id_get_the_same_letters(spark):
             old = index.build(model.inject(model.certain(texts, ALPHABETS[name]), ALPHABETS[name]), ALPHABETS[name], core=150).chunks
             full = lambda df: sorted(map(tuple, df.where(F.col("base") != "").collect()))
             assert full(new) == full(old) and len(full(new)) > 2
+
+
+def test_whole_strings_are_decided_together(spark, monkeypatch):
+    """Each row used to run through an automaton of its own."""
+    import numpy as np
+    import pandas as pd
+
+    from probmatch.functions import sqlfn
+    from probmatch.functions.alphabet import ALPHABETS
+    from probmatch.kernels import automaton
+
+    own = ALPHABETS["lower26"]
+    names, calls = ["ivoryplum", "plum", "", "plumivory", "snow", "plvm"] * 3, []
+    overlay = [[{"pos": j, "alts": [{"ch": c, "p": 0.75}, {"ch": "q", "p": 0.25}]} for j, c in enumerate(x) if (j + i) % 3 == 0] for i, x in enumerate(names)]
+    p = ["plum", "ivory", "América"[:4].lower()] * 6
+    f = lambda: sqlfn.kt_prob.func(*map(pd.Series, (["lower26"] * 18, p, names, overlay, [3] * 18)))
+    want = [automaton.match_probability(automaton.build(own.codes(q), 3, 26), sqlfn._dist(b, o, own.letters), 3)[0, -1] for q, b, o in zip(p, names, overlay, strict=True)]
+    monkeypatch.setattr(sqlfn, "MOST_WORLDS", 2)
+    assert np.allclose(f(), want)
+    monkeypatch.undo()
+    monkeypatch.setattr(automaton, "match_probability", lambda *a: calls.append(a))
+    assert np.allclose(f(), want) and not calls
+
+
+@pytest.mark.parametrize("name", ["v_t_sweep", "c_positions", "s_descend_eq"])
+def test_texts_are_not_cut_for_every_measure(spark, folder, monkeypatch, name):
+    """Chunks of all texts used to be made, and shuffled where starts were many; anchors were looked up again."""
+    from probmatch.operators import index
+
+    looked = []
+    monkeypatch.setattr(index, "_rows", lambda out: 1 / 0)
+    from probmatch.plans import matching
+
+    real = matching.look_up
+    monkeypatch.setattr(matching, "look_up", lambda *a: looked.append(a) or real(*a))
+    assert entry.queries()[name](spark, folder).count() > 0
+    assert len(looked) == 1
+
+
+def test_starts_meet_their_texts(spark, folder):
+    from probmatch.plans.matching import expand_starts, mass_filter, probe, probes, verify
+
+    ix = bench_index(spark, folder, table="documents", q=6)
+    base = ix.chunks.where("doc_id = 1").first().base
+    own = [Pattern(1, base[4:22], 2, 2.0**-18), Pattern(2, base[10:28], 1, 2.0**-6)]
+    found = probes(own, ix)
+    key = lambda df: sorted((r.query_id, r.doc_id, r.start, r.len) for r in df.collect())
+    want = key(kt_match(ix, own))
+    for few in (0, 1 << 20):
+        assert key(verify(ix, mass_filter(expand_starts(probe(ix, found), found)), own, few=few)) == want and want
