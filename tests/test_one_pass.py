@@ -122,3 +122,50 @@ def test_starts_meet_their_texts(spark, folder):
     want = key(kt_match(ix, own))
     for few in (0, 1 << 20):
         assert key(verify(ix, mass_filter(expand_starts(probe(ix, found), found)), own, few=few)) == want and want
+
+
+def test_windows_of_alike_searches_are_decided_once(monkeypatch):
+    """Searches of one pattern with the same options used to decide the same windows again each."""
+    import numpy as np
+
+    from probmatch.functions.alphabet import ALPHABETS
+    from probmatch.plans import matching
+
+    rng = np.random.default_rng(5)
+    dist = rng.random((40, 7, 4)) * (rng.random((40, 7, 4)) < 0.6)
+    dist[:, :, 0] += 0.1
+    dist /= dist.sum(axis=2, keepdims=True)
+    doc, n, start = np.arange(40), np.full(40, 99), np.arange(40) * 2
+    # bits: who asks for a window
+    of = rng.integers(1, 4, 40)
+    o, x = matching.Options((), exact="worlds"), Pattern(1, "ACGTA", 2, 0.2)
+    seen, old = [], matching._decide_windows
+    monkeypatch.setattr(matching, "_decide_windows", lambda *a: seen.append(len(a[2])) or old(*a))
+    groups = [[(4, x, o)], [(6, Pattern(9, x.p, x.k, x.tau), o)]]
+    got = [r for b in matching._decide_held(ALPHABETS["dna4"], groups, [(dist, doc, n, start, of)]) for r in b.to_pylist()]
+    assert seen == [40]
+    for number, query_id, bit in ((4, 1, 1), (6, 9, 2)):
+        part = np.flatnonzero(of & bit)
+        want = [r | {"search": number, "query_id": query_id} for _, b in old(x, ALPHABETS["dna4"], dist[part], doc[part], n[part], start[part], o) for r in b.to_pylist()]
+        key = lambda r: (r["doc_id"], r["len"])
+        mine = [r for r in got if r["search"] == number]
+        assert want and sorted(map(key, mine)) == sorted(map(key, want)) and {r["query_id"] for r in mine} == {query_id}
+
+
+def test_bits_of_a_side_give_its_bound():
+    """The descent used to fill the cells of all tables one by one."""
+    import numpy as np
+
+    from probmatch.kernels import sigdp
+
+    rng = np.random.default_rng(4)
+    for m, k in ((0, 1), (1, 0), (6, 2), (30, 4), (62, 3)):
+        pattern, text = rng.integers(0, 5, m), rng.integers(0, 4, (300, 16))
+        text[:150, :m] = np.where(rng.random((150, min(m, 16))) < 0.8, pattern[:16] % 4, text[:150, :m])
+        side, cells = sigdp.Side(pattern, k, 4), None
+        state = side.begin(300)
+        for a in (0, 8):
+            want, cells = sigdp.side_bound(pattern, text[:, a : a + 8], k, cells)
+            for j in range(a, a + 8):
+                state = side.step(state, text[:, j])
+            assert (side.bound(state) == want).all()
