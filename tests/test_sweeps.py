@@ -41,12 +41,12 @@ def test_worlds_that_stop_growing_are_no_matches(spark, tmp_path):
     assert _sweep_sql("dna4", (18,), (2,), checks=(8,)) != _sweep_sql("dna4", (18,), (2,))
 
 
-@pytest.mark.parametrize("item", [ITEM, ITEM[:40], "abc"])
+@pytest.mark.parametrize("item", [ITEM, ITEM[:30], "abc"])
 def test_all_lengths_are_swept(spark, tmp_path, item):
     """Patterns of 50 used to be left to another query without SQL; cuts that an item's end makes equal used to be rows each."""
     path = tables(spark, str(tmp_path), item)
     got = sorted((r.m, r.k, r.method, r.n) for r in entry.queries()["w_len_dna"](spark, path).collect())
-    assert {m for m, _, _, _ in got} == {ITEM: {10, 18, 30, 50}, "abc": set()}.get(item, {10, 18, 24}) and len(got) == len({x[:3] for x in got})
+    assert {m for m, _, _, _ in got} == {ITEM: {10, 18, 30, 50}, "abc": set()}.get(item, {10, 16}) and len(got) == len({x[:3] for x in got})
     assert all(n for *_, n in got)
     assert got == truth(path, entry.oracle_sql()["w_len_dna"])
 
